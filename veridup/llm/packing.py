@@ -31,7 +31,7 @@ def tokenize(docs: DataFrame, tokenizer_path: str, blank_leads: bool = True, end
         for batch in batches:
             for at in range(0, batch.num_rows, slice_rows):
                 part = batch.slice(at, slice_rows)
-                out = [encode(t or "") + end for t in part.column(1).to_pylist()]
+                out = [ids + end for ids in encode([t or "" for t in part.column(1).to_pylist()])]
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(out, pa.binary())], ["doc_id", "ids"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(ids, "doc_id long, ids binary")

@@ -2,12 +2,23 @@
 
 from __future__ import annotations
 
-import re
+import os
+from array import array
 
-import numpy as np
+ID_TYPE = "I" if array("I").itemsize == 4 else "L"
 
-#: Anything that makes a text unfit for cutting at single blanks and line feeds.
-_IRREGULAR = re.compile(r"[ \n]{2}|[^\S \n]|[\x1c-\x1f]")
+
+def regular(text: str) -> bool:
+    """Whether white space is single blanks and line feeds only, the one case in which cutting before each of them is safe."""
+    return not (text[-1:] == " " or "  " in text or "\n\n" in text or " \n" in text or "\n " in text) and text.replace("\n", "").isprintable()
+
+
+#: ASCII signs that end a chunk and never join the letters before them in one pre-token.
+SIGNS = "!#$%&()*+,-./:;<=>?@[]^_`{|}~"
+
+#: Byte-level vocabularies write a printable byte as itself and the others as the signs from U+0100 on, in order.
+PRINTABLE = {*range(33, 127), *range(161, 173), *range(174, 256)}
+BYTE_SIGNS = {b: 256 + i for i, b in enumerate(b for b in range(256) if b not in PRINTABLE)}
 
 
 class ChunkEncoder:
@@ -15,51 +26,87 @@ class ChunkEncoder:
 
     A text is cut only where the tokenizer's own splitting always cuts too, before a single blank or line feed, and
     each distinct chunk is encoded once per worker by the `tokenizers` library; a text with runs of white space, tabs
-    or rarer blanks is encoded whole. The memo holds at most `memo` chunks of at most 64 characters and starts anew
-    when full, so memory stays bounded.
+    or rarer blanks is encoded whole. A chunk of letters and closing signs is put together from the ids of its letters
+    and those of its signs, so that a word is encoded once whatever follows it.
+    The memos hold at most `room` entries of at most 40 characters and start anew when full, so memory stays bounded.
 
-    `blank_leads` says whether a blank belongs to the chunk that follows it (byte-level vocabularies) or is dropped.
+    `blank_leads` says whether a blank belongs to the chunk that follows it (byte-level vocabularies) or is dropped;
+    in the latter case the tokenizer must fold case, and ASCII words are looked up in lower case.
     """
 
-    def __init__(self, path: str, blank_leads: bool, memo: int = 600_000):
+    def __init__(self, path: str, blank_leads: bool, room: int = 1_500_000):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
-        self.blank_leads, self.room, self.memo = blank_leads, memo, {}
+        self.blank_leads, self.room = blank_leads, room
+        self._forget()
+
+    def _forget(self) -> None:
+        self.memo: dict[str, bytes] = {"": b""}
+        self.words: dict[str, bytes] = {}
+        self.signs: dict[str, bytes] = {"": b""}
 
     def _encode(self, texts: list[str]) -> list[bytes]:
-        return [np.asarray(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-
-    def _chunk(self, part: str) -> str:
-        return " " + part if self.blank_leads and part[:1] != "\n" else part
-
-    def encode(self, text: str) -> bytes:
-        if not text:
-            return b""
-        if _IRREGULAR.search(text):
-            return self._encode([text])[0]
-        first, *rest = text.replace("\n", " \n").split(" ")
-        memo = self.memo
-        unknown = [p for p in dict.fromkeys(rest) if p not in memo]
-        long = {}
-        if unknown:
-            if len(memo) + len(unknown) > self.room:
-                memo.clear()
-                unknown = list(dict.fromkeys(rest))
-            for part, ids in zip(unknown, self._encode([self._chunk(p) for p in unknown])):
-                (memo if len(part) <= 64 and len(memo) < self.room else long)[part] = ids
-        head = self._encode([first])[0] if first else b""
-        if long:
-            return head + b"".join([memo[p] if p in memo else long[p] for p in rest])
-        return head + b"".join([memo[p] for p in rest])
+        return [array(ID_TYPE, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _learn(self, fresh: set[str]) -> list[str]:
+        """Puts ids of chunks into the memo; returns those that shall not stay there: long ones, and words met for the first time.
+
+        A word of letters goes straight to the merges, its bytes written as the signs that byte-level vocabularies use.
+        """
+        lead, words, signs, memo, passing, rest = self.blank_leads, self.words, self.signs, self.memo, [], []
+        mark, merge, kind, known = "\u0120" if lead else "", self.tokenizer.model.tokenize, ID_TYPE, words.get
+        for part in fresh:
+            word = part.rstrip(SIGNS)
+            ids = known(word)
+            if ids is None:
+                if len(part) > 40 or not word.isalpha() or not (word.isascii() or lead):
+                    rest.append(part)
+                    continue
+                if not lead:
+                    spelt = word.lower()
+                elif word.isascii():
+                    spelt = mark + word
+                else:
+                    spelt = mark + word.encode().decode("latin-1").translate(BYTE_SIGNS)
+                words[word] = ids = array(kind, [t.id for t in merge(spelt)]).tobytes()
+                passing.append(part)
+            if len(word) != len(part):
+                tail = part[len(word) :]
+                if tail not in signs:
+                    signs[tail] = self._encode([tail])[0]
+                ids += signs[tail]
+            memo[part] = ids
+        memo.update(zip(rest, self._encode([" " + p if lead and p[0] != "\n" else p for p in rest])))
+        passing += [p for p in rest if len(p) > 40]
+        return passing
+
+    def encode(self, texts: list[str]) -> list[bytes]:
+        # A text's first chunk has no blank before it; a line feed stays with what follows it.
+        cut = [text.replace("\n", " \n").split(" ") if regular(text) else None for text in texts]
+        if len(self.memo) + len(self.words) + len(self.signs) > self.room:
+            self._forget()
+        passing = self._learn(set().union(*[parts for parts in cut if parts]).difference(self.memo))
+        known, out = self.memo.__getitem__, []
+        for text, parts in zip(texts, cut):
+            if parts is None:
+                out.append(self._encode([text])[0])
+            elif self.blank_leads:
+                out.append((self._encode([parts[0]])[0] if parts[0] else b"") + b"".join(map(known, parts[1:])))
+            else:
+                out.append(b"".join(map(known, parts)))
+        for part in passing:
+            del self.memo[part]
+        return out
 
 
 _ENCODERS: dict[tuple, ChunkEncoder] = {}
 
 
 def encoder(path: str, blank_leads: bool) -> ChunkEncoder:
-    """One encoder per worker process and vocabulary."""
+    """One encoder per worker process, for the vocabulary last asked for."""
     key = (path, blank_leads)
     if key not in _ENCODERS:
         _ENCODERS.clear()

@@ -139,11 +139,12 @@ def write_token_files(docs: DataFrame, folder: str, tokenizer_path: str, blank_l
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, end, out, part = encoder(tokenizer_path, blank_leads).encode, np.array([end_id], "<u4"), None, 0
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                piece = batch.slice(at, 512)
-                for doc_id, text, part in zip(*(piece.column(i).to_pylist() for i in range(3))):
-                    out = out or StreamWriter(folder, width, vocabulary)
-                    out.add(doc_id, np.concatenate([np.frombuffer(encode(text or ""), "<u4"), end]))
+            for at in range(0, batch.num_rows, 256):
+                doc_ids, texts, parts = (batch.slice(at, 256).column(i).to_pylist() for i in range(3))
+                part = parts[0]
+                out = out or StreamWriter(folder, width, vocabulary)
+                for doc_id, ids in zip(doc_ids, encode([t or "" for t in texts])):
+                    out.add(doc_id, np.concatenate([np.frombuffer(ids, "<u4"), end]))
         if out:
             name, total = out.close()
             yield pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "name": [name], "n_tokens": pa.array([total], pa.int64())})
