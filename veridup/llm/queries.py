@@ -5,6 +5,7 @@ from __future__ import annotations
 from .line_runs import OP4_SQL, op4_line_runs
 from .packing import op1_pack_power_of_two
 from .token_files import op9_arrow_token_files
+from .word_bpe import op6_distinct_word_bpe
 
-QUERIES = {f.__name__: f for f in (op1_pack_power_of_two, op4_line_runs, op9_arrow_token_files)}
+QUERIES = {f.__name__: f for f in (op1_pack_power_of_two, op4_line_runs, op6_distinct_word_bpe, op9_arrow_token_files)}
 ORACLES: dict[str, str] = {"op4_line_runs": OP4_SQL}
