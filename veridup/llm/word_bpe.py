@@ -1,10 +1,11 @@
 """Byte-level BPE encoding of a corpus by its distinct words, and decoding.
 
 Documents are split into pre-tokens with their positions, kept per block of documents: a block lists its distinct words
-once and each document as the positions of its words in that list. The (word, block, place) rows of all blocks are
-shuffled by word and sorted, so that a distinct word of the whole corpus is encoded exactly once, however many blocks
-hold it; its ids go back to the blocks, which reassemble their documents by position. A frequent word makes one row for
-each block, not for each occurrence. Decoding looks up every id in the table of token bytes, whose size is that of the
+once and each document as the places of its words in that list. Each block's list is dealt into parts by the words'
+hash and shuffled by part, so that a distinct word of the whole corpus is encoded exactly once, however many blocks
+hold it; the ids go back to the blocks, which reassemble their documents by position. A frequent word travels once for
+each block, not for each occurrence. A task holds the distinct words of its part: their number is that of the corpus
+divided by the number of shuffle partitions, which grows with the input. Decoding looks up every id in the table of token bytes, whose size is that of the
 vocabulary, and concatenates.
 
 Nulls: a null text is an empty one, with no ids; null doc_ids are carried. Repeated rows are encoded each. An empty
@@ -15,6 +16,8 @@ from __future__ import annotations
 
 import base64
 import uuid
+import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -45,15 +48,44 @@ def encoding(path: str, pattern: str):
 
 
 def pack_ints(x: np.ndarray) -> bytes:
-    """Unsigned 32-bit integers as four byte planes, compressed; small numbers take little."""
-    planes = np.ascontiguousarray(x.astype("<u4").view(np.uint8).reshape(-1, 4).T)
-    return len(x).to_bytes(8, "little") + pa.compress(planes.tobytes(), codec="zstd", asbytes=True)
+    """Unsigned integers below 2**35 in seven-bit groups, low group first, compressed."""
+    x = x.astype(np.uint64)
+    size = np.ones(len(x), np.int64)
+    for k in range(1, 5):
+        size += x >= np.uint64(1 << 7 * k)
+    at = np.cumsum(size) - size
+    out = np.zeros(int(size.sum()), np.uint8)
+    for k in range(5):
+        has = size > k
+        if has.any():
+            group = (x[has] >> np.uint64(7 * k)) & np.uint64(127)
+            out[at[has] + k] = group | np.where(size[has] > k + 1, 128, 0).astype(np.uint64)
+    return len(out).to_bytes(8, "little") + pa.Codec("zstd", 3).compress(out.tobytes(), asbytes=True)
 
 
 def unpack_ints(b: bytes) -> np.ndarray:
+    groups = np.frombuffer(pa.Codec("zstd").decompress(b[8:], decompressed_size=int.from_bytes(b[:8], "little"), asbytes=True), np.uint8)
+    ends = np.flatnonzero(groups < 128)
+    begins = np.concatenate([[0], ends[:-1] + 1]) if len(ends) else ends
+    out = np.zeros(len(ends), np.int64)
+    for k in range(int((ends - begins).max(initial=-1)) + 1):
+        has = ends - begins >= k
+        out[has] |= (groups[begins[has] + k].astype(np.int64) & 127) << 7 * k
+    return out
+
+
+def pack_words(words: list[str]) -> bytes:
+    """Words by their lengths in bytes and their bytes, compressed."""
+    coded = [w.encode() for w in words]
+    sizes, data = pack_ints(np.fromiter(map(len, coded), np.int64, len(coded))), b"".join(coded)
+    return len(sizes).to_bytes(8, "little") + sizes + len(data).to_bytes(8, "little") + pa.Codec("zstd", 3).compress(data, asbytes=True)
+
+
+def unpack_words(b: bytes) -> list[bytes]:
     n = int.from_bytes(b[:8], "little")
-    planes = np.frombuffer(pa.decompress(b[8:], decompressed_size=4 * n, codec="zstd", asbytes=True), np.uint8).reshape(4, n)
-    return np.ascontiguousarray(planes.T).view("<u4").reshape(-1)
+    ends = np.cumsum(unpack_ints(b[8 : 8 + n])).tolist()
+    data = pa.Codec("zstd").decompress(b[16 + n :], decompressed_size=int.from_bytes(b[8 + n : 16 + n], "little"), asbytes=True)
+    return [data[x:y] for x, y in zip([0, *ends], ends)]
 
 
 class _Places(dict):
@@ -64,99 +96,102 @@ class _Places(dict):
         return at
 
 
-BLOCKS = "block string, words array<string>, doc_ids array<long>, sizes array<long>, places binary"
+BLOCKS = "block string, doc_ids array<long>, sizes array<long>, sequence binary, parts array<struct<part:int,words:binary,places:binary>>"
+_PARTS = pa.list_(pa.struct([("part", pa.int32()), ("words", pa.binary()), ("places", pa.binary())]))
 
 
-def split_blocks(docs: DataFrame, pattern: str, block_chars: int = BLOCK_CHARS) -> DataFrame:
-    """One row for each block: its distinct words, and its documents as places in that list."""
+def split_blocks(docs: DataFrame, pattern: str, parts: int, block_chars: int = BLOCK_CHARS) -> DataFrame:
+    """One row for each block: its documents as places in its list of distinct words, and that list dealt into parts by word."""
 
     def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import regex
 
         find = regex.compile(pattern).findall
-        places, ids, sizes, parts, chars = _Places(), [], [], [], 0
 
         def block():
-            row = {"block": uuid.uuid4().hex, "words": list(places), "doc_ids": ids, "sizes": sizes, "places": pack_ints(np.concatenate(parts) if parts else np.empty(0, "<u4"))}
-            return pa.RecordBatch.from_arrays([pa.array([row["block"]]), pa.array([row["words"]], pa.list_(pa.string())), pa.array([row["doc_ids"]], pa.list_(pa.int64())), pa.array([row["sizes"]], pa.list_(pa.int64())), pa.array([row["places"]], pa.binary())], list(row))
-
+            sequence = np.concatenate(found) if found else np.empty(0, "<u4")
+            words = list(places)
+            order = np.argsort(-np.bincount(sequence, minlength=len(words)), kind="stable")  # frequent words get small places
+            rank = np.empty(len(words), np.int64)
+            rank[order] = np.arange(len(words))
+            part = np.fromiter((zlib.crc32(words[k].encode()) % parts for k in order), np.int64, len(words))
+            by_part = np.argsort(part, kind="stable")
+            dealt = []
+            for at in np.split(by_part, np.flatnonzero(np.diff(part[by_part])) + 1):
+                if len(at):
+                    dealt.append({"part": int(part[at[0]]), "words": pack_words([words[order[k]] for k in at]), "places": pack_ints(np.diff(at, prepend=0))})
+            columns = [[uuid.uuid4().hex], [ids], [sizes], [pack_ints(rank[sequence])], [dealt]]
+            kinds = [pa.string(), pa.list_(pa.int64()), pa.list_(pa.int64()), pa.binary(), _PARTS]
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], ["block", "doc_ids", "sizes", "sequence", "parts"])
+
+        places, ids, sizes, found, chars = _Places(), [], [], [], 0
         for batch in batches:
             for doc_id, text in zip(batch.column(0), batch.column(1)):
                 text = text.as_py() or ""
                 words = find(text)
-                parts.append(np.fromiter(map(places.__getitem__, words), "<u4", len(words)))
+                found.append(np.fromiter(map(places.__getitem__, words), "<u4", len(words)))
                 ids.append(doc_id.as_py())
                 sizes.append(len(words))
                 chars += len(text)
                 if chars >= block_chars:
                     yield block()
-                    places, ids, sizes, parts, chars = _Places(), [], [], [], 0
+                    places, ids, sizes, found, chars = _Places(), [], [], [], 0
         if ids:
             yield block()
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(split, BLOCKS)
 
 
-def encode_distinct(blocks: DataFrame, ranks: str, pattern: str, flush: int = 2_000_000) -> DataFrame:
-    """(block, places, sizes, ids): the ids of each block's words, each distinct word encoded once."""
-    pairs = blocks.select("block", F.posexplode("words").alias("place", "word"))
-    n = int(blocks.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+def encode_distinct(blocks: DataFrame, ranks: str, pattern: str, parts: int) -> DataFrame:
+    """(block, part, sizes, ids): the ids of each block's words. All rows of a part meet in one task, which encodes each distinct word once."""
+    words = blocks.select("block", F.explode("parts").alias("p")).select("block", "p.part", "p.words")
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bpe = encoding(ranks, pattern)
-        encode_word, last, ids = bpe.encode_ordinary, None, []
-        held: dict[str, tuple[list, list, list]] = {}
-        total = 0
-
-        def out():
-            rows = [(b, pack_ints(np.array(p, "<u4")), pack_ints(np.array(s, "<u4")), pack_ints(np.array(i, "<u4"))) for b, (p, s, i) in held.items()]
-            return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(zip(*rows), (pa.string(), pa.binary(), pa.binary(), pa.binary()))], ["block", "places", "sizes", "ids"])
-
+        encode_word, known = encoding(ranks, pattern).encode_ordinary, {}
         for batch in batches:
-            for block, place, word in zip(*(c.to_pylist() for c in batch.columns)):
-                if word != last:  # the rows are sorted by word: a new word starts here
-                    last, ids = word, encode_word(word)
-                p, s, i = held.setdefault(block, ([], [], []))
-                p.append(place)
-                s.append(len(ids))
-                i.extend(ids)
-            total += batch.num_rows
-            if total >= flush:
-                yield out()
-                held, total = {}, 0
-        if held:
-            yield out()
-
-    return pairs.repartition(n, "word").sortWithinPartitions("word").mapInArrow(encode, "block string, places binary, sizes binary, ids binary")
+            for block, part, packed in zip(*(c.to_pylist() for c in batch.columns)):
+                found = []
+                for word in unpack_words(packed):
+                    ids = known.get(word)
+                    if ids is None:
+                        ids = known[word] = array("I", encode_word(word.decode())).tobytes()
+                    found.append(ids)
+                sizes = np.fromiter(map(len, found), np.int64, len(found)) // 4
+                row = [[block], [part], [pack_ints(sizes)], [pack_ints(np.frombuffer(b"".join(found), "<u4"))]]
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(row, (pa.string(), pa.int32(), pa.binary(), pa.binary()))], ["block", "part", "sizes", "ids"])
+
+    return words.repartition(parts, "part").mapInArrow(encode, "block string, part int, sizes binary, ids binary")
 
 
 def reassemble(blocks: DataFrame, encoded: DataFrame) -> DataFrame:
     """(doc_id, ids): every document's ids as little-endian unsigned 32-bit integers."""
 
     def join(left: pa.Table, right: pa.Table) -> pa.Table:
-        by_place: dict[int, bytes] = {}
-        for p, s, i in zip(*(right.column(c).to_pylist() for c in ("places", "sizes", "ids"))):
-            ids, at = unpack_ints(i).tobytes(), 0
-            for place, size in zip(unpack_ints(p).tolist(), (unpack_ints(s) * 4).tolist()):
-                by_place[place] = ids[at : at + size]
-                at += size
-        words = [by_place[k] for k in range(len(by_place))]
+        coded = {p: (s, i) for p, s, i in zip(*(right.column(c).to_pylist() for c in ("part", "sizes", "ids")))}
         doc_ids, out = [], []
-        for ids, sizes, packed in zip(*(left.column(c).to_pylist() for c in ("doc_ids", "sizes", "places"))):
-            places, at = unpack_ints(packed), 0
+        for ids, sizes, packed, own in zip(*(left.column(c).to_pylist() for c in ("doc_ids", "sizes", "sequence", "places"))):
+            words: dict[int, bytes] = {}
+            for x in own:
+                counts, flat = coded[x["part"]]
+                flat = unpack_ints(flat).astype("<u4").tobytes()
+                ends = np.cumsum(unpack_ints(counts) * 4).tolist()
+                words.update(zip(np.cumsum(unpack_ints(x["places"])).tolist(), (flat[a:b] for a, b in zip([0, *ends], ends))))
+            table = [words[k] for k in range(len(words))]
+            sequence, at = unpack_ints(packed), 0
             for doc_id, size in zip(ids, sizes):
                 doc_ids.append(doc_id)
-                out.append(b"".join([words[k] for k in places[at : at + size].tolist()]))
+                out.append(b"".join([table[k] for k in sequence[at : at + size].tolist()]))
                 at += size
         return pa.table({"doc_id": pa.array(doc_ids, pa.int64()), "ids": pa.array(out, pa.binary())})
 
-    left = blocks.select("block", "doc_ids", "sizes", "places")
+    left = blocks.select("block", "doc_ids", "sizes", "sequence", F.transform("parts", lambda p: F.struct(p["part"].alias("part"), p["places"].alias("places"))).alias("places"))
     return left.groupBy("block").cogroup(encoded.groupBy("block")).applyInArrow(join, "doc_id long, ids binary")
 
 
 def encode_corpus(docs: DataFrame, ranks: str, pattern: str) -> DataFrame:
-    blocks = written(split_blocks(docs, pattern), "word-blocks")
-    return reassemble(blocks, encode_distinct(blocks, ranks, pattern))
+    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    blocks = written(split_blocks(docs, pattern, parts), "word-blocks")
+    return reassemble(blocks, encode_distinct(blocks, ranks, pattern, parts))
 
 
 def decode_corpus(tokens: DataFrame, ranks: str) -> DataFrame:
