@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from .common import read, written
 
 #: A block closes when its texts reach so many characters.
-BLOCK_CHARS = 24_000_000
+BLOCK_CHARS = 14_000_000
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
