@@ -78,14 +78,20 @@ def presence(texts: list[str | None], bits: int = BITS) -> tuple[np.ndarray, np.
 class KernelRidge:
     """One-versus-rest ridge regression on a Nystroem map of the normalised presence kernel."""
 
-    def __init__(self, rows: np.ndarray, labels: np.ndarray, landmarks: np.ndarray, ridge: float = RIDGE):
+    def __init__(self, packed: list[bytes], labels: np.ndarray, landmarks: np.ndarray, ridge: float = RIDGE):
+        """packed: presence bits of the training rows; they are unpacked a few at a time."""
         self.classes = sorted(set(labels.tolist()))
-        marks = rows[landmarks] / np.sqrt(rows[landmarks].sum(1, keepdims=True))
-        units = rows / np.sqrt(rows.sum(1, keepdims=True))
+
+        def unit(which) -> np.ndarray:
+            rows = np.stack([np.unpackbits(np.frombuffer(packed[k], np.uint8)) for k in which]).astype(np.float32)
+            return rows / np.sqrt(rows.sum(1, keepdims=True))
+
+        marks = unit(landmarks)
+        kernel = np.concatenate([unit(range(at, min(at + 128, len(packed)))) @ marks.T for at in range(0, len(packed), 128)])
         values, vectors = np.linalg.eigh((marks @ marks.T).astype(np.float64))
         keep = values > 1e-8 * values.max()
         root = vectors[:, keep] / np.sqrt(values[keep])
-        mapped = np.column_stack([(units @ marks.T) @ root, np.ones(len(rows))])
+        mapped = np.column_stack([kernel @ root, np.ones(len(packed))])
         targets = np.where(labels[:, None] == np.array(self.classes, object)[None, :], 1.0, -1.0)
         # Rows count so that every class weighs the same.
         weight = 1.0 / (np.array([(labels == c).sum() for c in self.classes])[[self.classes.index(x) for x in labels]] * len(self.classes))
@@ -93,7 +99,7 @@ class KernelRidge:
         penalty = ridge * np.trace(gram) / len(gram) * np.eye(len(gram))
         penalty[-1, -1] = 1e-9
         solved = np.linalg.solve(gram + penalty, mapped.T @ (targets * weight[:, None]))
-        self.weights, self.bias = (marks.T.astype(np.float64) @ (root @ solved[:-1])).astype(np.float32), solved[-1]
+        self.weights, self.bias = (marks.T @ (root @ solved[:-1]).astype(np.float32)), solved[-1]
 
     def scores(self, rows: np.ndarray) -> np.ndarray:
         """Each class's regression value for each presence row."""
@@ -124,9 +130,9 @@ def fit_language(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE, landm
         for k, packed in enumerate(by_label[label][:per_language]):
             if k < landmarks:
                 marks.append(len(rows))
-            rows.append(np.unpackbits(np.frombuffer(packed, np.uint8)))
+            rows.append(packed)
             labels.append(label)
-    return KernelRidge(np.stack(rows).astype(np.float32), np.array(labels, object), np.array(marks))
+    return KernelRidge(rows, np.array(labels, object), np.array(marks))
 
 
 def predict_language(docs: DataFrame, model: KernelRidge | None, batch_rows: int = 96) -> DataFrame:
