@@ -16,6 +16,8 @@ def regular(text: str) -> bool:
 #: ASCII signs that end a chunk and never join the letters before them in one pre-token.
 SIGNS = "!#$%&()*+,-./:;<=>?@[]^_`{|}~"
 
+#: Up to here a letter's lower case is one letter everywhere, and no two letters compose.
+LAST_PLAIN_LETTER = "\u012f"
 #: Byte-level vocabularies write a printable byte as itself and the others as the signs from U+0100 on, in order.
 PRINTABLE = {*range(33, 127), *range(161, 173), *range(174, 256)}
 BYTE_SIGNS = {b: 256 + i for i, b in enumerate(b for b in range(256) if b not in PRINTABLE)}
@@ -44,64 +46,82 @@ class ChunkEncoder:
         self._forget()
 
     def _forget(self) -> None:
-        self.memo: dict[str, bytes] = {"": b""}
+        self.memo = _Memo({"": b""})
         self.words: dict[str, bytes] = {}
         self.signs: dict[str, bytes] = {"": b""}
 
     def _encode(self, texts: list[str]) -> list[bytes]:
         return [array(ID_TYPE, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _learn(self, fresh: set[str]) -> list[str]:
-        """Puts ids of chunks into the memo; returns those that shall not stay there: long ones, and words met for the first time.
+    def _spelt(self, word: str) -> str | None:
+        """A word of letters in the signs of the vocabulary, after the tokenizer's own folding; None where that is not sure."""
+        if not self.blank_leads:
+            if not word.isascii() and max(word) > LAST_PLAIN_LETTER:
+                return None
+            word = word.lower()
+        return word if word.isascii() else word.encode().decode("latin-1").translate(BYTE_SIGNS)
+
+    def _learn(self, fresh: set[str]) -> None:
+        """Puts ids of chunks into the memo, or into its passing part: long ones, and words met for the first time.
 
         A word of letters goes straight to the merges, its bytes written as the signs that byte-level vocabularies use.
         """
-        lead, words, signs, memo, passing, rest = self.blank_leads, self.words, self.signs, self.memo, [], []
-        mark, merge, kind, known = "\u0120" if lead else "", self.tokenizer.model.tokenize, ID_TYPE, words.get
+        lead, words, signs, memo, rest = self.blank_leads, self.words, self.signs, self.memo, []
+        mark, merge, kind, known, spelt = "\u0120" if lead else "", self.tokenizer.model.tokenize, ID_TYPE, words.get, self._spelt
+        passing = memo.passing = {}
         for part in fresh:
             word = part.rstrip(SIGNS)
             ids = known(word)
+            into = memo
             if ids is None:
-                if len(part) > 40 or not word.isalpha() or not (word.isascii() or lead):
+                signs_of = spelt(word) if len(part) <= 40 and word.isalpha() else None
+                if signs_of is None:
                     rest.append(part)
                     continue
-                if not lead:
-                    spelt = word.lower()
-                elif word.isascii():
-                    spelt = mark + word
-                else:
-                    spelt = mark + word.encode().decode("latin-1").translate(BYTE_SIGNS)
-                words[word] = ids = array(kind, [t.id for t in merge(spelt)]).tobytes()
-                passing.append(part)
+                words[word] = ids = array(kind, [t.id for t in merge(mark + signs_of)]).tobytes()
+                into = passing
             if len(word) != len(part):
                 tail = part[len(word) :]
                 if tail not in signs:
                     signs[tail] = self._encode([tail])[0]
                 ids += signs[tail]
-            memo[part] = ids
-        memo.update(zip(rest, self._encode([" " + p if lead and p[0] != "\n" else p for p in rest])))
-        passing += [p for p in rest if len(p) > 40]
-        return passing
+            into[part] = ids
+        for part, ids in zip(rest, self._encode([" " + p if lead and p[0] != "\n" else p for p in rest])):
+            (memo if len(part) <= 40 else passing)[part] = ids
+
+    def _head(self, part: str) -> bytes:
+        """The ids of a text's first chunk where a blank counts: it has none."""
+        if part.isascii() and part.isalpha():
+            return array(ID_TYPE, [t.id for t in self.tokenizer.model.tokenize(part)]).tobytes()
+        return self._encode([part])[0] if part else b""
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        # A text's first chunk has no blank before it; a line feed stays with what follows it.
+        # A line feed stays with what follows it.
         cut = [text.replace("\n", " \n").split(" ") if regular(text) else None for text in texts]
         if len(self.memo) + len(self.words) + len(self.signs) > self.room:
             self._forget()
-        passing = self._learn(set().union(*[parts for parts in cut if parts]).difference(self.memo))
+        lead = self.blank_leads
+        self._learn(set().union(*[parts for parts in cut if parts]).difference(self.memo))
         known, out = self.memo.__getitem__, []
         for text, parts in zip(texts, cut):
             if parts is None:
                 out.append(self._encode([text])[0])
-            elif self.blank_leads:
-                out.append((self._encode([parts[0]])[0] if parts[0] else b"") + b"".join(map(known, parts[1:])))
+            elif lead:
+                out.append(self._head(parts[0]) + b"".join(map(known, parts[1:])))
             else:
                 out.append(b"".join(map(known, parts)))
-        for part in passing:
-            del self.memo[part]
         return out
 
 
+class _Memo(dict):
+    """Ids of chunks; those of the current call that shall not stay are in `passing`."""
+
+    passing: dict[str, bytes] = {}
+
+    def __missing__(self, part):
+        return self.passing[part]
+
+
 _ENCODERS: dict[tuple, ChunkEncoder] = {}
 
 

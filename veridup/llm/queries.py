@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from .language import op8_string_kernel_language
 from .line_runs import OP4_SQL, op4_line_runs
+from .minhash import op5_tensored_minhash
 from .packing import op1_pack_power_of_two
 from .telephony import op7_telephony_audio
 from .token_files import op9_arrow_token_files
 from .toxicity import op10_ordinal_toxicity
 from .word_bpe import op6_distinct_word_bpe
 
-QUERIES = {f.__name__: f for f in (op1_pack_power_of_two, op4_line_runs, op6_distinct_word_bpe, op7_telephony_audio, op8_string_kernel_language, op9_arrow_token_files, op10_ordinal_toxicity)}
+QUERIES = {f.__name__: f for f in (op1_pack_power_of_two, op4_line_runs, op5_tensored_minhash, op6_distinct_word_bpe, op7_telephony_audio, op8_string_kernel_language, op9_arrow_token_files, op10_ordinal_toxicity)}
 ORACLES: dict[str, str] = {"op4_line_runs": OP4_SQL}
