@@ -54,27 +54,26 @@ def _odd(seed: int, n: int) -> np.ndarray:
 
 
 class _WordHashes(dict):
-    """64-bit hashes of words; at most a million are kept."""
+    """64-bit hashes of words; a task keeps a bounded number of them."""
 
     def __missing__(self, word: bytes) -> int:
         import xxhash
 
-        if len(self) > 1_000_000:
+        if len(self) > 150_000:
             self.clear()
         self[word] = h = xxhash.xxh3_64_intdigest(word)
         return h
 
 
-_WORDS = _WordHashes()
 _PLACE = _odd(77, WORDS)
 
 
-def shingles(text: bytes | None) -> np.ndarray:
+def shingles(text: bytes | None, hashes: dict[bytes, int]) -> np.ndarray:
     """Sorted distinct 64-bit hashes of a text's shingles; the whole sequence is one if there are fewer words than five."""
     words = text.lower().split() if text else []  # bytes: only A-Z are lowered, only ASCII white space parts
     if not words:
         return np.empty(0, np.uint64)
-    h = np.fromiter(map(_WORDS.__getitem__, words), np.uint64, len(words))
+    h = np.fromiter(map(hashes.__getitem__, words), np.uint64, len(words))
     n = max(1, len(h) - WORDS + 1)
     total = np.full(n, np.uint64(min(len(h), WORDS)))
     for k in range(min(WORDS, len(h))):
@@ -100,10 +99,11 @@ def sign(docs: DataFrame, bands: int = BANDS) -> DataFrame:
     count = 2 * bands * PER_BAND
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hashes = _WordHashes()
         for batch in batches:
             sizes, one, two, mins = [], [], [], []
             for text in batch.column(1):
-                found = shingles(text.as_py())
+                found = shingles(text.as_py(), hashes)
                 sizes.append(len(found))
                 one.append(int(np.bitwise_xor.reduce(_mix(found)).view(np.int64)) if len(found) else 0)
                 two.append(int(np.add.reduce(_mix(found + np.uint64(1))).view(np.int64)) if len(found) else 0)
@@ -173,8 +173,9 @@ def links(docs: DataFrame, classes: DataFrame, pairs: DataFrame) -> DataFrame:
     wanted = likely.select(F.col("a").alias("did")).unionAll(likely.select(F.col("b").alias("did"))).distinct()
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            found = [shingles(t.as_py()).view(np.int64) for t in batch.column(1)]
+        hashes = _WordHashes()
+        for batch in (b.slice(at, 1024) for b in batches for at in range(0, b.num_rows, 1024)):
+            found = [shingles(t.as_py(), hashes).view(np.int64) for t in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.list_(pa.int64()))], ["did", "shingles"])
 
     texts = docs.select(id_or_lowest(F.col("doc_id")).alias("did"), F.col("text").cast("string").cast("binary").alias("text")).join(wanted, "did", "left_semi")
