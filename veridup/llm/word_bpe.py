@@ -15,6 +15,7 @@ table gives an empty result. Other columns of the input are not read.
 from __future__ import annotations
 
 import base64
+import hashlib
 import uuid
 import zlib
 from array import array
@@ -28,7 +29,7 @@ from pyspark.sql import functions as F
 from .common import read, written
 
 #: A block closes when its texts reach so many characters.
-BLOCK_CHARS = 14_000_000
+BLOCK_CHARS = 30_000_000
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -63,15 +64,19 @@ def pack_ints(x: np.ndarray) -> bytes:
     return len(out).to_bytes(8, "little") + pa.Codec("zstd", 3).compress(out.tobytes(), asbytes=True)
 
 
-def unpack_ints(b: bytes) -> np.ndarray:
+def unpack_ints(b: bytes, step: int = 1 << 20) -> np.ndarray:
     groups = np.frombuffer(pa.Codec("zstd").decompress(b[8:], decompressed_size=int.from_bytes(b[:8], "little"), asbytes=True), np.uint8)
-    ends = np.flatnonzero(groups < 128)
-    begins = np.concatenate([[0], ends[:-1] + 1]) if len(ends) else ends
-    out = np.zeros(len(ends), np.int64)
-    for k in range(int((ends - begins).max(initial=-1)) + 1):
-        has = ends - begins >= k
-        out[has] |= (groups[begins[has] + k].astype(np.int64) & 127) << 7 * k
-    return out
+    parts, at = [], 0
+    while at < len(groups):  # a stretch at a time, ending with a number
+        ends = np.flatnonzero(groups[at : at + step] < 128)
+        begins = np.concatenate([[0], ends[:-1] + 1])
+        out = np.zeros(len(ends), np.int64)
+        for k in range(int((ends - begins).max()) + 1):
+            has = ends - begins >= k
+            out[has] |= (groups[at + begins[has] + k].astype(np.int64) & 127) << 7 * k
+        parts.append(out.astype(np.uint32) if out.max() < 1 << 32 else out)
+        at += int(ends[-1]) + 1
+    return np.concatenate(parts) if parts else np.empty(0, np.uint32)
 
 
 def pack_words(words: list[str]) -> bytes:
@@ -163,54 +168,91 @@ def encode_distinct(blocks: DataFrame, ranks: str, pattern: str, parts: int) ->
     return words.repartition(parts, "part").mapInArrow(encode, "block string, part int, sizes binary, ids binary")
 
 
-def reassemble(blocks: DataFrame, encoded: DataFrame) -> DataFrame:
-    """(doc_id, ids): every document's ids as little-endian unsigned 32-bit integers."""
+def documents_of(left: dict, right: pa.Table) -> Iterator[tuple[int | None, bytes]]:
+    """doc_id and ids of a block's documents, one at a time, from the block's row and the rows of its encoded words."""
+    coded = {p: (s, i) for p, s, i in zip(*(right.column(c).to_pylist() for c in ("part", "sizes", "ids")))}
+    table: list[bytes] = [b""] * sum(int(len(unpack_ints(s))) for s, _ in coded.values())
+    for x in left["places"]:
+        counts, flat = coded.pop(x["part"])
+        flat = unpack_ints(flat).astype("<u4").tobytes()
+        ends = np.cumsum(unpack_ints(counts).astype(np.int64) * 4).tolist()
+        for place, a, b in zip(np.cumsum(unpack_ints(x["places"]).astype(np.int64)).tolist(), [0, *ends], ends):
+            table[place] = flat[a:b]
+    sequence, at = unpack_ints(left["sequence"]), 0
+    for doc_id, size in zip(left["doc_ids"], left["sizes"]):
+        yield doc_id, b"".join([table[k] for k in sequence[at : at + size].tolist()])
+        at += size
+
+
+def reassemble(blocks: DataFrame, encoded: DataFrame, finish, schema: str, kinds: list) -> DataFrame:
+    """Puts every document together in its block; finish(doc_id, ids) gives its output row. Ids are little-endian unsigned 32-bit integers."""
+    names = [part.split()[0] for part in schema.split(", ")]
 
     def join(left: pa.Table, right: pa.Table) -> pa.Table:
-        coded = {p: (s, i) for p, s, i in zip(*(right.column(c).to_pylist() for c in ("part", "sizes", "ids")))}
-        doc_ids, out = [], []
-        for ids, sizes, packed, own in zip(*(left.column(c).to_pylist() for c in ("doc_ids", "sizes", "sequence", "places"))):
-            words: dict[int, bytes] = {}
-            for x in own:
-                counts, flat = coded[x["part"]]
-                flat = unpack_ints(flat).astype("<u4").tobytes()
-                ends = np.cumsum(unpack_ints(counts) * 4).tolist()
-                words.update(zip(np.cumsum(unpack_ints(x["places"])).tolist(), (flat[a:b] for a, b in zip([0, *ends], ends))))
-            table = [words[k] for k in range(len(words))]
-            sequence, at = unpack_ints(packed), 0
-            for doc_id, size in zip(ids, sizes):
-                doc_ids.append(doc_id)
-                out.append(b"".join([table[k] for k in sequence[at : at + size].tolist()]))
-                at += size
-        return pa.table({"doc_id": pa.array(doc_ids, pa.int64()), "ids": pa.array(out, pa.binary())})
+        each = finish()
+        rows = [each(doc_id, ids) for row in left.to_pylist() for doc_id, ids in documents_of(row, right)]
+        return pa.table([pa.array(c, k) for c, k in zip(zip(*rows), kinds)] if rows else [pa.array([], k) for k in kinds], names=names)
 
     left = blocks.select("block", "doc_ids", "sizes", "sequence", F.transform("parts", lambda p: F.struct(p["part"].alias("part"), p["places"].alias("places"))).alias("places"))
-    return left.groupBy("block").cogroup(encoded.groupBy("block")).applyInArrow(join, "doc_id long, ids binary")
+    return left.groupBy("block").cogroup(encoded.groupBy("block")).applyInArrow(join, schema)
 
 
-def encode_corpus(docs: DataFrame, ranks: str, pattern: str) -> DataFrame:
+def _blocks(docs: DataFrame, ranks: str, pattern: str) -> tuple[DataFrame, DataFrame]:
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     blocks = written(split_blocks(docs, pattern, parts), "word-blocks")
-    return reassemble(blocks, encode_distinct(blocks, ranks, pattern, parts))
+    return blocks, encode_distinct(blocks, ranks, pattern, parts)
+
+
+def encode_corpus(docs: DataFrame, ranks: str, pattern: str) -> DataFrame:
+    """(doc_id, ids): every document's ids."""
+    return reassemble(*_blocks(docs, ranks, pattern), lambda: lambda doc_id, ids: (doc_id, ids), "doc_id long, ids binary", [pa.int64(), pa.binary()])
+
+
+class Decoder:
+    """The table of token bytes, and its look-up."""
+
+    def __init__(self, ranks: str):
+        self.table = {rank: token for token, rank in load_ranks(ranks).items()}
+
+    def decode(self, ids: bytes) -> bytes:
+        """The bytes that ids stand for; an id without a token raises KeyError."""
+        return b"".join(map(self.table.__getitem__, np.frombuffer(ids, "<u4").tolist()))
+
+
+_DECODERS: dict[str, Decoder] = {}
+
+
+def decoder(ranks: str) -> Decoder:
+    if ranks not in _DECODERS:
+        _DECODERS[ranks] = Decoder(ranks)
+    return _DECODERS[ranks]
 
 
 def decode_corpus(tokens: DataFrame, ranks: str) -> DataFrame:
-    """(doc_id, ids, decoded): the bytes that each document's ids stand for; an id without a token raises KeyError."""
+    """(doc_id, ids, decoded) from (doc_id, ids)."""
 
     def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = {rank: token for token, rank in load_ranks(ranks).items()}
+        look_up = decoder(ranks).decode
         for batch in batches:
             for at in range(0, batch.num_rows, 128):
                 part = batch.slice(at, 128)
-                out = [b"".join([table[i] for i in np.frombuffer(ids.as_py(), "<u4").tolist()]) for ids in part.column(1)]
+                out = [look_up(ids) if ids is not None else None for ids in part.column(1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(out, pa.binary())], ["doc_id", "ids", "decoded"])
 
     return tokens.select("doc_id", "ids").mapInArrow(decode, "doc_id long, ids binary, decoded binary")
 
 
+def round_trip_digests(docs: DataFrame, ranks: str, pattern: str) -> DataFrame:
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256): documents are decoded and digested where they are put together."""
+
+    def finish():
+        look_up = decoder(ranks).decode
+        return lambda doc_id, ids: (doc_id, len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(look_up(ids)).hexdigest())
+
+    return reassemble(*_blocks(docs, ranks, pattern), finish, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string", [pa.int64(), pa.int64(), pa.string(), pa.string()])
+
+
 def op6_distinct_word_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from veridup import _tokenizer_assets
 
-    ranks = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
-    tokens = decode_corpus(encode_corpus(read(spark, sf_dir, "documents"), ranks, _tokenizer_assets.PATTERN), ranks)
-    return tokens.select("doc_id", (F.octet_length("ids") / 4).cast("long").alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
+    return round_trip_digests(read(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
