@@ -22,11 +22,9 @@ columns are not read.
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql import types as T
 
 from .common import connected_components, id_or_lowest, null_if_lowest, read, written
 
@@ -88,10 +86,10 @@ def minhashes(found: np.ndarray, count: int) -> np.ndarray:
     for at in range(0, len(found), 4096):
         part = found[at : at + 4096]
         np.minimum(least, ((part[None, :] * a[:, None]) ^ b[:, None]).__mul__(np.uint64(0x9E3779B97F4A7C15)).min(1), out=least)
-    return (_mix(least) >> np.uint64(32)).astype("<u4")
+    return (_mix(least) >> np.uint64(32)).astype(np.uint32).view(np.int32)
 
 
-SIGNED = "did long, n_shingles long, set1 long, set2 long, mins binary"
+SIGNED = "did long, n_shingles long, set1 long, set2 long, mins array<int>"
 
 
 def sign(docs: DataFrame, bands: int = BANDS) -> DataFrame:
@@ -107,8 +105,8 @@ def sign(docs: DataFrame, bands: int = BANDS) -> DataFrame:
                 sizes.append(len(found))
                 one.append(int(np.bitwise_xor.reduce(_mix(found)).view(np.int64)) if len(found) else 0)
                 two.append(int(np.add.reduce(_mix(found + np.uint64(1))).view(np.int64)) if len(found) else 0)
-                mins.append(minhashes(found, count).tobytes() if len(found) else None)
-            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, pa.int64()) for c in (sizes, one, two)), pa.array(mins, pa.binary())], ["did", "n_shingles", "set1", "set2", "mins"])
+                mins.append(minhashes(found, count) if len(found) else None)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, pa.int64()) for c in (sizes, one, two)), pa.array(mins, pa.list_(pa.int32()))], ["did", "n_shingles", "set1", "set2", "mins"])
 
     return docs.select(id_or_lowest(F.col("doc_id")).alias("did"), F.col("text").cast("string").cast("binary").alias("text")).mapInArrow(run, SIGNED)
 
@@ -122,7 +120,7 @@ def table_rows(classes: DataFrame, tables: list[tuple[int, int]], bands: int = B
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
-                m = np.frombuffer(b"".join(part.column(3).to_pylist()), "<u4").reshape(part.num_rows, 2, bands, PER_BAND).astype(np.uint64)
+                m = part.column(3).flatten().to_numpy().view(np.uint32).reshape(part.num_rows, 2, bands, PER_BAND).astype(np.uint64)
                 band = _mix(m[..., 0] << np.uint64(32) | m[..., 1])
                 key = _mix(band[:, 0, first] * np.uint64(0x9E3779B97F4A7C15) + band[:, 1, second] + salt)
                 low = m & np.uint64(0xFFFF)
@@ -166,10 +164,9 @@ def links(docs: DataFrame, classes: DataFrame, pairs: DataFrame) -> DataFrame:
     """The pairs of different classes whose full sets are similar enough, (a, b)."""
     num, den = SIMILAR
 
-    agreeing = F.pandas_udf(_agree, T.BooleanType())
     pairs = pairs.distinct()
     a, b = (classes.select(F.col("did").alias(c), F.col("mins").alias(f"m{c}")) for c in "ab")
-    likely = written(pairs.join(a, "a").join(b, "b").where(agreeing("ma", "mb")).select("a", "b"), "likely-pairs")
+    likely = written(pairs.join(a, "a").join(b, "b").where(F.size(F.filter(F.zip_with("ma", "mb", lambda x, y: x == y), lambda same: same)) >= LEAST_AGREEING).select("a", "b"), "likely-pairs")
     wanted = likely.select(F.col("a").alias("did")).unionAll(likely.select(F.col("b").alias("did"))).distinct()
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -185,11 +182,6 @@ def links(docs: DataFrame, classes: DataFrame, pairs: DataFrame) -> DataFrame:
     return likely.join(a, "a").join(b, "b").where(den * common >= num * (F.size("sa") + F.size("sb") - common)).select("a", "b")
 
 
-def _agree(x: pd.Series, y: pd.Series) -> pd.Series:
-    same = [int(np.count_nonzero(np.frombuffer(a, "<u4") == np.frombuffer(b, "<u4"))) >= LEAST_AGREEING for a, b in zip(x, y)]
-    return pd.Series(same, index=x.index, dtype=bool)
-
-
 def near_duplicates(docs: DataFrame, bands: int = BANDS) -> DataFrame:
     """(did, n_shingles, component, kept) for each row; did is the doc_id, or the lowest number for null."""
     signed = written(sign(docs, bands), "signed")
