@@ -43,10 +43,11 @@ class ChunkEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.blank_leads, self.room = blank_leads, room
+        self.mark, self.merge = "\u0120" if blank_leads else "", self.tokenizer.model.tokenize
         self._forget()
 
     def _forget(self) -> None:
-        self.memo = _Memo({"": b""})
+        self.memo: dict[str, bytes] = {"": b""}
         self.words: dict[str, bytes] = {}
         self.signs: dict[str, bytes] = {"": b""}
 
@@ -61,67 +62,60 @@ class ChunkEncoder:
             word = word.lower()
         return word if word.isascii() else word.encode().decode("latin-1").translate(BYTE_SIGNS)
 
-    def _learn(self, fresh: set[str]) -> None:
-        """Puts ids of chunks into the memo, or into its passing part: long ones, and words met for the first time.
+    def _learn(self, part: str) -> bytes:
+        """Ids of a chunk that the memo lacks. It enters the memo unless it is long or its word was met for the first time.
 
         A word of letters goes straight to the merges, its bytes written as the signs that byte-level vocabularies use.
         """
-        lead, words, signs, memo, rest = self.blank_leads, self.words, self.signs, self.memo, []
-        mark, merge, kind, known, spelt = "\u0120" if lead else "", self.tokenizer.model.tokenize, ID_TYPE, words.get, self._spelt
-        passing = memo.passing = {}
-        for part in fresh:
-            word = part.rstrip(SIGNS)
-            ids = known(word)
-            into = memo
-            if ids is None:
-                signs_of = spelt(word) if len(part) <= 40 and word.isalpha() else None
-                if signs_of is None:
-                    rest.append(part)
-                    continue
-                words[word] = ids = array(kind, [t.id for t in merge(mark + signs_of)]).tobytes()
-                into = passing
-            if len(word) != len(part):
-                tail = part[len(word) :]
-                if tail not in signs:
-                    signs[tail] = self._encode([tail])[0]
-                ids += signs[tail]
-            into[part] = ids
-        for part, ids in zip(rest, self._encode([" " + p if lead and p[0] != "\n" else p for p in rest])):
-            (memo if len(part) <= 40 else passing)[part] = ids
+        word = part.rstrip(SIGNS)
+        ids = self.words.get(word)
+        if ids is None:
+            short = len(part) <= 40
+            spelt = self._spelt(word) if short and word.isalpha() else None
+            if spelt is None:
+                ids = self._encode([" " + part if self.blank_leads and part[0] != "\n" else part])[0]
+                if short:
+                    self.memo[part] = ids
+                return ids
+            self.words[word] = ids = array(ID_TYPE, [t.id for t in self.merge(self.mark + spelt)]).tobytes()
+            return ids + self._tail(part[len(word) :]) if len(word) != len(part) else ids
+        if len(word) != len(part):
+            ids += self._tail(part[len(word) :])
+        self.memo[part] = ids
+        return ids
+
+    def _tail(self, tail: str) -> bytes:
+        ids = self.signs.get(tail)
+        if ids is None:
+            self.signs[tail] = ids = self._encode([tail])[0]
+        return ids
 
     def _head(self, part: str) -> bytes:
         """The ids of a text's first chunk where a blank counts: it has none."""
         if part.isascii() and part.isalpha():
-            return array(ID_TYPE, [t.id for t in self.tokenizer.model.tokenize(part)]).tobytes()
+            return array(ID_TYPE, [t.id for t in self.merge(part)]).tobytes()
         return self._encode([part])[0] if part else b""
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        # A line feed stays with what follows it.
-        cut = [text.replace("\n", " \n").split(" ") if regular(text) else None for text in texts]
         if len(self.memo) + len(self.words) + len(self.signs) > self.room:
             self._forget()
-        lead = self.blank_leads
-        self._learn(set().union(*[parts for parts in cut if parts]).difference(self.memo))
-        known, out = self.memo.__getitem__, []
-        for text, parts in zip(texts, cut):
-            if parts is None:
+        known, learn, lead, out = self.memo.get, self._learn, self.blank_leads, []
+        for text in texts:
+            if not regular(text):
                 out.append(self._encode([text])[0])
-            elif lead:
-                out.append(self._head(parts[0]) + b"".join(map(known, parts[1:])))
-            else:
-                out.append(b"".join(map(known, parts)))
+                continue
+            # A line feed stays with what follows it.
+            parts = text.replace("\n", " \n").split(" ")
+            ids = list(map(known, parts))
+            if lead:
+                ids[0] = self._head(parts[0])
+            if None in ids:
+                for k in [k for k, x in enumerate(ids) if x is None]:
+                    ids[k] = learn(parts[k])
+            out.append(b"".join(ids))
         return out
 
 
-class _Memo(dict):
-    """Ids of chunks; those of the current call that shall not stay are in `passing`."""
-
-    passing: dict[str, bytes] = {}
-
-    def __missing__(self, part):
-        return self.passing[part]
-
-
 _ENCODERS: dict[tuple, ChunkEncoder] = {}
 
 
