@@ -9,7 +9,7 @@ each row meets its next neighbours of the same key. Documents that are alike agr
 side, in some of the T * T orders at least; the number of candidates grows with the rows alone, however large a bucket is. Rows are
 sorted by range, so a bucket of any size is dealt to many tasks.
 
-Equal sets are one class and are compared once. Candidate pairs pass a test of sizes and a cautious one of agreeing
+Equal sets are one class and are compared once. Candidate pairs pass a test of sizes and one of those further
 minhashes, and are then confirmed on the full sets with whole-number arithmetic. A first round with the T tables on the
 diagonal joins most copies; in the second, only rows of different components meet. Both rounds' links give the
 components.
@@ -34,9 +34,10 @@ SIMILAR = (75, 100)
 BANDS = 10
 #: Minhashes are drawn for a band; a table's key is a pair of bands.
 PER_BAND = 2
-NEIGHBOURS = 3
-#: Of 4 T minhashes, so many must agree before full sets are read: for similarity 0.75 fewer agree once in 10**9 pairs.
-LEAST_AGREEING = 13
+NEIGHBOURS = 6
+#: Of the four further minhashes by which a bucket is sorted, so many must agree. A pair of similarity 0.75 meets in
+#: about 31 of 100 tables and passes in three of four of them; one of 0.2 meets and passes in one table of 20,000.
+LEAST_AGREEING = 3
 
 _M1, _M2 = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
 
@@ -133,15 +134,16 @@ def table_rows(classes: DataFrame, tables: list[tuple[int, int]], bands: int = B
 
 
 def neighbours(rows: DataFrame, width: int = NEIGHBOURS) -> DataFrame:
-    """(a, b): rows of one key and different labels that stand within `width` places in the order of (key, next, did), and whose sizes allow a link."""
+    """(a, b): rows of one key and different labels that stand within `width` places in the order of (key, next, did), and
+    whose sizes and further minhashes allow a link."""
     num, den = SIMILAR
     n = max(int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [np.empty(0, np.int64)] * 4
+        held = [np.empty(0, np.int64)] * 5
         for batch in batches:
-            columns = [np.concatenate([h, batch.column(k).to_numpy()]) for k, h in zip((0, 1, 2, 3), held)]
-            key, did, size, label = columns
+            columns = [np.concatenate([h, batch.column(k).to_numpy()]) for k, h in enumerate(held)]
+            key, after, did, size, label = columns
             old = len(held[0])
             pairs = []
             for gap in range(1, width + 1):
@@ -149,6 +151,8 @@ def neighbours(rows: DataFrame, width: int = NEIGHBOURS) -> DataFrame:
                     break
                 low, high = np.minimum(size[gap:], size[:-gap]), np.maximum(size[gap:], size[:-gap])
                 ok = (key[gap:] == key[:-gap]) & (label[gap:] != label[:-gap]) & (den * low >= num * high)
+                differ = (after[gap:] ^ after[:-gap]).view(np.uint16).reshape(-1, 4)
+                ok &= np.count_nonzero(differ == 0, axis=1) >= LEAST_AGREEING
                 ok[: max(0, old - gap)] = False  # both ends were in the batch before
                 pairs.append(np.stack([did[gap:][ok], did[:-gap][ok]]))
             held = [c[-width:].copy() for c in columns]
@@ -157,16 +161,14 @@ def neighbours(rows: DataFrame, width: int = NEIGHBOURS) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array(found[0]), pa.array(found[1])], ["a", "b"])
 
     ordered = rows.repartitionByRange(n, "key", "next").sortWithinPartitions("key", "next", "did")
-    return ordered.select("key", "did", "n", "label").mapInArrow(run, "a long, b long")
+    return ordered.mapInArrow(run, "a long, b long")
 
 
-def links(docs: DataFrame, classes: DataFrame, pairs: DataFrame) -> DataFrame:
+def links(docs: DataFrame, pairs: DataFrame) -> DataFrame:
     """The pairs of different classes whose full sets are similar enough, (a, b)."""
     num, den = SIMILAR
 
-    pairs = pairs.distinct()
-    a, b = (classes.select(F.col("did").alias(c), F.col("mins").alias(f"m{c}")) for c in "ab")
-    likely = written(pairs.join(a, "a").join(b, "b").where(F.size(F.filter(F.zip_with("ma", "mb", lambda x, y: x == y), lambda same: same)) >= LEAST_AGREEING).select("a", "b"), "likely-pairs")
+    likely = written(pairs.distinct(), "likely-pairs")
     wanted = likely.select(F.col("a").alias("did")).unionAll(likely.select(F.col("b").alias("did"))).distinct()
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -189,12 +191,12 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS) -> DataFrame:
     classes = written(some.groupBy("set1", "set2", "n_shingles").agg(F.min("did").alias("did"), F.first("mins").alias("mins")), "classes")
 
     diagonal = [(i, i) for i in range(bands)]
-    near = links(docs, classes, neighbours(table_rows(classes.withColumn("label", F.col("did")), diagonal, bands)))
+    near = links(docs, neighbours(table_rows(classes.withColumn("label", F.col("did")), diagonal, bands)))
     near = written(near, "links")
     joined = connected_components(near)
     labelled = classes.join(joined.select(F.col("node").alias("did"), "component"), "did", "left").withColumn("label", F.coalesce("component", "did"))
     others = [(i, j) for i in range(bands) for j in range(bands) if i != j]
-    more = written(links(docs, classes, neighbours(table_rows(labelled, others, bands))), "links")
+    more = written(links(docs, neighbours(table_rows(labelled, others, bands))), "links")
     found = connected_components(near.unionAll(more)).select(F.col("node").alias("class"), "component")
 
     # A class's smallest id stands for it; its other members join it by the digest of their set.
