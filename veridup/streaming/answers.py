@@ -16,29 +16,32 @@ def slot_answers(events: DataFrame, window: str = "1 day", slide: str | None = N
     """(window_start, user_id, event_type, size, probability) for each entity of a window: the chance that its true row
     meets the condition, all rows being equally likely. On a stream a window is emitted once, when the watermark has
     passed it; later rows are dropped. A bounded frame gives the same for all its windows."""
-    if events.isStreaming and watermark:
-        events = events.withWatermark("ts", watermark)
+    events = _watermarked(events, watermark)
     frame = F.window("ts", window, slide) if slide else F.window("ts", window)
     return _shares(events.groupBy(frame.alias("w"), *ID), condition)
 
 
 def session_answers(events: DataFrame, gap: str = "30 minutes", condition: str = "value > 50", watermark: str | None = "1 hour") -> DataFrame:
     """As slot_answers for windows that end after a gap without rows."""
-    if events.isStreaming and watermark:
-        events = events.withWatermark("ts", watermark)
+    events = _watermarked(events, watermark)
     return _shares(events.groupBy(F.session_window("ts", gap).alias("w"), *ID), condition)
 
 
+def _watermarked(events: DataFrame, watermark: str | None) -> DataFrame:
+    """Streams need points in time, which time stamps without a zone become in the session's zone."""
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", watermark) if events.isStreaming and watermark else events
+
+
 def _shares(grouped, condition: str) -> DataFrame:
     out = grouped.agg(F.count("*").alias("size"), F.count_if(F.expr(condition)).alias("n"))
-    return out.where("n > 0").select(F.col("w.start").alias("window_start"), *ID, "size", (F.col("n") / F.col("size")).alias("probability"))
+    return out.where("n > 0").select(F.col("w.start").cast("timestamp_ntz").alias("window_start"), *ID, "size", (F.col("n") / F.col("size")).alias("probability"))
 
 
 def without_repeats(events: DataFrame, key: str = "event_id", watermark: str = "1 hour") -> DataFrame:
     """Rows whose key was not seen within the watermark."""
     if not events.isStreaming:
         return events.dropDuplicates([key])
-    return events.withWatermark("ts", watermark).dropDuplicatesWithinWatermark([key])
+    return _watermarked(events, watermark).dropDuplicatesWithinWatermark([key])
 
 
 def annotate_batches(events: DataFrame, attrs: list[str], sink: Callable[[DataFrame, int], None], checkpoint: str):
