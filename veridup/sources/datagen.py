@@ -108,7 +108,8 @@ def dirty_lineitem(lineitem: DataFrame, x: int) -> DataFrame:
 
 
 def partsupp_view(lines: DataFrame) -> DataFrame:
-    return lines.select(F.col("l_ps_eid").alias("ps_eid"), F.col("l_part_eid").alias("ps_part_eid"), F.col("l_supp_eid").alias("ps_supp_eid"), F.round(F.col("l_extendedprice") / F.col("l_quantity"), 2).alias("ps_supplycost"), F.col("l_quantity").alias("ps_availqty"))
+    """Each line as an offer: cost per piece to the cent, and the quantity at hand."""
+    return lines.select(F.col("l_ps_eid").alias("ps_eid"), F.col("l_part_eid").alias("ps_part_eid"), F.col("l_supp_eid").alias("ps_supp_eid"), (F.floor(F.col("l_extendedprice") / F.col("l_quantity") * 100 + 0.5) / 100.0).alias("ps_supplycost"), F.col("l_quantity").alias("ps_availqty"))
 
 
 def dirty_tpch_sql(x: int = 3) -> str:
@@ -129,4 +130,4 @@ lines_placed AS (SELECT *, l_order_eid * {LINES} + (row_number() OVER (PARTITION
   {modes}[(l_orderkey + l_linenumber) % 7 + 1] AS l_shipmode FROM lines_keyed),
 d_lineitem AS (SELECT *, 1.0::DOUBLE / count(*) OVER (PARTITION BY l_eid) AS prob FROM lines_placed),
 d_partsupp AS (SELECT *, 1.0::DOUBLE / count(*) OVER (PARTITION BY ps_eid) AS prob FROM (SELECT l_ps_eid AS ps_eid, l_part_eid AS ps_part_eid, l_supp_eid AS ps_supp_eid,
-  round(l_extendedprice / l_quantity, 2) AS ps_supplycost, l_quantity AS ps_availqty FROM lines_placed))"""
+  floor(l_extendedprice / l_quantity * 100 + CAST(0.5 AS DOUBLE)) / CAST(100 AS DOUBLE) AS ps_supplycost, l_quantity AS ps_availqty FROM lines_placed))"""
