@@ -165,7 +165,10 @@ def neighbours(rows: DataFrame, width: int = NEIGHBOURS) -> DataFrame:
 
 
 def links(docs: DataFrame, pairs: DataFrame) -> DataFrame:
-    """The pairs of different classes whose full sets are similar enough, (a, b)."""
+    """The pairs of different classes whose full sets are similar enough, (a, b).
+
+    The joins are merge joins at every size: both sides grow with the input.
+    """
     num, den = SIMILAR
 
     likely = written(pairs.distinct(), "likely-pairs")
@@ -177,11 +180,11 @@ def links(docs: DataFrame, pairs: DataFrame) -> DataFrame:
             found = [shingles(t.as_py(), hashes).view(np.int64) for t in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.list_(pa.int64()))], ["did", "shingles"])
 
-    texts = docs.select(id_or_lowest(F.col("doc_id")).alias("did"), F.col("text").cast("string").cast("binary").alias("text")).join(wanted, "did", "left_semi")
+    texts = docs.select(id_or_lowest(F.col("doc_id")).alias("did"), F.col("text").cast("string").cast("binary").alias("text")).join(wanted.hint("merge"), "did", "left_semi")
     full = written(texts.mapInArrow(sets, "did long, shingles array<long>"), "shingle-sets")
     a, b = (full.select(F.col("did").alias(c), F.col("shingles").alias(f"s{c}")) for c in "ab")
     common = F.size(F.array_intersect("sa", "sb"))
-    return likely.join(a, "a").join(b, "b").where(den * common >= num * (F.size("sa") + F.size("sb") - common)).select("a", "b")
+    return likely.join(a.hint("merge"), "a").join(b.hint("merge"), "b").where(den * common >= num * (F.size("sa") + F.size("sb") - common)).select("a", "b")
 
 
 def near_duplicates(docs: DataFrame, bands: int = BANDS) -> DataFrame:
