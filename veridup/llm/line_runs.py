@@ -56,7 +56,7 @@ class LineRuns:
 
     def unseen(self, keys: DataFrame) -> DataFrame:
         """The keys that no run holds yet."""
-        return reduce(lambda left, run: left.join(run, ["h1", "h2"], "left_anti"), self.runs(), keys)
+        return reduce(lambda left, run: left.join(run.hint("merge"), ["h1", "h2"], "left_anti"), self.runs(), keys)
 
     def add(self, keys: DataFrame) -> None:
         """Adds a batch, (h1, h2, n_docs, last_doc) with one row for each key, as a run; compacts full levels."""

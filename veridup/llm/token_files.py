@@ -118,16 +118,15 @@ def documents_of(folder: str, name: str) -> Iterator[tuple[int | None, int, np.n
                 yield doc_id, start, held[start - at : start - at + n]
 
 
-def row_of(folder: str, name: str, row: int, rows_per_batch: int = ROWS_PER_BATCH) -> tuple[np.ndarray, pa.Array]:
-    """Ids and mask of one row, by its number: views of the mapped file."""
+def row_of(folder: str, name: str, row: int) -> tuple[np.ndarray, pa.Array]:
+    """Ids and mask of one row, by its number: views of the mapped file; the batches before it are skipped unread."""
     fs, base = pafs.FileSystem.from_uri(folder)
-    source = _opened(fs, f"{base}/{name}.ids.arrows")
-    for i, batch in enumerate(pa.ipc.open_stream(source)):
-        if i == row // rows_per_batch or batch.num_rows > row - i * rows_per_batch >= 0:
-            k = row - i * rows_per_batch
+    for batch in pa.ipc.open_stream(_opened(fs, f"{base}/{name}.ids.arrows")):
+        if row < batch.num_rows:
             ids, mask = batch.column(0), batch.column(1)
             width = ids.type.list_size
-            return ids.flatten().slice(k * width, width).to_numpy(zero_copy_only=True), mask.flatten().slice(k * width, width)
+            return ids.flatten().slice(row * width, width).to_numpy(zero_copy_only=True), mask.flatten().slice(row * width, width)
+        row -= batch.num_rows
     raise IndexError(row)
 
 
