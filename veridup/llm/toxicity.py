@@ -30,11 +30,12 @@ from .common import read, written
 from .sampling import held_out, stratified
 
 SAMPLE_PER_LABEL = 5000
-LEAST_FREQUENCY = 5
-LEAST_DEVIATION = 3.0
+LEAST_FREQUENCY = 4
+#: Twice the log-likelihood that a feature's split by label must gain; chance alone gives so much once in 10,000 features.
+LEAST_GAIN = 15.1
 GRADES = 3
-RIDGE = 0.05
-ROUNDS = 400
+RIDGE = 0.02
+ROUNDS = 1500
 
 #: Inflected and compound forms share a beginning.
 PREFIXES = (4, 5, 6, 7)
@@ -135,7 +136,10 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, per_label: int = SAMPLE_PER
     good = np.array([r["n"] for r in counted], float) - bad
     ratio = np.log((bad + 0.5) / (totals[1] + 1)) - np.log((good + 0.5) / (totals[0] + 1))
     # Features whose frequencies differ by chance only would let the model learn the sample by heart.
-    sure = np.abs(ratio) > LEAST_DEVIATION * np.sqrt(1 / (bad + 0.5) + 1 / (good + 0.5))
+    share = totals[1] / (totals[0] + totals[1])
+    with np.errstate(divide="ignore", invalid="ignore"):
+        gain = 2 * (np.nan_to_num(bad * np.log(bad / (bad + good) / share)) + np.nan_to_num(good * np.log(good / (bad + good) / (1 - share))))
+    sure = (gain > LEAST_GAIN) & (ratio > 0)  # evidence only adds: no number of harmless words makes up for an insult
     counted, bad, ratio = [r for r, s in zip(counted, sure) if s], bad[sure], ratio[sure]
     place = {r["word"]: k for k, r in enumerate(counted)}
     evidence = set(np.flatnonzero((ratio > 3) & (bad >= 0.005 * totals[1])).tolist())
