@@ -86,6 +86,9 @@ def rewrite_factored(q: SpjQuery, db: DirtyDatabase, trusted_fks: bool = False,
             child = graph.node_of(b)
             sub, cols = rows(child)
             id_names = [f"{b}__{c}" for c in key]
+            if cols:
+                # Dealt by id alone, the sums and the join that follows share one shuffle.
+                sub = sub.repartition(*id_names)
             message = sub.groupBy(*dict.fromkeys([*id_names, *cols])).agg(F.sum("__w").alias(f"__w_{b}"))
             # Other equalities of the two relations' columns only filter; their columns travel with the message.
             df = df.join(message.withColumnsRenamed({n: f"__id_{n}" for n in id_names}), reduce(lambda p, r: p & r, [F.col(f"{a}__{f}") == F.col(f"__id_{n}") for f, n in zip(fk, id_names)]))

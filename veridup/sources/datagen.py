@@ -83,7 +83,8 @@ def dirty_tpch(spark, sf_dir: str, x: int = 3, only: set[str] | None = None) ->
         lines = dirty_lineitem(read("lineitem"), x)
         fks = (ForeignKey(("l_order_eid",), "orders"), ForeignKey(("l_part_eid",), "part"), ForeignKey(("l_supp_eid",), "supplier"), ForeignKey(("l_ps_eid",), "partsupp"))
         if wanted("lineitem"):
-            out.append(DirtyRelation("lineitem", prob_uniform(lines, ["l_eid"]), ("l_eid",), fks=fks))
+            # The order's entity is implied by the line's; naming it lets the numbering, the probabilities and a join share a shuffle.
+            out.append(DirtyRelation("lineitem", prob_uniform(lines, ["l_order_eid", "l_eid"]), ("l_eid",), fks=fks))
         if wanted("partsupp"):
             out.append(DirtyRelation("partsupp", prob_uniform(partsupp_view(lines), ["ps_eid"]), ("ps_eid",), fks=(ForeignKey(("ps_part_eid",), "part"), ForeignKey(("ps_supp_eid",), "supplier"))))
     return DirtyDatabase.of(*out)
