@@ -36,7 +36,7 @@ class ChunkEncoder:
     in the latter case the tokenizer must fold case, and ASCII words are looked up in lower case.
     """
 
-    def __init__(self, path: str, blank_leads: bool, room: int = 1_500_000):
+    def __init__(self, path: str, blank_leads: bool, room: int = 700_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
