@@ -10,6 +10,7 @@ from pathlib import Path
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+BATCH_SETTING, BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", 2048
 #: Null document ids count as one id below all others.
 LOWEST = -(2**63)
 
@@ -63,10 +64,18 @@ def remove(spark: SparkSession, path: str) -> None:
 
 
 def written(df: DataFrame, label: str) -> DataFrame:
-    """df written once below the shared folder and read again: cuts the lineage, survives lost executors, prunes columns."""
+    """df written once below the shared folder and read again: cuts the lineage, survives lost executors, prunes columns.
+
+    While it is written, batches of rows handed to Python are small, as rows may hold whole texts.
+    """
     spark = df.sparkSession
     path = scratch_path(spark, label)
-    df.write.parquet(path)
+    before = spark.conf.get(BATCH_SETTING)
+    spark.conf.set(BATCH_SETTING, str(min(int(before), BATCH_ROWS)))
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(BATCH_SETTING, before)
     return spark.read.schema(df.schema).parquet(path)
 
 
