@@ -2,7 +2,8 @@
 
 BENCH_SF_DIR (default /root/testdata/sf0.1) and BENCH_CPUS (default 4) choose data and cores; BENCH_RUNS the runs.
 Each workload is timed as the plain query on the duplicates (original), rewritten (prob) and factored, over relations
-annotated offline, without a sink, as in the measurements that it is held against; ratio_<query> is rewritten to original.
+annotated offline and bucketed by entity (the counterpart of an index on ids), without a sink; ratio_<query> is the
+rewritten plan's time to the original's.
 """
 
 from __future__ import annotations
@@ -24,10 +25,10 @@ def main() -> None:
     from pyspark.sql import SparkSession
 
     from veridup.functions.metrics import offline_times
-    from veridup.model import DirtyDatabase
     from veridup.operators.baselines import scan_seconds
     from veridup.sources import workloads
     from veridup.sources.datagen import dirty_tpch
+    from veridup.sources.io import bucketed_db, save_annotated
 
     sf_dir, cpus, runs = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "4"), int(os.environ.get("BENCH_RUNS", "3"))
     spark = (
@@ -37,6 +38,7 @@ def main() -> None:
         .config("spark.ui.enabled", "false")
         .config("spark.ui.showConsoleProgress", "false")
         .config("spark.sql.session.timeZone", "UTC")
+        .config("spark.sql.warehouse.dir", tempfile.mkdtemp(prefix="bench-warehouse-"))
         .getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
@@ -45,10 +47,9 @@ def main() -> None:
     with tempfile.TemporaryDirectory() as folder:
         db = dirty_tpch(spark, sf_dir, 3)
         took = time.perf_counter()
-        for r in db.relations.values():
-            r.df.write.parquet(f"{folder}/{r.name}.parquet")
+        save_annotated(db, folder, buckets=8)
         queries["annotate_all"] = time.perf_counter() - took
-        stored = DirtyDatabase({n: r.with_df(spark.read.parquet(f"{folder}/{n}.parquet")) for n, r in db.relations.items()})
+        stored = bucketed_db(spark, db)
         for name in workloads.QUERIES:
             for form, label in (("original", "original"), ("id_completed", "prob"), ("factored", "factored")):
                 make = lambda: workloads.query(name, stored, form)

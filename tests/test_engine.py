@@ -10,6 +10,8 @@ from pyspark.sql import functions as F
 from veridup import registry
 from veridup.functions import metrics
 from veridup.operators import baselines, clustering, probability
+from veridup.plans import rewrite
+from veridup.plans.query import SpjQuery
 from veridup.sources import datagen, io
 from veridup.streaming import answers as streaming
 
@@ -52,6 +54,11 @@ def test_save_and_load(spark, tmp_path):
     assert again["orders"].df.count() == 1500
     io.save_annotated(db, str(tmp_path / "b"), buckets=4)
     assert io.bucketed_db(spark, db)["customer"].df.groupBy("c_eid").count()._jdf.queryExecution().executedPlan().toString().count("Exchange") == 0
+    pairs = registry.PAIRS
+    near = rewrite.rewrite_factored(SpjQuery((*pairs.select, ("segment", "c.c_mktsegment")), pairs.relations, pairs.joins, pairs.filters), io.bucketed_db(spark, db))
+    assert "REPARTITION_BY_COL" not in near._jdf.queryExecution().executedPlan().toString()
+    plain = rewrite.rewrite_group_sum(pairs, db)
+    assert near.agg(F.count("*"), F.round(F.sum("probability"), 6)).first() == plain.agg(F.count("*"), F.round(F.sum("probability"), 6)).first()
     for name in db.relations:
         spark.sql(f"DROP TABLE annotated_{name}")
 

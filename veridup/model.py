@@ -28,6 +28,8 @@ class DirtyRelation:
     id_cols: tuple[str, ...]
     prob_col: str = "prob"
     fks: tuple[ForeignKey, ...] = ()
+    #: Whether df reads a table bucketed by the id columns, so that sums by entity need no shuffle.
+    bucketed: bool = False
 
     def __post_init__(self):
         missing = [c for c in (*self.id_cols, self.prob_col, *(c for fk in self.fks for c in fk.cols)) if c not in self.df.columns]
@@ -35,7 +37,7 @@ class DirtyRelation:
             raise ValueError(f"relation {self.name} has no column {', '.join(missing)}")
 
     def with_df(self, df: DataFrame) -> DirtyRelation:
-        return replace(self, df=df)
+        return replace(self, df=df, bucketed=False)
 
 
 @dataclass(frozen=True)

@@ -86,8 +86,9 @@ def rewrite_factored(q: SpjQuery, db: DirtyDatabase, trusted_fks: bool = False,
             child = graph.node_of(b)
             sub, cols = rows(child)
             id_names = [f"{b}__{c}" for c in key]
-            if cols:
-                # Dealt by id alone, the sums and the join that follows share one shuffle.
+            stored = len(child) == 1 and not graph.children(child) and db[dict(q.relations)[b]].bucketed
+            if cols and not stored:
+                # Dealt by id alone, the sums and the join that follows share one shuffle; a table bucketed by id needs none.
                 sub = sub.repartition(*id_names)
             message = sub.groupBy(*dict.fromkeys([*id_names, *cols])).agg(F.sum("__w").alias(f"__w_{b}"))
             # Other equalities of the two relations' columns only filter; their columns travel with the message.

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 
 from ..model import DirtyDatabase, DirtyRelation, ForeignKey
@@ -35,4 +37,4 @@ def save_annotated(db: DirtyDatabase, directory: str, buckets: int | None = None
 
 def bucketed_db(spark: SparkSession, like: DirtyDatabase) -> DirtyDatabase:
     """The database over the bucketed tables that save_annotated made."""
-    return DirtyDatabase({n: r.with_df(spark.table(f"annotated_{n}")) for n, r in like.relations.items()})
+    return DirtyDatabase({n: replace(r, df=spark.table(f"annotated_{n}"), bucketed=True) for n, r in like.relations.items()})
