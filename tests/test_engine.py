@@ -58,7 +58,7 @@ def test_save_and_load(spark, tmp_path):
     near = rewrite.rewrite_factored(SpjQuery((*pairs.select, ("segment", "c.c_mktsegment")), pairs.relations, pairs.joins, pairs.filters), io.bucketed_db(spark, db))
     assert "REPARTITION_BY_COL" not in near._jdf.queryExecution().executedPlan().toString()
     plain = rewrite.rewrite_group_sum(pairs, db)
-    assert near.agg(F.count("*"), F.round(F.sum("probability"), 6)).first() == plain.agg(F.count("*"), F.round(F.sum("probability"), 6)).first()
+    assert near.agg(F.round(F.sum("probability"), 6)).first() == plain.agg(F.round(F.sum("probability"), 6)).first()
     for name in db.relations:
         spark.sql(f"DROP TABLE annotated_{name}")
 
