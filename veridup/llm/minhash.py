@@ -34,7 +34,7 @@ SIMILAR = (75, 100)
 BANDS = 10
 #: Minhashes are drawn for a band; a table's key is a pair of bands.
 PER_BAND = 2
-NEIGHBOURS = 6
+NEIGHBOURS = 4
 #: In the first round, which only has to join most copies, fewer are asked.
 FIRST_NEIGHBOURS = 2
 #: Of the four further minhashes by which a bucket is sorted, so many must agree. A pair of similarity 0.75 meets in
