@@ -34,9 +34,7 @@ SIMILAR = (75, 100)
 BANDS = 10
 #: Minhashes are drawn for a band; a table's key is a pair of bands.
 PER_BAND = 2
-NEIGHBOURS = 4
-#: In the first round, which only has to join most copies, fewer are asked.
-FIRST_NEIGHBOURS = 2
+NEIGHBOURS = 6
 #: Of the four further minhashes by which a bucket is sorted, so many must agree. A pair of similarity 0.75 meets in
 #: about 31 of 100 tables and passes in three of four of them; one of 0.2 meets and passes in one table of 20,000.
 LEAST_AGREEING = 3
@@ -196,7 +194,7 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS) -> DataFrame:
     classes = written(some.groupBy("set1", "set2", "n_shingles").agg(F.min("did").alias("did"), F.first("mins").alias("mins")), "classes")
 
     diagonal = [(i, i) for i in range(bands)]
-    near = links(docs, neighbours(table_rows(classes.withColumn("label", F.col("did")), diagonal, bands), FIRST_NEIGHBOURS))
+    near = links(docs, neighbours(table_rows(classes.withColumn("label", F.col("did")), diagonal, bands)))
     near = written(near, "links")
     joined = connected_components(near)
     labelled = classes.join(joined.select(F.col("node").alias("did"), "component"), "did", "left").withColumn("label", F.coalesce("component", "did"))
