@@ -5,9 +5,10 @@ minhashes; a table's key is a pair of bands, one from either collection. T * T t
 about the square root of what as many independent tables would take.
 
 Candidates never come from all pairs of a bucket: a table's rows are sorted by key and then by further minhashes, and
-each row meets its next neighbours of the same key. Documents that are alike agree on those too and so stand side by
-side, in some of the T * T orders at least; the number of candidates grows with the rows alone, however large a bucket is. Rows are
-sorted by range, so a bucket of any size is dealt to many tasks.
+each row meets its next NEIGHBOURS of the same key. Documents that are alike agree on those minhashes too and so tend
+to stand side by side in many of the T * T orders; the number of candidates grows with the rows alone, however large a
+bucket is. Rows are sorted by range, so a bucket of any size is dealt to many tasks. The bound on neighbours has no
+exact way behind it: a pair that stands apart in every order it shares, with no common neighbour, is missed.
 
 Equal sets are one class and are compared once. Candidate pairs pass a test of sizes and one of those further
 minhashes, and are then confirmed on the full sets with whole-number arithmetic. A first round with the T tables on the
