@@ -137,6 +137,55 @@ def test_minhash_large_group(spark, words):
     assert minhash.neighbours(minhash.table_rows(classes, tables)).count() <= 300 * len(tables) * minhash.NEIGHBOURS
 
 
+def test_minhash_one_link_into_a_large_group(spark, words):
+    """Documents like one member of a large group each, and like no other, are found however crowded the buckets are."""
+    pick = random.Random(13)
+    base = pick.choices(words, k=150)
+    rows = []
+    for k in range(400):
+        copy = list(base)
+        copy[pick.randrange(150)] = f"x{k}"
+        rows.append((k, copy))
+    for k in range(0, 400, 10):
+        copy = list(rows[k][1])
+        for at in pick.sample(range(2, 148, 7), 4):
+            copy[at] = f"y{k}-{at}"
+        rows.append((1000 + k, copy))
+    rows = [(k, " ".join(t)) for k, t in rows]
+    want = brute_shingles(rows)
+    found = minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert sorted(map(tuple, found.select("did", "n_shingles", "component", "kept").collect())) == want
+
+
+def test_every_pair_of_a_bucket_meets(spark):
+    """Also where range borders part a bucket; rows of one component do not meet."""
+    pick = random.Random(17)
+    rows = [(key, 0, k * 100 + key, 100, pick.choice([0, 0, 0, 0, k])) for key, many in ((1, 3), (2, 1500), (3, 1), (4, 40)) for k in range(1, many + 1)]
+    df = spark.createDataFrame(rows, "key long, next long, did long, n long, label long").repartition(5)
+    want = {tuple(sorted((a[2], b[2]))) for k, a in enumerate(rows) for b in rows[:k] if a[0] == b[0] and a[4] != b[4]}
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    try:
+        for n in (1, 9):
+            spark.conf.set("spark.sql.shuffle.partitions", n)
+            found = minhash.met(df).collect()
+            assert len(found) == len(want) and {(r["a"], r["b"]) for r in found} == want
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+
+
+def test_minhash_pairs_at_the_limit(spark, words):
+    """Of pairs just above the limit hardly any is lost: the tables alone lose about 5 in 10,000."""
+    pick = random.Random(19)
+    rows = []
+    for k in range(3000):
+        text = [f"{pick.choice(words)}{pick.randrange(100)}" for _ in range(40)]
+        rows.append((2 * k, " ".join(text)))
+        text[pick.randrange(4, 36)] = "other"
+        rows.append((2 * k + 1, " ".join(text)))
+    found = minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert 3000 - found.where("not kept").count() <= 5
+
+
 def brute_vectors(rows, least=0.98):
     ok = []
     for vid, v, label in rows:

@@ -4,15 +4,17 @@ A document's set is its distinct five-word shingles. Two collections of T bands
 minhashes; a table's key is a pair of bands, one from either collection. T * T tables thus need only 4 T minhashes,
 about the square root of what as many independent tables would take.
 
-Candidates never come from all pairs of a bucket: a table's rows are sorted by key and then by further minhashes, and
-each row meets its next NEIGHBOURS of the same key. Documents that are alike agree on those minhashes too and so tend
-to stand side by side in many of the T * T orders; the number of candidates grows with the rows alone, however large a
-bucket is. Rows are sorted by range, so a bucket of any size is dealt to many tasks. The bound on neighbours has no
-exact way behind it: a pair that stands apart in every order it shares, with no common neighbour, is missed.
-
-Equal sets are one class and are compared once. Candidate pairs pass a test of sizes and one of those further
-minhashes, and are then confirmed on the full sets with whole-number arithmetic. A first round with the T tables on the
-diagonal joins most copies; in the second, only rows of different components meet. Both rounds' links give the
+Candidates come in two rounds. The first only joins what is easily joined, so that large groups of copies become one
+component: the rows of the T tables on the diagonal are sorted by key and then by further minhashes, and each row meets
+its next NEIGHBOURS of the same key, if those minhashes mostly agree. The second leaves nothing out: in every bucket of
+all T * T tables each row meets each row of another component. Buckets are sorted by component, so rows of one component
+are passed over at once, and pairs are made and tested as arrays inside a task; only those that pass become rows.
+
+Rows are sorted by range, so a bucket of any size is dealt to many tasks. Where a range border parts a bucket, the
+pieces are compared piece against piece afterwards.
+
+Equal sets are one class and are compared once. Candidate pairs of the second round pass a test of sizes and one of bits
+of all 4 T minhashes, and are then confirmed on the full sets with whole-number arithmetic. Both rounds' links give the
 components.
 
 Nulls: a null text has no words and is linked with nothing; null doc_ids count as one document below all others.
@@ -35,10 +37,13 @@ SIMILAR = (75, 100)
 BANDS = 10
 #: Minhashes are drawn for a band; a table's key is a pair of bands.
 PER_BAND = 2
+#: Of the first round, which leaves the rest to the second.
 NEIGHBOURS = 6
-#: Of the four further minhashes by which a bucket is sorted, so many must agree. A pair of similarity 0.75 meets in
-#: about 31 of 100 tables and passes in three of four of them; one of 0.2 meets and passes in one table of 20,000.
 LEAST_AGREEING = 3
+#: Of the 64 bits of a sketch, so many must agree in the second round. Bits of equal minhashes always do, others by half.
+LEAST_BITS = 40
+#: Pairs compared at once.
+AT_ONCE = 1 << 20
 
 _M1, _M2 = np.uint64(0xFF51AFD7ED558CCD), np.uint64(0xC4CEB9FE1A85EC53)
 
@@ -113,8 +118,16 @@ def sign(docs: DataFrame, bands: int = BANDS) -> DataFrame:
     return docs.select(id_or_lowest(F.col("doc_id")).alias("did"), F.col("text").cast("string").cast("binary").alias("text")).mapInArrow(run, SIGNED)
 
 
-def table_rows(classes: DataFrame, tables: list[tuple[int, int]], bands: int = BANDS) -> DataFrame:
-    """(key, next, did, n, label) for each class and table; `next` packs four minhashes of other bands."""
+def sketches(mins: np.ndarray) -> np.ndarray:
+    """64 bits of each row of minhashes: one bit of every minhash in turn, then a further one."""
+    count = mins.shape[1]
+    place = np.arange(64)
+    bits = (mins[:, place % count] >> (place // count).astype(np.uint32)) & np.uint32(1)
+    return np.bitwise_or.reduce(bits.astype(np.uint64) << place.astype(np.uint64), axis=1)
+
+
+def table_rows(classes: DataFrame, tables: list[tuple[int, int]], bands: int = BANDS, sketched: bool = False) -> DataFrame:
+    """(key, next, did, n, label) for each class and table; `next` packs four minhashes of other bands, or is the sketch."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         first, second = np.array(tables).T
@@ -122,11 +135,15 @@ def table_rows(classes: DataFrame, tables: list[tuple[int, int]], bands: int = B
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
-                m = part.column(3).flatten().to_numpy().view(np.uint32).reshape(part.num_rows, 2, bands, PER_BAND).astype(np.uint64)
+                mins = part.column(3).flatten().to_numpy().view(np.uint32)
+                m = mins.reshape(part.num_rows, 2, bands, PER_BAND).astype(np.uint64)
                 band = _mix(m[..., 0] << np.uint64(32) | m[..., 1])
                 key = _mix(band[:, 0, first] * np.uint64(0x9E3779B97F4A7C15) + band[:, 1, second] + salt)
-                low = m & np.uint64(0xFFFF)
-                after = (low[:, 0, (first + 1) % bands, 0] << np.uint64(48)) | (low[:, 1, (second + 1) % bands, 0] << np.uint64(32)) | (low[:, 0, (first + 1) % bands, 1] << np.uint64(16)) | low[:, 1, (second + 1) % bands, 1]
+                if sketched:
+                    after = np.repeat(sketches(mins.reshape(part.num_rows, -1)), len(first))
+                else:
+                    low = m & np.uint64(0xFFFF)
+                    after = (low[:, 0, (first + 1) % bands, 0] << np.uint64(48)) | (low[:, 1, (second + 1) % bands, 0] << np.uint64(32)) | (low[:, 0, (first + 1) % bands, 1] << np.uint64(16)) | low[:, 1, (second + 1) % bands, 1]
                 each = np.repeat(np.arange(part.num_rows), len(first))
                 kept = [part.column(k).to_numpy(zero_copy_only=False)[each] for k in (0, 1, 2)]
                 yield pa.RecordBatch.from_arrays([pa.array(key.reshape(-1).view(np.int64)), pa.array(after.reshape(-1).view(np.int64)), *map(pa.array, kept)], ["key", "next", "did", "n", "label"])
@@ -165,6 +182,121 @@ def neighbours(rows: DataFrame, width: int = NEIGHBOURS) -> DataFrame:
     return ordered.mapInArrow(run, "a long, b long")
 
 
+def meeting(one: tuple, two: tuple, begin: np.ndarray, end: np.ndarray) -> Iterator[np.ndarray]:
+    """(a, b) of the rows of `one` with the rows begin to end of `two` whose labels differ and whose sizes and sketches
+    allow a link; both are (did, n, label, sketch) arrays."""
+    num, den = SIMILAR
+    count = np.maximum(end - begin, 0)
+    upto = np.cumsum(count)
+    at = 0
+    while at < len(count):
+        # So many rows that their pairs fit AT_ONCE, but one at least.
+        before = upto[at - 1] if at else 0
+        to = max(at + 1, int(np.searchsorted(upto, before + AT_ONCE, "right")))
+        some = count[at:to]
+        i = np.repeat(np.arange(at, to), some)
+        j = np.arange(len(i)) - np.repeat(np.cumsum(some) - some, some) + np.repeat(begin[at:to], some)
+        at = to
+        low, high = np.minimum(one[1][i], two[1][j]), np.maximum(one[1][i], two[1][j])
+        ok = (one[2][i] != two[2][j]) & (den * low >= num * high)
+        ok &= np.bitwise_count(~(one[3][i] ^ two[3][j]).view(np.uint64)) >= LEAST_BITS
+        if ok.any():
+            yield np.unique(np.sort(np.stack([one[0][i[ok]], two[0][j[ok]]]), 0), axis=1)
+
+
+PIECES = "a long, b long, key long, piece int, did long, n long, label long, sketch long"
+
+
+def met(rows: DataFrame) -> DataFrame:
+    """(a, b): all rows of one key and different labels whose sizes and sketches allow a link; rows come from
+    table_rows(sketched=True)."""
+    n = max(int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1)
+    names = [c.split()[0] for c in PIECES.split(", ")]
+    kinds = [pa.int32() if c == "piece" else pa.int64() for c in names]
+
+    def pairs_of(found: np.ndarray) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(found[0]), pa.array(found[1]), *(pa.nulls(found.shape[1], k) for k in kinds[2:])], names)
+
+    def piece_of(columns: list[np.ndarray], piece: int) -> pa.RecordBatch:
+        key, label, did, size, sketch = columns
+        k = len(key)
+        return pa.RecordBatch.from_arrays([pa.nulls(k, pa.int64()), pa.nulls(k, pa.int64()), pa.array(key), pa.array(np.full(k, piece, np.int32)), *map(pa.array, (did, size, label, sketch))], names)
+
+    def within(columns: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+        key, label, did, size, sketch = columns
+        new_key = np.flatnonzero(np.diff(key)) + 1
+        new = np.flatnonzero((np.diff(key) != 0) | (np.diff(label) != 0)) + 1
+        place = np.arange(len(key))
+        next_label, end = (np.append(x, len(key))[np.searchsorted(x, place, "right")] for x in (new, new_key))
+        several = next_label < end
+        one = tuple(c[several] for c in (did, size, label, sketch))
+        for found in meeting(one, (did, size, label, sketch), next_label[several], end[several]):
+            yield pairs_of(found)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
+        piece, first, held = TaskContext.get().partitionId(), True, []
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            columns = [c.to_numpy() for c in batch.columns]
+            last = int(np.searchsorted(columns[0], columns[0][-1]))
+            if held and columns[0][-1] == held[-1][0][-1]:
+                held.append(columns)
+                continue
+            whole = [np.concatenate([*(h[k] for h in held), c[:last]]) for k, c in enumerate(columns)]
+            held = [[c[last:] for c in columns]]
+            if len(whole[0]):
+                if first:  # the border before this task may part its first bucket
+                    yield piece_of([c[: np.searchsorted(whole[0], whole[0][0], "right")] for c in whole], piece)
+                    first = False
+                yield from within(whole)
+        if held:
+            whole = [np.concatenate(c) for c in zip(*held)]
+            yield piece_of(whole, piece)
+            yield from within(whole)
+
+    ordered = rows.select("key", "label", "did", "n", F.col("next").alias("sketch")).repartitionByRange(n, "key", "label", "did").sortWithinPartitions("key", "label", "did")
+    out = written(ordered.mapInArrow(run, PIECES), "met")
+    return out.where("a is not null").select("a", "b").unionAll(across(out.where("a is null").drop("a", "b")))
+
+
+def across(pieces: DataFrame) -> DataFrame:
+    """(a, b) as in met, of the pieces of buckets that range borders part; each piece lay in one task."""
+    each = pieces.groupBy("key", "piece").agg(F.min("label").alias("low"), F.max("label").alias("high"))
+    one, two = (each.select("key", *(F.col(c).alias(f"{c}{k}") for c in ("piece", "low", "high"))) for k in (1, 2))
+    cells = one.join(two, "key").where("piece1 < piece2 and not (low1 = high1 and low2 = high2 and low1 = low2)").select("key", "piece1", "piece2")
+    cells = written(cells, "cells")
+    sides = cells.select("key", F.col("piece1").alias("piece"), "piece1", "piece2").unionAll(cells.select("key", F.col("piece2").alias("piece"), "piece1", "piece2"))
+    rows = sides.join(pieces, ["key", "piece"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def cell(held: list[list[np.ndarray]]) -> Iterator[pa.RecordBatch]:
+            _, piece1, _, piece, *row = (np.concatenate(c) for c in zip(*held))
+            left, right = (tuple(c[side] for c in row) for side in (piece == piece1, piece != piece1))
+            begin = np.zeros(len(left[0]), np.int64)
+            for found in meeting(left, right, begin, begin + len(right[0])):
+                yield pa.RecordBatch.from_arrays([pa.array(found[0]), pa.array(found[1])], ["a", "b"])
+
+        held = []
+        for batch in batches:
+            columns = [c.to_numpy() for c in batch.columns]
+            cuts = np.flatnonzero((np.diff(columns[0]) != 0) | (np.diff(columns[1]) != 0) | (np.diff(columns[2]) != 0)) + 1
+            for begin, end in zip([0, *cuts], [*cuts, batch.num_rows]):
+                if begin == end:
+                    continue
+                if held and any(held[-1][k][-1] != columns[k][begin] for k in range(3)):
+                    yield from cell(held)
+                    held = []
+                held.append([c[begin:end] for c in columns])
+        if held:
+            yield from cell(held)
+
+    ordered = rows.repartition("key", "piece1", "piece2").sortWithinPartitions("key", "piece1", "piece2")
+    return ordered.select("key", "piece1", "piece2", "piece", "did", "n", "label", "sketch").mapInArrow(run, "a long, b long")
+
+
 def links(docs: DataFrame, pairs: DataFrame) -> DataFrame:
     """The pairs of different classes whose full sets are similar enough, (a, b).
 
@@ -199,8 +331,8 @@ def near_duplicates(docs: DataFrame, bands: int = BANDS) -> DataFrame:
     near = written(near, "links")
     joined = connected_components(near)
     labelled = classes.join(joined.select(F.col("node").alias("did"), "component"), "did", "left").withColumn("label", F.coalesce("component", "did"))
-    others = [(i, j) for i in range(bands) for j in range(bands) if i != j]
-    more = written(links(docs, neighbours(table_rows(labelled, others, bands))), "links")
+    tables = [(i, j) for i in range(bands) for j in range(bands)]
+    more = written(links(docs, met(table_rows(labelled, tables, bands, sketched=True))), "links")
     found = connected_components(near.unionAll(more)).select(F.col("node").alias("class"), "component")
 
     # A class's smallest id stands for it; its other members join it by the digest of their set.
