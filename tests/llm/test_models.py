@@ -122,6 +122,16 @@ def test_wording(spark, docs, clashing, empty):
     assert licenses.scan_licenses(empty).count() == licenses.scan_licenses(docs).count() == licenses.scan_licenses(clashing).count() == 0
 
 
+def test_short_notice_below_similar_wording():
+    """A notice is found word for word though many longer templates save more bytes on what stands before it."""
+    wording = "Permission to use, copy, modify and share this work in source and binary forms, for any purpose and without charge, is granted provided that the above copyright notice and this list of conditions are kept in all copies of the software or documentation.\nThe authors give no warranty of any kind, express or implied, and shall not be liable for any claim or damages arising from the use of the software.\n"
+    scanner = licenses.LicenseScanner(licenses.TEMPLATES)
+    for name in ("CC-BY-4.0", "MIT", "all-rights-reserved"):
+        block = wording + licenses.TEMPLATES[name]
+        assert name not in [n for _, n in scanner.reductions(" ".join(licenses.words_of(block)))[:4]]
+        assert [(x[0], x[3]) for x in scanner.scan(block)] == [(name, 0)]
+
+
 def test_licenses_against_lines(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text").collect()
     notices = {v: k for k, v in licenses.TEMPLATES.items()}

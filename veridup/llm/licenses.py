@@ -2,7 +2,7 @@
 
 Lines that hold a licensing term, and the lines between such lines when few, make candidate blocks. A block is
 compressed alone and once with each license template as a raw zstandard dictionary; the more of the template's wording
-it repeats, the smaller the second size. The templates with the largest reductions are then confirmed by their exact
+it repeats, the smaller the second size. The templates that reduce it at all are then confirmed by their exact
 wording: template and block are aligned word by word, and the words missing, added or changed are counted. A template
 is found where these are at most a fifth of its words; where found templates overlap, the one with fewer differences
 stays, then the one that covers more words.
@@ -31,7 +31,6 @@ TERMS = r"licen[sc]|copyright|rights reserved|permission|redistribut|public doma
 LEADING_TERMS = r"licen[sc]|copyright|rights reserved|permission is hereby|redistribut|public domain|creative commons|spdx"
 #: Lines without a term that may stand inside a block.
 GAP = 3
-CONFIRMED = 4
 TOLERANCE = 0.2
 REMEMBERED = 50_000
 
@@ -144,7 +143,7 @@ class LicenseScanner:
         found, rest = [], list(words)
         while True:
             best = None
-            for saved, name in self.reductions(" ".join(rest))[:CONFIRMED] if rest else ():
+            for saved, name in self.reductions(" ".join(rest)) if rest else ():
                 template = self.words[name]
                 if saved <= 0:
                     continue
