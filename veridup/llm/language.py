@@ -158,6 +158,16 @@ def language_of(model: KernelRidge | None, texts: list[str | None]) -> tuple[lis
     return [model.classes[b] if s else UNDETERMINED for b, s in zip(best, some)], [float(min(1.0, max(0.0, (v[b] + 1) / 2))) if s else 0.0 for v, b, s in zip(values, best, some)]
 
 
+def language_leads(model: KernelRidge | None, texts: list[str | None]) -> list[float]:
+    """By how much each text's best regression value exceeds the next: endless with one class, -1 where it is `und`."""
+    if model is None:
+        return [-1.0] * len(texts)
+    rows, some = presence(texts)
+    values = np.sort(model.scores(rows), 1)
+    leads = values[:, -1] - values[:, -2] if values.shape[1] > 1 else np.full(len(texts), np.inf)
+    return [float(x) if s else -1.0 for x, s in zip(leads, some)]
+
+
 def op8_string_kernel_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents")
     return predict_language(docs, fit_language(docs)).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "lang_pred", "score")
