@@ -126,3 +126,10 @@ def test_query_against_sql(spark, duck, name):
 @pytest.mark.parametrize("name", sorted(n for n in registry.QUERIES if n not in registry.ORACLES and not n.startswith("m")))
 def test_query_runs(spark, name):
     assert registry.QUERIES[name](spark, SF).count() > 0
+
+
+def test_no_query_runs_on_a_slice():
+    """Worlds are enumerated on worked examples only; over the given tables no registered query cuts entities by id."""
+    assert "possible_world_slice" not in registry.QUERIES and "possible_world_slice" not in registry.ORACLES
+    assert not any("c_eid < 3" in sql for sql in registry.ORACLES.values())
+    assert {"example_worlds", "example_small_orders"} <= set(registry.QUERIES)
