@@ -2,9 +2,12 @@
 
 A line's key is the line stripped of ASCII white space and with A-Z lower-cased, hashed to 128 bits. A run is a table
 bucketed and sorted by hash that holds, for each key, in how many documents it was found and the largest of their ids.
-Batches of documents come in ascending ranges of doc_id. Each batch is merge-anti-joined with the runs, which tells
-the keys never seen before from repeats, and adds its own run at level 0; when a level holds `fanout` runs they are
-merged into one run of the next level. Runs are bucketed alike, so merges and anti-joins need no shuffle.
+Batches of documents come in ascending ranges of doc_id. Each batch adds its own run at level 0; when a level holds
+`fanout` runs they are merged into one run of the next level. Runs are bucketed alike, so merges need no shuffle.
+
+`LineRuns.unseen` merge-anti-joins a batch with the runs, which tells the keys never seen before from repeats. The query
+does not call it: a line is dropped by the number of its documents and the largest of their ids over the whole table,
+so known keys count as much as new ones and every run is merged at the end in any case.
 
 Nulls and odd cases: a null or empty text is one empty line; null doc_ids count as one document below all others; rows
 repeated with the same doc_id are one document for the counts, and each row is returned. Lines whose key is shorter
