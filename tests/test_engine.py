@@ -12,7 +12,7 @@ from veridup.functions import metrics
 from veridup.operators import baselines, clustering, probability
 from veridup.plans import rewrite
 from veridup.plans.query import SpjQuery
-from veridup.sources import datagen, io
+from veridup.sources import datagen, io, scratch
 from veridup.streaming import answers as streaming
 
 SF = "/root/testdata/sf0.001"
@@ -40,6 +40,25 @@ def test_matchers(spark):
     assert near == {1: 1, 2: 2, 3: 1, 4: 4, 5: 5}
 
 
+def test_blocking_closes_long_chains(spark):
+    """Twenty texts in one chain are one entity; null texts and null blocks link with nothing of another block."""
+    rows = [(k, "a" * k + "b" * (20 - k), "z") for k in range(20)] + [(100, None, "z"), (101, "aaa" + "b" * 17, "z"), (102, "aaa" + "b" * 17, None), (103, "aab", "z")]
+    df = spark.createDataFrame(rows, "k long, t string, b string")
+    found = {r["k"]: r["eid"] for r in clustering.cluster_by_blocking(df, "k", "t", F.col("b"), 1).collect()}
+    assert found == {**dict.fromkeys([*range(20), 101], 0), 100: 100, 102: 102, 103: 103}
+
+
+def test_scratch_needs_a_shared_folder_on_a_cluster(spark):
+    class Context:
+        master, getCheckpointDir = "spark://host:7077", staticmethod(lambda: None)
+
+    class Session:
+        sparkContext, conf = Context(), type("C", (), {"get": staticmethod(lambda k, d: None)})
+
+    with pytest.raises(RuntimeError):
+        scratch.scratch_root(Session())
+
+
 def test_sources_and_survivorship(spark):
     df = spark.createDataFrame([(1, "s1", 10.0), (1, "s2", 30.0), (2, "s9", 5.0), (2, "s9", 7.0)], "eid int, source string, v double")
     out = probability.prob_by_source(df, ["eid"], "source", {"s1": 3.0, "s2": 1.0})

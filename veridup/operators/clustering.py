@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from ..model import DirtyDatabase, DirtyRelation
+from ..sources.scratch import written
+from .components import connected_components
 
 
 def with_id_column(df: DataFrame, id_expr: Column | str, name: str = "eid") -> DataFrame:
@@ -70,14 +72,22 @@ def cluster_by_text(df: DataFrame, col: str, name: str = "eid") -> DataFrame:
     return df.withColumn(name, F.sha2(plain, 256))
 
 
-def cluster_by_blocking(df: DataFrame, key: str, text: str, block: Column, most: int, rounds: int = 8, name: str = "eid") -> DataFrame:
-    """Rows of one block whose texts are within an edit distance of `most`, closed over chains: labels move along links
-    until they settle or `rounds` are over. Blocks should be small; they bound the pairs compared."""
-    base = df.select(F.col(key).alias("k"), F.col(text).alias("t"), block.alias("b"))
-    x, y = base.alias("x"), base.alias("y")
-    near = x.join(y, (F.col("x.b") == F.col("y.b")) & (F.col("x.k") != F.col("y.k"))).where(F.levenshtein("x.t", "y.t", most) >= 0).select(F.col("x.k").alias("a"), F.col("y.k").alias("z"))
-    labels = base.select("k", F.col("k").alias("l"))
-    for _ in range(rounds):
-        moved = near.join(labels, near["z"] == labels["k"]).groupBy("a").agg(F.min("l").alias("m"))
-        labels = labels.join(moved, labels["k"] == moved["a"], "left").select("k", F.least("l", F.coalesce("m", "l")).alias("l"))
-    return df.join(labels.select(F.col("k").alias("__k"), F.col("l").alias(name)), df[key] == F.col("__k")).drop("__k")
+def cluster_by_blocking(df: DataFrame, key: str, text: str, block: Column, most: int, name: str = "eid") -> DataFrame:
+    """Rows of one block whose texts are within an edit distance of `most`, closed over chains of any length; the entity
+    id is the least key of it. Rows with a null key or text are entities of their own (a null text never links).
+
+    Distinct texts of a block are compared, not rows, and only those whose lengths differ by `most` at the most: lengths
+    fall into bands of most + 1, and a text meets its own band and the next. Pairs are unordered and each is tested once.
+    """
+    base = df.where(F.col(key).isNotNull() & F.col(text).isNotNull()).select(F.col(key).cast("long").alias("k"), F.col(text).alias("t"), block.alias("b"))
+    texts = written(base.groupBy("b", "t").agg(F.min("k").alias("k")).withColumn("band", F.floor(F.char_length("t") / F.lit(most + 1))), "block-texts")
+    x = texts.withColumn("at", F.explode(F.array("band", F.col("band") + 1))).alias("x")
+    y = texts.alias("y")
+    # Within a band the smaller text of a pair comes first; of two bands the shorter text does.
+    first = (F.col("x.band") < F.col("y.band")) | (F.col("x.t") < F.col("y.t"))
+    near = x.join(y, (F.col("x.b").eqNullSafe(F.col("y.b"))) & (F.col("x.at") == F.col("y.band")) & first).where(F.levenshtein("x.t", "y.t", most) >= 0).select(F.col("x.k").alias("a"), F.col("y.k").alias("b"))
+    # Rows of one text hang on its least key.
+    same = base.join(texts.select(F.col("b").alias("__b"), F.col("t").alias("__t"), F.col("k").alias("m")), F.col("b").eqNullSafe(F.col("__b")) & (F.col("t") == F.col("__t")))
+    found = connected_components(near.unionAll(same.select(F.col("m").alias("a"), F.col("k").alias("b"))))
+    labels = found.select(F.col("node").alias("__node"), F.col("component").alias("__component"))
+    return df.join(labels, df[key] == F.col("__node"), "left").select(*[df[c] for c in df.columns if c != name], F.coalesce("__component", df[key]).alias(name))
