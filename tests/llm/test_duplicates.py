@@ -133,8 +133,29 @@ def test_minhash_large_group(spark, words):
     found = minhash.near_duplicates(df).collect()
     assert {r["component"] for r in found} == {0} and sum(r["kept"] for r in found) == 1
     classes = minhash.sign(df).withColumn("label", F.col("did"))
-    tables = [(i, i) for i in range(minhash.BANDS)]
-    assert minhash.neighbours(minhash.table_rows(classes, tables)).count() <= 300 * len(tables) * minhash.NEIGHBOURS
+    held = classes.join(minhash.shared_bands(classes), "did")
+    assert minhash.neighbours(minhash.diagonal_rows(held)).count() <= 300 * minhash.BANDS * minhash.NEIGHBOURS
+    one = held.withColumn("label", F.lit(0).cast("long"))
+    assert minhash.table_keys(one).count() > 300 and minhash.cells_of(minhash.table_keys(one)).count() == 0  # buckets of one component cost nothing
+
+
+@pytest.mark.parametrize(("spokes", "seed"), [(300, 21), (2000, 22)])
+def test_minhash_star(spark, words, spokes, seed):
+    """Copies that are each near one hub (similarity 0.76 to 0.79) and far from each other are one component."""
+    pick = random.Random(seed)
+    hub = [f"{pick.choice(words)}{k}" for k in range(200)]
+    rows = [(0, " ".join(hub))]
+    for k in range(1, spokes + 1):
+        copy = list(hub)
+        for at in pick.sample(range(4, 196, 6), 5):
+            copy[at] = f"y{k}-{at}"
+        rows.append((k, " ".join(copy)))
+    sets = [shingle_set(t) for _, t in rows]
+    near = [len(sets[0] & s) / len(sets[0] | s) for s in sets[1:]]
+    assert 0.75 <= min(near) and max(near) <= 0.80
+    found = minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    # Two sets of similarity 0.76 share no table once in 70,000 pairs.
+    assert {r["component"] for r in found} == {0}
 
 
 def test_minhash_one_link_into_a_large_group(spark, words):
@@ -157,24 +178,43 @@ def test_minhash_one_link_into_a_large_group(spark, words):
     assert sorted(map(tuple, found.select("did", "n_shingles", "component", "kept").collect())) == want
 
 
-def test_every_pair_of_a_bucket_meets(spark):
-    """Also where range borders part a bucket; rows of one component do not meet."""
+@pytest.mark.parametrize("chunk", [4, 64, 10_000])
+def test_every_pair_of_a_bucket_meets(spark, chunk):
+    """In one cell and no other, unless both rows are of one component that fills chunks; cells stay small."""
     pick = random.Random(17)
-    rows = [(key, 0, k * 100 + key, 100, pick.choice([0, 0, 0, 0, k])) for key, many in ((1, 3), (2, 1500), (3, 1), (4, 40)) for k in range(1, many + 1)]
-    df = spark.createDataFrame(rows, "key long, next long, did long, n long, label long").repartition(5)
-    want = {tuple(sorted((a[2], b[2]))) for k, a in enumerate(rows) for b in rows[:k] if a[0] == b[0] and a[4] != b[4]}
-    before = spark.conf.get("spark.sql.shuffle.partitions")
-    try:
-        for n in (1, 9):
-            spark.conf.set("spark.sql.shuffle.partitions", n)
-            found = minhash.met(df).collect()
-            assert len(found) == len(want) and {(r["a"], r["b"]) for r in found} == want
-    finally:
-        spark.conf.set("spark.sql.shuffle.partitions", before)
+    rows = [(key, 5, k * 100 + key, 10, pick.choice([7, 7, 7, 7, k * 100 + key])) for key, many in ((1, 3), (2, 300), (3, 1), (4, 40)) for k in range(1, many + 1)]
+    rows += [(5, 5, k * 100 + 5, 10, 1) for k in range(50)]
+    df = spark.createDataFrame(rows, "key long, place int, did long, n long, label long").repartition(5)
+    met = {}
+    for r in minhash.cells_of(df, chunk_rows=chunk).collect():
+        met.setdefault((r["key"], r["i"], r["j"]), []).append((r["did"], r["chunk"]))
+    label = {r[2]: r[4] for r in rows}
+    found = sorted(tuple(sorted((a, b))) for (_, i, j), cell in met.items() for k, (a, ca) in enumerate(cell) for b, cb in cell[:k] if label[a] != label[b] and (i == j or ca != cb))
+    assert found == sorted({tuple(sorted((a[2], b[2]))) for k, a in enumerate(rows) for b in rows[:k] if a[0] == b[0] and a[4] != b[4]})
+    assert 5 not in {k for k, _, _ in met} and max(map(len, met.values())) <= 5 * chunk
+
+
+def test_pairs_of_a_cell(spark, words):
+    """Each pair is judged in the first table that it shares, in no other, and small chunks change nothing."""
+    rows = near_copies(words, n_groups=8, seed=6)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    classes = minhash.sign(df).dropDuplicates(["set1", "set2"]).withColumn("label", F.col("did"))
+    ready = common.written(classes.join(minhash.shared_bands(classes), "did"), "t")
+    cells = minhash.cells_of(minhash.table_keys(ready)).join(ready.select("did", "label", F.col("n_shingles").alias("n"), "mins"), "did").select(minhash.ATTACHED)
+    pairs = []
+    for cell in minhash.each_cell(cells.orderBy("key", "i", "j", "label").toArrow().to_batches(max_chunksize=7)):
+        did = cell.column("did").to_pylist()
+        pairs += [tuple(sorted((did[a], did[b]))) for x, y in minhash.pairs_of(cell, minhash.BANDS) for a, b in zip(x, y)]
+    assert pairs and len(pairs) == len(set(pairs))
+    sets = {i: shingle_set(t) for i, t in rows}
+    known = {r["did"] for r in ready.collect()}
+    assert {(a, b) for a in known for b in known if a < b and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])} <= set(pairs)
+    some, small = (sorted(map(tuple, common.connected_components(minhash.met(df, ready, **how)).collect())) for how in ({}, {"chunk_rows": 3, "chunk_shingles": 200}))
+    assert some and some == small
 
 
 def test_minhash_pairs_at_the_limit(spark, words):
-    """Of pairs just above the limit hardly any is lost: the tables alone lose about 5 in 10,000."""
+    """Of pairs just above the limit hardly any is lost: the tables alone lose 2 in 100,000 at 0.75."""
     pick = random.Random(19)
     rows = []
     for k in range(3000):
@@ -183,7 +223,7 @@ def test_minhash_pairs_at_the_limit(spark, words):
         text[pick.randrange(4, 36)] = "other"
         rows.append((2 * k + 1, " ".join(text)))
     found = minhash.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"))
-    assert 3000 - found.where("not kept").count() <= 5
+    assert 3000 - found.where("not kept").count() <= 1
 
 
 def brute_vectors(rows, least=0.98):

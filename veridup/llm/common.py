@@ -1,16 +1,17 @@
-"""What the text operators share: scratch tables, table reading, null-safe ids, connected components."""
+"""What the text operators share: shipping the package, table reading, null-safe ids, memos of Python workers."""
 
 from __future__ import annotations
 
 import tempfile
-import uuid
 import zipfile
 from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-BATCH_SETTING, BATCH_ROWS = "spark.sql.execution.arrow.maxRecordsPerBatch", 2048
+from ..operators.components import connected_components
+from ..sources.scratch import BATCH_ROWS, remove, scratch_path, scratch_root, written
+
 #: Null document ids count as one id below all others.
 LOWEST = -(2**63)
 
@@ -34,51 +35,6 @@ def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
-def scratch_root(spark: SparkSession) -> str:
-    """The folder that all executors share: spark.checkpoint.dir, or a fresh one where that is unset (local runs)."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not root:
-        root = "file://" + tempfile.mkdtemp(prefix="veridup-")
-        spark.sparkContext.setCheckpointDir(root)
-        _delete_on_exit(spark, root)
-    return root.rstrip("/")
-
-
-def _delete_on_exit(spark: SparkSession, path: str) -> None:
-    jvm = spark.sparkContext._jvm
-    target = jvm.org.apache.hadoop.fs.Path(path)
-    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(target)
-
-
-def scratch_path(spark: SparkSession, label: str) -> str:
-    """A new path below the shared folder, removed when the application ends."""
-    path = f"{scratch_root(spark)}/veridup-{label}-{uuid.uuid4().hex}"
-    _delete_on_exit(spark, path)
-    return path
-
-
-def remove(spark: SparkSession, path: str) -> None:
-    jvm = spark.sparkContext._jvm
-    target = jvm.org.apache.hadoop.fs.Path(path)
-    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
-
-
-def written(df: DataFrame, label: str) -> DataFrame:
-    """df written once below the shared folder and read again: cuts the lineage, survives lost executors, prunes columns.
-
-    While it is written, batches of rows handed to Python are small, as rows may hold whole texts.
-    """
-    spark = df.sparkSession
-    path = scratch_path(spark, label)
-    before = spark.conf.get(BATCH_SETTING)
-    spark.conf.set(BATCH_SETTING, str(min(int(before), BATCH_ROWS)))
-    try:
-        df.write.parquet(path)
-    finally:
-        spark.conf.set(BATCH_SETTING, before)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def fresh_name(df: DataFrame, base: str) -> str:
     """A column name that df does not use, whatever its case."""
     used = {c.lower() for c in df.columns}
@@ -95,31 +51,28 @@ def null_if_lowest(col: Column) -> Column:
     return F.when(col != LOWEST, col)
 
 
-def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
-    """Components of an undirected graph given as (a long, b long) edges.
-
-    Returns (node, component), component being the smallest node of each; nodes without an edge to another node are
-    absent. Alternates two star contractions: each node's larger neighbours, then its smaller ones, are attached to
-    the smallest node around it. A round costs two narrow aggregations and joins; rounds grow with the logarithm of
-    the number of nodes. Every round is a written table, so no lineage builds up and nothing gathers on the driver
-    but one checksum.
-    """
-    current = written(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
-    before = None
-    for _ in range(max_rounds):
-        both = current.unionAll(current.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        # Large star: a row's larger neighbours move to the smallest node of its neighbourhood.
-        large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        lower = large.groupBy("u").agg(F.min("v").alias("m"))
-        # Small star: a row's smaller neighbours meet at the smallest of them.
-        joined = large.join(lower, "u")
-        small = joined.select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").unionAll(lower.select("u", F.col("m").alias("v")))
-        current = written(small.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "edges")
-        now = current.agg(F.count("*"), F.expr("bit_xor(xxhash64(u, v))"), F.expr("sum(pmod(xxhash64(v, u), 1000003))")).first()
-        if now == before:
-            break
-        before = now
-    else:
-        raise RuntimeError("the components did not settle")
-    return current.select(F.col("u").alias("node"), F.col("v").alias("component")).unionAll(current.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())
+#: What a Python worker remembers between tasks, by the step that made it.
+_MEMOS: dict[str, dict] = {}
+
+
+def worker_memo(step: str) -> dict:
+    """The memo of one step in this worker process. Workers outlive stages, so asking for it frees those of other steps."""
+    others = [k for k in _MEMOS if k != step]
+    if others:
+        import ctypes
+        import gc
+
+        import pyarrow as pa
+
+        for k in others:
+            del _MEMOS[k]
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        try:  # hand freed pages back; only the GNU library has this
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):
+            pass
+    return _MEMOS.setdefault(step, {})
+
+
+__all__ = ["BATCH_ROWS", "LOWEST", "connected_components", "fresh_name", "id_or_lowest", "null_if_lowest", "read", "remove", "scratch_path", "scratch_root", "ship", "worker_memo", "written"]

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import read, written
+from .common import read, worker_memo, written
 from .sampling import held_out, stratified
 
 SAMPLE_PER_LABEL = 5000
@@ -123,6 +123,7 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, per_label: int = SAMPLE_PER
     texts = docs.join(F.broadcast(chosen), "doc_id").select("toxic", "text")  # bounded by per_label
 
     def words(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker_memo("toxicity")
         for batch in batches:
             out = [sorted(words_of(t)) for t in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(out, pa.list_(pa.string()))], ["toxic", "words"])
@@ -176,6 +177,7 @@ def score_toxicity(docs: DataFrame, model: CumulativeLink | None) -> DataFrame:
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker_memo("toxicity")
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
