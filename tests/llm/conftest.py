@@ -37,7 +37,7 @@ def clashing(docs):
     """More columns, named like those that the operators make."""
     from pyspark.sql import functions as F
 
-    return docs.withColumns({c: F.lit(k) for k, c in enumerate(["ids", "start", "length", "did", "version", "keys", "component", "kept", "score", "words", "pos", "label", "block", "a", "b", "n_shingles", "toxic", "n_dropped"])})
+    return docs.withColumns({c: F.lit(k) for k, c in enumerate(["ids", "start", "length", "did", "version", "keys", "component", "kept", "score", "words", "pos", "label", "block", "a", "b", "n_shingles", "toxic", "n_dropped", "__did", "__version", "__drops", "__lines", "__dropped", "__row", "line_runs_did", "line_runs_gone", "line_runs_result", "dup_did", "dup_row"])})
 
 
 @pytest.fixture(scope="session")

@@ -57,25 +57,32 @@ def brute_lines(rows, least=20, docs=3):
     return sorted(out, key=str)
 
 
-@pytest.mark.parametrize(("frame", "batches"), [("docs", 1), ("docs", 7), ("clashing", 4)])
-def test_lines(request, awkward, frame, batches):
-    out = line_runs.drop_repeated_lines(request.getfixturevalue(frame), batches=batches)
-    digest = out.select("doc_id", "__dropped.n_lines", "__dropped.n_dropped", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256))
+@pytest.mark.parametrize(("frame", "batch"), [("docs", 20_000), ("docs", 7), ("clashing", 20)])
+def test_lines(request, awkward, frame, batch):
+    out = line_runs.drop_repeated_lines(request.getfixturevalue(frame), batch_documents=batch)
+    count = F.col(out.columns[-1])
+    digest = out.select("doc_id", count["n_lines"], count["n_dropped"], F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256))
     assert sorted(map(tuple, digest.collect()), key=str) == brute_lines(awkward)
     assert out.columns[:-1] == request.getfixturevalue(frame).columns
 
 
 def test_levels_and_anti_join(spark):
-    runs = line_runs.LineRuns(spark, buckets=2, fanout=2)
+    runs = line_runs.LineRuns(spark, buckets=4, fanout=2)
     batches = [spark.createDataFrame([(k % 4, k, 1, 10 * n + k) for k in range(n, n + 3)], "h1 long, h2 long, n_docs long, last_doc long") for n in range(5)]
     for n, b in enumerate(batches):
         assert {r["h2"] for r in runs.unseen(b).collect()} == set(range(n, n + 3)) - {k for m in range(n) for k in range(m, m + 3)}
         runs.add(b)
-    assert len(runs.runs()) < len(batches) and len(runs.levels) > 1
-    assert {r["h2"]: (r["n_docs"], r["last_doc"]) for r in runs.merged().collect()} == {k: (sum(n <= k < n + 3 for n in range(5)), max(10 * n + k for n in range(5) if n <= k < n + 3)) for k in range(7)}
-    two = [t.hint("merge") for t in runs.runs()[:2]]
-    plan = two[0].join(two[1], ["h1", "h2"], "left_anti")._jdf.queryExecution().executedPlan().toString()
-    assert "SortMergeJoin" in plan and "Exchange" not in plan and "Bucketed: true" in plan
+    assert len(runs.runs()) < len(batches) and len(runs.levels) > 1 and len(runs.repeats) > 1
+    firsts = [r["h2"] for run in runs.runs() for r in run.collect()]
+    assert sorted(firsts) == list(range(7))  # each key is in one run only
+    for least in (1, 2, 3):
+        want = {k: (sum(n <= k < n + 3 for n in range(5)), max(10 * n + k for n in range(5) if n <= k < n + 3)) for k in range(7)}
+        assert {r["h2"]: (r["n_docs"], r["last_doc"]) for r in runs.frequent(least).collect()} == {k: v for k, v in want.items() if v[0] >= least}
+    # The anti-join of a stored batch with the runs merges sorted buckets.
+    stored = spark.table(runs._store(batches[0].repartition(4, "h1", "h2"))[0])
+    for df in (runs.unseen(stored), runs.merged([run for level in runs.levels for run in level])):
+        plan = df._jdf.queryExecution().executedPlan().toString()
+        assert "SortMergeJoin" in plan and "Exchange" not in plan and "Bucketed: true" in plan
     runs.clear()
 
 

@@ -2,16 +2,20 @@
 
 A line's key is the line stripped of ASCII white space and with A-Z lower-cased, hashed to 128 bits. A run is a table
 bucketed and sorted by hash that holds, for each key, in how many documents it was found and the largest of their ids.
-Batches of documents come in ascending ranges of doc_id. Each batch adds its own run at level 0; when a level holds
-`fanout` runs they are merged into one run of the next level. Runs are bucketed alike, so merges need no shuffle.
+Batches of documents come in ascending ranges of doc_id. Each batch is merge-anti-joined with the runs: keys that no run
+holds make a run of their own at level 0, so that every key is in one run only; the others make a run of repeats, which
+are levelled likewise. When a level holds `fanout` runs they are merged into one run of the next level. All runs are
+bucketed alike, so the anti-joins and the merges read sorted buckets and need no shuffle. At the end each run meets the
+merged repeats, far fewer than the keys, and what is frequent enough is left.
 
-`LineRuns.unseen` merge-anti-joins a batch with the runs, which tells the keys never seen before from repeats. The query
-does not call it: a line is dropped by the number of its documents and the largest of their ids over the whole table,
-so known keys count as much as new ones and every run is merged at the end in any case.
+The largest id that holds a line decides which copy stays, so no line can be dropped before the last batch is in; then
+all texts are cut in one pass.
 
 Nulls and odd cases: a null or empty text is one empty line; null doc_ids count as one document below all others; rows
 repeated with the same doc_id are one document for the counts, and each row is returned. Lines whose key is shorter
-than the least length are never dropped. Other columns of the input are not read.
+than the least length are never dropped. Texts of any length are read whole; a row holds the hashes of its own lines.
+An empty table gives an empty result. Other columns of the input, whatever their names, are kept by drop_repeated_lines
+and not read by the query.
 """
 
 from __future__ import annotations
@@ -22,7 +26,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import id_or_lowest, read, remove, scratch_path, written
+from .common import fresh_name, id_or_lowest, read, remove, scratch_path, written
 
 #: The white space stripped at both ends of a line, bytes 9 to 13 and 32.
 BLANKS = "\t\n\x0b\x0c\r "
@@ -31,6 +35,8 @@ LEAST_LENGTH = 20
 LEAST_DOCUMENTS = 3
 #: At most so many keys count as frequent enough to be sent to every task.
 HOT_KEYS = 4096
+#: A batch has so many rows at least; larger tables have MOST_BATCHES batches.
+BATCH_DOCUMENTS, MOST_BATCHES = 20_000, 16
 
 
 def line_key(line: Column) -> Column:
@@ -42,50 +48,73 @@ def lines_of(text: Column) -> Column:
 
 
 class LineRuns:
-    """The levelled runs. Each is a table (h1, h2, n_docs, last_doc) with one row for each key of its batches."""
+    """The levelled runs of first-seen keys, and those of repeats. Each is a table (h1, h2, n_docs, last_doc) with one row for each key."""
 
     def __init__(self, spark: SparkSession, buckets: int | None = None, fanout: int = 4):
         self.spark, self.fanout = spark, fanout
         self.buckets = buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
         self.levels: list[list[tuple[str, str]]] = [[]]
+        self.repeats: list[list[tuple[str, str]]] = [[]]
 
     def _store(self, df: DataFrame) -> tuple[str, str]:
         name, path = f"line_run_{uuid.uuid4().hex}", scratch_path(self.spark, "line-run")
         df.select("h1", "h2", "n_docs", "last_doc").write.bucketBy(self.buckets, "h1", "h2").sortBy("h1", "h2").option("path", path).saveAsTable(name)
         return name, path
 
-    def runs(self) -> list[DataFrame]:
-        return [self.spark.table(name) for level in self.levels for name, _ in level]
+    def runs(self, levels: list[list[tuple[str, str]]] | None = None) -> list[DataFrame]:
+        return [self.spark.table(name) for level in (levels or self.levels) for name, _ in level]
 
     def unseen(self, keys: DataFrame) -> DataFrame:
         """The keys that no run holds yet."""
         return reduce(lambda left, run: left.join(run.hint("merge"), ["h1", "h2"], "left_anti"), self.runs(), keys)
 
     def add(self, keys: DataFrame) -> None:
-        """Adds a batch, (h1, h2, n_docs, last_doc) with one row for each key, as a run; compacts full levels."""
-        self.levels[0].append(self._store(keys.repartition(self.buckets, "h1", "h2")))
-        for at in range(len(self.levels)):
-            if len(self.levels[at]) >= self.fanout:
-                merged = self._merge(self.levels[at])
-                if at + 1 == len(self.levels):
-                    self.levels.append([])
-                self.levels[at] = []
-                self.levels[at + 1].append(merged)
-
-    def _merge(self, runs: list[tuple[str, str]]) -> tuple[str, str]:
-        merged = self._store(self.merged(runs).repartition(self.buckets, "h1", "h2"))
-        self._drop(runs)
-        return merged
-
-    def merged(self, runs: list[tuple[str, str]] | None = None) -> DataFrame:
+        """Adds a batch, (h1, h2, n_docs, last_doc) with one row for each key: unseen keys as a run, the others as repeats."""
+        batch = self._store(keys.repartition(self.buckets, "h1", "h2"))
+        if not self.runs():
+            self._push(self.levels, batch)
+            return
+        stored = self.spark.table(batch[0])
+        new = self._store(self.unseen(stored))
+        again = self._store(stored.join(self.spark.table(new[0]).hint("merge"), ["h1", "h2"], "left_anti"))
+        self._drop([batch])
+        self._push(self.levels, new)
+        self._push(self.repeats, again)
+
+    def _push(self, levels: list[list[tuple[str, str]]], run: tuple[str, str]) -> None:
+        """A run enters level 0; full levels are compacted."""
+        levels[0].append(run)
+        for at in range(len(levels)):
+            if len(levels[at]) >= self.fanout:
+                merged = self._store(self.merged(levels[at]))
+                self._drop(levels[at])
+                if at + 1 == len(levels):
+                    levels.append([])
+                levels[at] = []
+                levels[at + 1].append(merged)
+
+    def merged(self, runs: list[tuple[str, str]]) -> DataFrame:
         """One row for each key of the runs: full outer merge joins of sorted buckets."""
-        tables = [self.spark.table(name) for name, _ in runs] if runs else self.runs()
 
         def two(a: DataFrame, b: DataFrame) -> DataFrame:
             x, y = a.alias("x"), b.alias("y")
-            return x.join(y, ["h1", "h2"], "full_outer").select("h1", "h2", (F.coalesce("x.n_docs", F.lit(0)) + F.coalesce("y.n_docs", F.lit(0))).alias("n_docs"), F.greatest("x.last_doc", "y.last_doc").alias("last_doc"))
+            return x.join(y.hint("merge"), ["h1", "h2"], "full_outer").select("h1", "h2", (F.coalesce("x.n_docs", F.lit(0)) + F.coalesce("y.n_docs", F.lit(0))).alias("n_docs"), F.greatest("x.last_doc", "y.last_doc").alias("last_doc"))
 
-        return reduce(two, tables)
+        return reduce(two, [self.spark.table(name) for name, _ in runs])
+
+    def frequent(self, least: int) -> DataFrame | None:
+        """(h1, h2, n_docs, last_doc) of the keys found in `least` documents or more; None without a run."""
+        again = [run for level in self.repeats for run in level]
+        more = self.spark.table(self._store(self.merged(again))[0]) if again else None
+
+        def complete(run: DataFrame) -> DataFrame:
+            if more is None:
+                return run
+            x, y = run.alias("x"), more.hint("merge").alias("y")
+            return x.join(y, ["h1", "h2"], "left").select("h1", "h2", (F.col("x.n_docs") + F.coalesce("y.n_docs", F.lit(0))).alias("n_docs"), F.greatest("x.last_doc", "y.last_doc").alias("last_doc"))
+
+        found = [complete(run).where(F.col("n_docs") >= least) for run in self.runs()]
+        return reduce(DataFrame.unionAll, found) if found else None
 
     def _drop(self, runs: list[tuple[str, str]]) -> None:
         for name, path in runs:
@@ -93,9 +122,9 @@ class LineRuns:
             remove(self.spark, path)
 
     def clear(self) -> None:
-        for level in self.levels:
+        for level in (*self.levels, *self.repeats):
             self._drop(level)
-        self.levels = [[]]
+        self.levels, self.repeats = [[]], [[]]
 
 
 def hashed_lines(docs: DataFrame, least_length: int = LEAST_LENGTH) -> DataFrame:
@@ -117,15 +146,11 @@ def counted(lines: DataFrame) -> DataFrame:
     return keys.groupBy("h1", "h2").agg(F.count("*").alias("n_docs"), F.max("did").alias("last_doc"))
 
 
-def drop_repeated_lines(docs: DataFrame, least_length: int = LEAST_LENGTH, least_docs: int = LEAST_DOCUMENTS, batches: int = 4) -> DataFrame:
-    """docs with its text rid of lines found in `least_docs` documents or more, which stay only in the largest id.
-
-    Returns the columns of docs and, last, a struct named by `DROPPED` with n_lines and n_dropped.
-    """
-    spark = docs.sparkSession
-    lines = written(hashed_lines(docs, least_length), "lines")
-    runs = LineRuns(spark)
-    bounds = batch_bounds(lines, batches)
+def frequent_lines(lines: DataFrame, least_docs: int = LEAST_DOCUMENTS, batch_documents: int = BATCH_DOCUMENTS) -> DataFrame:
+    """(h1, h2, n_docs, last_doc) of the keys that `least_docs` documents or more hold; lines come from hashed_lines."""
+    runs = LineRuns(lines.sparkSession)
+    total = lines.count()
+    bounds = batch_bounds(lines, max(1, min(MOST_BATCHES, -(-total // batch_documents))))
     for low, high in zip([None, *bounds], [*bounds, None]):
         part = lines
         if low is not None:
@@ -133,8 +158,18 @@ def drop_repeated_lines(docs: DataFrame, least_length: int = LEAST_LENGTH, least
         if high is not None:
             part = part.where(F.col("did") <= high)
         runs.add(counted(part))
-    frequent = written(runs.merged().where(F.col("n_docs") >= least_docs), "frequent-lines")
+    frequent = written(runs.frequent(least_docs), "frequent-lines")
     runs.clear()
+    return frequent
+
+
+def drop_repeated_lines(docs: DataFrame, least_length: int = LEAST_LENGTH, least_docs: int = LEAST_DOCUMENTS, batch_documents: int = BATCH_DOCUMENTS) -> DataFrame:
+    """docs with its text rid of lines found in `least_docs` documents or more, which stay only in the largest id.
+
+    Returns the columns of docs and, last, a struct with n_lines and n_dropped under a name that docs does not use.
+    """
+    lines = written(hashed_lines(docs, least_length), "lines")
+    frequent = frequent_lines(lines, least_docs, batch_documents)
 
     # Keys of so many documents that there can't be more than HOT_KEYS of them go to every task; the others are spread by hash.
     total = frequent.agg(F.sum("n_docs")).first()[0] or 0
@@ -143,24 +178,21 @@ def drop_repeated_lines(docs: DataFrame, least_length: int = LEAST_LENGTH, least
     keyed = places.join(F.broadcast(frequent.where(hot).select("h1", "h2", F.col("last_doc").alias("hot_last"))), ["h1", "h2"], "left")
     is_hot = keyed.where("hot_last is not null and did <> hot_last").select("did", "version", "pos")
     cold = keyed.where("hot_last is null").join(frequent.where(~hot), ["h1", "h2"]).where("did <> last_doc").select("did", "version", "pos")
-    drops = is_hot.unionAll(cold).groupBy("did", "version").agg(F.collect_set("pos").alias("drops")).select(F.col("did").alias("__did"), F.col("version").alias("__version"), "drops")
-
-    drops = drops.select("__did", "__version", F.array_sort("drops").alias("__drops"))
-    both = docs.join(drops, (id_or_lowest(docs["doc_id"]) == F.col("__did")) & (F.xxhash64(docs["text"]) == F.col("__version")), "left")
-    split = both.withColumn("__lines", lines_of(docs["text"]))
-    kept = F.transform(F.array_except(F.sequence(F.lit(0), F.size("__lines") - 1), "__drops"), lambda i: F.get("__lines", i))
-    text = F.when(F.col("__drops").isNull(), docs["text"]).otherwise(F.array_join(kept, "\n"))
-    count = F.struct(F.size("__lines").cast("long").alias("n_lines"), F.coalesce(F.size("__drops"), F.lit(0)).cast("long").alias("n_dropped"))
-    return split.select(*[text.alias(c) if c == "text" else docs[c] for c in docs.columns], F.when(F.col("__drops").isNull(), F.struct(F.size("__lines").cast("long").alias("n_lines"), F.lit(0).cast("long").alias("n_dropped"))).otherwise(count).alias("__dropped"))
-
+    did, version, gone, split, result = (fresh_name(docs, f"line_runs_{n}") for n in ("did", "version", "gone", "split", "result"))
+    drops = is_hot.unionAll(cold).groupBy("did", "version").agg(F.array_sort(F.collect_set("pos")).alias(gone)).select(F.col("did").alias(did), F.col("version").alias(version), gone)
 
-DROPPED = "__dropped"
+    both = docs.join(drops, (id_or_lowest(docs["doc_id"]) == F.col(did)) & (F.xxhash64(docs["text"]) == F.col(version)), "left").withColumn(split, lines_of(docs["text"]))
+    kept = F.transform(F.array_except(F.sequence(F.lit(0), F.size(split) - 1), gone), lambda i: F.get(split, i))
+    text = F.when(F.col(gone).isNull(), docs["text"]).otherwise(F.array_join(kept, "\n"))
+    count = F.struct(F.size(split).cast("long").alias("n_lines"), F.when(F.col(gone).isNull(), F.lit(0)).otherwise(F.size(gone)).cast("long").alias("n_dropped"))
+    return both.select(*[text.alias(c) if c == "text" else docs[c] for c in docs.columns], count.alias(result))
 
 
 def op4_line_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents").select("doc_id", "text")
     out = drop_repeated_lines(docs)
-    return out.select("doc_id", f"{DROPPED}.n_lines", f"{DROPPED}.n_dropped", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("kept_sha256"))
+    count = F.col(out.columns[-1])
+    return out.select("doc_id", count["n_lines"].alias("n_lines"), count["n_dropped"].alias("n_dropped"), F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("kept_sha256"))
 
 
 #: The blanks stripped are spelt with chr(), so that no escape depends on the reader.
