@@ -23,8 +23,20 @@ def fold(doc_id):
 def test_folds_and_samples(spark):
     df = spark.createDataFrame([(k, "a" if k % 10 else "b") for k in range(3000)] + [(None, "a")], "doc_id long, lang string")
     assert all(r["h"] == fold(r["doc_id"]) for r in df.select("doc_id", held_out(F.col("doc_id")).alias("h")).collect())
-    n = {r["lang"]: r["count"] for r in stratified(df, "lang", 200).groupBy("lang").count().collect()}
-    assert 150 < n["a"] < 300 and 150 < n["b"] < 300
+    n = {r["lang"]: r["count"] for r in stratified(df, "lang", ["doc_id"], 200).groupBy("lang").count().collect()}
+    assert n == {"a": 200, "b": 200}
+
+
+def test_samples_of_null_and_repeated_ids(spark):
+    """Null ids, three ids and copies of one row: bounded, never empty, a row once."""
+    df = spark.range(20_000).select(F.lit(None).cast("long").alias("doc_id"), F.col("id").cast("string").alias("text"), F.lit("a").alias("lang"))
+    three = spark.range(20_000).select((F.col("id") % 3).alias("doc_id"), F.col("id").cast("string").alias("text"), F.lit("b").alias("lang"))
+    same = spark.range(20_000).select(F.lit(5).cast("long").alias("doc_id"), F.lit("x").alias("text"), F.lit("c").alias("lang"))
+    few = spark.range(20_000).select((F.col("id") % 3).alias("doc_id"), F.lit("y").alias("text"), F.lit("d").alias("lang"))
+    n = {r["lang"]: r["count"] for r in stratified(df.unionAll(three).unionAll(same).unionAll(few), "lang", ["doc_id", "text"], 1000).groupBy("lang").count().collect()}
+    assert n == {"a": 1000, "b": 1000, "c": 1, "d": 3}
+    with pytest.raises(ValueError):
+        stratified(spark.range(300).selectExpr("id", "cast(id as string) AS lang"), "lang", ["id"], 2)
 
 
 def test_language_held_out(spark):
@@ -52,18 +64,58 @@ def test_prediction_uses_text_alone(spark, docs):
     assert a == b
 
 
-def test_kernel_by_definition():
-    """Scores as landmark kernel times weights equal the product with the weights multiplied beforehand."""
-    texts = ["the cat sat", "a cat ran", "der hund lief", "ein hund sass"]
-    rows, some = language.presence(texts)
-    assert some.all()
-    packed = [np.packbits(r.astype(bool)).tobytes() for r in rows]
-    model = language.KernelRidge(packed, np.array(["e", "e", "d", "d"], object), np.arange(4))
-    assert [model.classes[k] for k in model.scores(rows).argmax(1)] == ["e", "e", "d", "d"]
-    grams = [{p for p in language.ngram_places(t)} for t in texts]
-    shared = np.array([[len(a & b) / np.sqrt(len(a) * len(b)) for b in grams] for a in grams])
-    units = rows / np.sqrt(rows.sum(1, keepdims=True))
-    assert np.allclose(units @ units.T, shared, atol=1e-5)
+def plain_grams(text):
+    """The blended spectrum as sets of strings."""
+    signs = "".join(low if c.isalpha() and len(low := c.lower()) == 1 else c if c.isalpha() else " " for c in text)
+    signs = " " + " ".join(signs.split(" ")).strip() + " "
+    while "  " in signs:
+        signs = signs.replace("  ", " ")
+    return {(n, signs[k : k + n]) for n in range(1, 5) for k in range(len(signs) - n + 1)}
+
+
+def test_grams_are_exact(awkward):
+    texts = [t for _, t in awkward if t and any(c.isalpha() for c in t)] + ["x", "Straße ÀÉ İx 日本 a😀b", "a" * 3 + "\n" * 4 + "b"]
+    every = [language.grams_of(t) for t in texts]
+    assert [g.total for g in every] == [len(plain_grams(t)) for t in texts]
+    marks = language.Landmarks(every[:20])
+    assert len(marks.vocabulary) == len(set().union(*map(plain_grams, texts[:20])))
+    for t, g in list(zip(texts, every))[-12:]:
+        a = plain_grams(t)
+        want = [len(a & (b := plain_grams(u))) / np.sqrt(len(a) * len(b)) for u in texts[:20]]
+        assert np.allclose(marks.kernel(g), want, rtol=1e-12)
+
+
+def test_language_against_plain_ridge():
+    """Predictions equal those of kernel ridge regression written out with sets of strings."""
+    pick = random.Random(2)
+    base = {"d": "der hund lief durch den wald und sah einen alten baum dort".split(), "e": "the dog ran through the wood and saw an old tree there".split(), "f": "le chien court dans la foret et voit un vieil arbre ici".split()}
+    texts = [(k, " ".join(pick.choices(words, k=12))) for k, words in base.items() for _ in range(9)]
+    labels = np.array([k for k, _ in texts], object)
+    every = [language.grams_of(t) for _, t in texts]
+    marked = [k for k in range(27) if k % 9 < 4]
+    marks = language.Landmarks([every[k] for k in marked])
+    model = language.KernelRidge(marks, np.stack([marks.kernel(every[k]) for k in marked]), np.stack([marks.kernel(g) for g in every]), labels)
+
+    sets = [plain_grams(t) for _, t in texts]
+
+    def kernel(a, b):
+        return len(a & b) / np.sqrt(len(a) * len(b))
+
+    own = np.array([[kernel(sets[a], sets[b]) for b in marked] for a in marked])
+    values, vectors = np.linalg.eigh(own)
+    root = vectors[:, values > 1e-8 * values.max()] / np.sqrt(values[values > 1e-8 * values.max()])
+    mapped = np.column_stack([np.array([[kernel(a, sets[b]) for b in marked] for a in sets]) @ root, np.ones(27)])
+    targets = np.array([[1.0 if k == c else -1.0 for c in "def"] for k in labels])
+    gram = mapped.T @ mapped / 27
+    penalty = language.RIDGE * np.trace(gram) / len(gram) * np.eye(len(gram))
+    penalty[-1, -1] = 1e-9
+    solved = np.linalg.solve(gram + penalty, mapped.T @ targets / 27)
+    new = ["the tree saw a dog", "der baum sah den hund", "le chien voit", "xyz qqq", "Ein alter Hund!"]
+    want = np.array([np.append(np.array([kernel(plain_grams(t), sets[b]) for b in marked]) @ root, 1.0) @ solved for t in new])
+    found, some = model.scores([*new, None, "123"])
+    assert np.allclose(found[:5], want, atol=1e-5) and some.tolist() == [True] * 5 + [False] * 2
+    names, scores = language.language_of(model, [*new, None])
+    assert names == [*("def"[k] for k in want.argmax(1)), "und"] and np.allclose(scores[:5], np.clip((want.max(1) + 1) / 2, 0, 1), atol=1e-5)
 
 
 def test_toxicity_held_out(spark):
@@ -84,8 +136,57 @@ def test_cumulative_link_recovers_order():
     x = draw.random((4000, 4)) < 0.5
     z = x @ w + draw.logistic(size=4000)
     grades = (z[:, None] > t[None, :]).sum(1)
-    found, thresholds = toxicity.fit_cumulative([np.flatnonzero(r) for r in x], grades, 4, ridge=0.01, rounds=2000)
+    rows = [np.flatnonzero(r) for r in x]
+    found, thresholds = toxicity.fit_cumulative(rows, grades, 4, ridge=0.01, rounds=2000, signed=True)
     assert np.allclose(found, w, atol=0.3) and np.allclose(thresholds, t, atol=0.3)
+    held, _ = toxicity.fit_cumulative(rows, grades, 4, ridge=0.01, rounds=2000)
+    assert held.min() == 0 and np.allclose(held[[0, 3]], w[[0, 3]], atol=0.5)
+
+
+def test_severity_by_definition():
+    """The fit is where the penalised likelihood, written out row by row, has its least; scores are the link's sums."""
+    draw = np.random.default_rng(5)
+    x = draw.random((300, 3)) < 0.4
+    grades = np.clip((x @ np.array([2.0, 1.0, 3.0]) + draw.logistic(size=300)).astype(int), 0, 3)
+    w, t = toxicity.fit_cumulative([np.flatnonzero(r) for r in x], grades, 3, rounds=5000)
+
+    def loss(w, t):
+        total = toxicity.RIDGE / 2 * float(w @ w)
+        for row, g in zip(x, grades):
+            above = [1.0, *(1 / (1 + np.exp(-(float(row @ w) - k))) for k in t), 0.0]
+            total -= np.log(above[g] - above[g + 1])
+        return total
+
+    least = loss(w, t)
+    for k in range(3):
+        for step in (-0.02, 0.02):
+            moved = w.copy()
+            moved[k] = max(0.0, moved[k] + step)
+            assert loss(moved, t) >= least - 1e-4
+            moved = t.copy()
+            moved[k] += step
+            assert loss(w, moved) >= least - 1e-4
+    model = toxicity.CumulativeLink({"bad": 2.0, "wors-": 1.0}, [0.5, 1.5, 3.0])
+    ((severity, p, grade),) = toxicity.severities(model, ["Bad, worse!"])
+    above = [1 / (1 + np.exp(-(3.0 - k))) for k in (0.5, 1.5, 3.0)]
+    assert np.isclose(severity, sum(above)) and np.isclose(p, above[0]) and grade == int(np.argmax(-np.diff([1.0, *above, 0.0])))
+
+
+def test_given_grades_are_learned(spark):
+    """Grades of the labels decide: the same words with other grades give another severity."""
+    texts = [(k, "alpha words here" if k % 3 == 0 else "beta words here" if k % 3 == 1 else "plain words here") for k in range(900)]
+    docs = spark.createDataFrame(texts, "doc_id long, text string")
+    severe = {}
+    for a, b in ((1, 3), (3, 1)):
+        labels = spark.createDataFrame([(k, int(k % 3 < 2), {0: a, 1: b, 2: 0}[k % 3]) for k, _ in texts], "doc_id long, toxic int, grade int")
+        model = toxicity.fit_toxicity(docs, labels)
+        severe[a] = [x[0] for x in toxicity.severities(model, ["alpha", "beta", "plain"])]
+    assert severe[1][0] < severe[1][1] and severe[3][0] > severe[3][1] and max(severe[1][2], severe[3][2]) < 0.5
+
+
+def test_weights_only_add(spark):
+    docs, labels = (spark.read.parquet(f"{SF}/{t}.parquet") for t in ("documents", "labels"))
+    assert min(toxicity.fit_toxicity(docs, labels).weights.values()) > 0
 
 
 def test_toxicity_awkward(spark, docs, clashing, empty, awkward):

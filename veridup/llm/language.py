@@ -2,96 +2,158 @@
 
 A text's features are the presence of its character n-grams, n from 1 to 4 together (a blended spectrum), over letters
 in lower case with one blank for whatever lies between. The kernel of two texts is the number of n-grams they share,
-divided by the geometric mean of their numbers of n-grams. Nystroem landmarks are a few texts of each language; one
-ridge regression for each language against the rest is fitted on the landmark map. A batch of texts is scored by one
-matrix product: landmarks and weights are multiplied beforehand, as the kernel is linear in presence.
+divided by the geometric mean of their numbers of n-grams; n-grams are compared exactly, not by a hash. Nystroem
+landmarks are a few texts of each language; one ridge regression for each language against the rest is fitted on the
+landmark map. The kernel is linear in presence, so landmarks and weights are multiplied beforehand into one row of
+weights for each n-gram of a landmark, and a batch of texts is scored by one sparse matrix product.
 
-Training takes a bounded sample of labelled rows outside the held-out fold; whole texts are read, and only their presence bits,
-of fixed size, reach the driver. Predictions use the text alone.
+Training takes a bounded sample of labelled rows outside the held-out fold. The landmarks' whole texts reach the driver;
+of the other rows only their kernel with the landmarks does. Predictions use the text alone.
 
 Nulls: a null text or one without letters is `und` with score 0; a row with a null doc_id counts as id "" for the
-fold; rows with a null lang are not learned from. Repeated rows are predicted each. With no labelled row at all every
-text is `und`. Ties between languages go to the first in alphabetical order. Other columns are not read.
+fold; rows with a null lang are not learned from. Repeated rows are predicted each and learned from once. With no
+labelled row at all every text is `und`. Texts of any length are read whole. Ties between languages go to the first in
+alphabetical order. More than MOST_LABELS languages are an error. Other columns are not read.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import read
+from .common import read, worker_memo, written
 from .sampling import draw, held_out, stratified
 
-LARGEST_N = 4
-BITS = 16
 SAMPLE_PER_LANGUAGE = 400
 LANDMARKS_PER_LANGUAGE = 60
+#: Landmarks of all languages together; many languages have fewer each.
+MOST_LANDMARKS = 2048
 RIDGE = 1e-2
 UNDETERMINED = "und"
-
-_LETTERS: list[np.ndarray] = []
+#: Bits of a code point, with the blank as 1 and letters moved by one.
+BITS = np.uint64(21)
+_LOW = np.uint64((1 << 21) - 1)
+#: N-grams scored at once.
+AT_ONCE = 400_000
 
 
 def letters_table() -> np.ndarray:
     """By code point: the lower-case letter's code point, or 0 for what is no letter."""
-    if not _LETTERS:
+    memo = worker_memo("language")
+    if "letters" not in memo:
         table = np.zeros(0x110000, np.uint32)
         for c in range(0x110000):
             s = chr(c)
             if s.isalpha():
                 low = s.lower()
                 table[c] = ord(low) if len(low) == 1 else c
-        _LETTERS.append(table)
-    return _LETTERS[0]
+        memo["letters"] = table
+    return memo["letters"]
+
+
+class Grams(NamedTuple):
+    """A text's distinct n-grams: codes of 1 to 3 signs packed into one number; those of four as place among `three` and last sign."""
+
+    one: np.ndarray
+    two: np.ndarray
+    three: np.ndarray
+    four: np.ndarray
+
+    @property
+    def total(self) -> int:
+        return sum(map(len, self))
 
 
-def ngram_places(text: str, bits: int = BITS) -> np.ndarray | None:
-    """The places of a text's n-grams in the presence row, with repeats; None without letters."""
+def signs_of(text: str | None) -> np.ndarray | None:
+    """A text's letters and single blanks as numbers, with a blank at both ends; None without letters."""
+    if not text:
+        return None
     codes = letters_table()[np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4")]
     letter = codes != 0
     if not letter.any():
         return None
     codes = codes[letter | np.concatenate([[False], letter[:-1]])].astype(np.uint64)
-    codes = np.concatenate([[np.uint64(0)], codes, [np.uint64(0)]]) + np.uint64(1)
-    rolled, out = np.zeros(len(codes), np.uint64), []
-    for n in range(1, LARGEST_N + 1):
-        rolled = rolled[: len(codes) - n + 1] * np.uint64(0x100000001B3) + codes[n - 1 :]
-        out.append(((rolled + np.uint64(n)) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - bits))
-    return np.concatenate(out).astype(np.int64)
-
-
-def presence(texts: list[str | None], bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
-    """0/1 rows of the texts, and which of them have letters."""
-    rows, some = np.zeros((len(texts), 1 << bits), np.float32), np.zeros(len(texts), bool)
-    for k, text in enumerate(texts):
-        places = ngram_places(text) if text else None
-        if places is not None:
-            rows[k, places] = 1
-            some[k] = True
-    return rows, some
+    return np.concatenate([[np.uint64(0)], codes[: len(codes) if codes[-1] else -1], [np.uint64(0)]]) + np.uint64(1)
 
 
-class KernelRidge:
-    """One-versus-rest ridge regression on a Nystroem map of the normalised presence kernel."""
+def grams_of(text: str | None) -> Grams | None:
+    """None without letters."""
+    codes = signs_of(text)
+    if codes is None:
+        return None
+    pairs = codes[:-1] << BITS | codes[1:]
+    three, place = np.unique(pairs[:-1] << BITS | codes[2:], return_inverse=True)
+    return Grams(np.unique(codes), np.unique(pairs), three, np.unique(place[:-1].astype(np.uint64) << BITS | codes[3:]))
+
+
+def _found(known: np.ndarray, codes: np.ndarray) -> np.ndarray:
+    """The place of each code among sorted known ones, -1 for others."""
+    if not len(known):
+        return np.full(len(codes), -1)
+    at = np.searchsorted(known, codes)
+    at[at == len(known)] = 0
+    return np.where(known[at] == codes, at, -1)
+
+
+class Vocabulary:
+    """All n-grams of some texts, numbered."""
+
+    def __init__(self, every: list[Grams]):
+        self.known = [np.unique(np.concatenate([g[n] for g in every])) for n in range(3)]
+        fours = []
+        for g in every:
+            place = _found(self.known[2], g.three).astype(np.uint64)
+            fours.append(place[(g.four >> BITS).astype(np.int64)] << BITS | g.four & _LOW)
+        self.known.append(np.unique(np.concatenate(fours)))
+        self.first = np.cumsum([0, *map(len, self.known)])
+
+    def __len__(self) -> int:
+        return int(self.first[-1])
+
+    def places(self, g: Grams) -> np.ndarray:
+        """The numbers of a text's n-grams that are known."""
+        out = [_found(known, codes) for known, codes in zip(self.known[:3], g[:3])]
+        begin = out[2][(g.four >> BITS).astype(np.int64)]
+        some = begin >= 0
+        out.append(_found(self.known[3], begin[some].astype(np.uint64) << BITS | g.four[some] & _LOW))
+        return np.concatenate([x[x >= 0] + first for x, first in zip(out, self.first)])
+
+
+class Landmarks:
+    """Landmark texts, and the kernel of any text with all of them."""
+
+    def __init__(self, every: list[Grams]):
+        self.vocabulary = Vocabulary(every)
+        places = [self.vocabulary.places(g) for g in every]
+        place, of = np.concatenate(places), np.repeat(np.arange(len(every)), list(map(len, places)))
+        order = np.argsort(place, kind="stable")
+        self.place, self.of = place[order], of[order].astype(np.int32)
+        self.begin = np.searchsorted(self.place, np.arange(len(self.vocabulary) + 1))
+        self.size = np.array([g.total for g in every], np.float64)
+
+    def kernel(self, g: Grams) -> np.ndarray:
+        at = self.vocabulary.places(g)
+        many = self.begin[at + 1] - self.begin[at]
+        upto = np.cumsum(many)
+        inside = np.arange(upto[-1] if len(at) else 0) + np.repeat(self.begin[at] - (upto - many), many)
+        return np.bincount(self.of[inside], minlength=len(self.size)) / np.sqrt(g.total * self.size)
 
-    def __init__(self, packed: list[bytes], labels: np.ndarray, landmarks: np.ndarray, ridge: float = RIDGE):
-        """packed: presence bits of the training rows; they are unpacked a few at a time."""
-        self.classes = sorted(set(labels.tolist()))
 
-        def unit(which) -> np.ndarray:
-            rows = np.stack([np.unpackbits(np.frombuffer(packed[k], np.uint8)) for k in which]).astype(np.float32)
-            return rows / np.sqrt(rows.sum(1, keepdims=True))
+class KernelRidge:
+    """One-versus-rest ridge regression on a Nystroem map of the presence kernel."""
 
-        marks = unit(landmarks)
-        kernel = np.concatenate([unit(range(at, min(at + 128, len(packed)))) @ marks.T for at in range(0, len(packed), 128)])
-        values, vectors = np.linalg.eigh((marks @ marks.T).astype(np.float64))
+    def __init__(self, marks: Landmarks, own: np.ndarray, kernel: np.ndarray, labels: np.ndarray, ridge: float = RIDGE):
+        """own: the kernel of the landmarks among themselves; kernel: of each training row with them."""
+        self.classes = sorted(set(labels.tolist()))
+        values, vectors = np.linalg.eigh(own)
         keep = values > 1e-8 * values.max()
         root = vectors[:, keep] / np.sqrt(values[keep])
-        mapped = np.column_stack([kernel @ root, np.ones(len(packed))])
+        mapped = np.column_stack([kernel @ root, np.ones(len(kernel))])
         targets = np.where(labels[:, None] == np.array(self.classes, object)[None, :], 1.0, -1.0)
         # Rows count so that every class weighs the same.
         weight = 1.0 / (np.array([(labels == c).sum() for c in self.classes])[[self.classes.index(x) for x in labels]] * len(self.classes))
@@ -99,47 +161,73 @@ class KernelRidge:
         penalty = ridge * np.trace(gram) / len(gram) * np.eye(len(gram))
         penalty[-1, -1] = 1e-9
         solved = np.linalg.solve(gram + penalty, mapped.T @ (targets * weight[:, None]))
-        self.weights, self.bias = (marks.T @ (root @ solved[:-1]).astype(np.float32)), solved[-1]
-
-    def scores(self, rows: np.ndarray) -> np.ndarray:
-        """Each class's regression value for each presence row."""
-        return (rows @ self.weights) / np.sqrt(np.maximum(rows.sum(1, keepdims=True), 1)) + self.bias
+        each = (root @ solved[:-1]) / np.sqrt(marks.size)[:, None]
+        self.vocabulary, self.bias = marks.vocabulary, solved[-1]
+        self.weights = np.column_stack([np.bincount(marks.place, each[marks.of, k], len(marks.vocabulary)) for k in range(len(self.classes))]).astype(np.float32)
+
+    def scores(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+        """Each class's regression value for each text, and which texts have letters."""
+        values, some = np.tile(self.bias, (len(texts), 1)), np.zeros(len(texts), bool)
+        held: list[tuple[int, np.ndarray, int]] = []
+        many = 0
+
+        def product() -> None:
+            rows, places, sizes = zip(*held)
+            begin = np.cumsum([0, *map(len, places)])[:-1]
+            values[list(rows)] += np.add.reduceat(self.weights[np.concatenate(places)], begin, dtype=np.float64) / np.sqrt(np.array(sizes, float))[:, None]
+            held.clear()
+
+        for k, text in enumerate(texts):
+            g = grams_of(text)
+            if g is None:
+                continue
+            some[k] = True
+            places = self.vocabulary.places(g)
+            if len(places):
+                held.append((k, places, g.total))
+                many += len(places)
+                if many > AT_ONCE:
+                    product()
+                    many = 0
+        if held:
+            product()
+        return values, some
 
 
 def fit_language(docs: DataFrame, per_language: int = SAMPLE_PER_LANGUAGE, landmarks: int = LANDMARKS_PER_LANGUAGE) -> KernelRidge | None:
     """A model of the labelled rows outside the held-out fold; None if there are none."""
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang")).where(~held_out(F.col("doc_id")) & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    chosen = stratified(docs.select("doc_id", "text", "lang"), "lang", per_language).select(draw(F.col("doc_id")).alias("draw"), "lang", "text")
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
+    usable = docs.where(~held_out(F.col("doc_id")) & F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}"))
+    sample = written(stratified(usable, "lang", ["doc_id", "text"], per_language).withColumn("draw", draw(F.col("doc_id"), F.col("text"))), "language-sample")
+    languages = sample.select("lang").distinct().count()
+    if not languages:
+        return None
+    # In one task a few rows of each language: a bounded number, and no window over the table.
+    share = max(1, min(landmarks, MOST_LANDMARKS // languages))
+    first = sample.groupBy("lang").agg(F.slice(F.array_sort(F.collect_list(F.struct("draw", "text"))), 1, share).alias("rows")).orderBy("lang").collect()
+    every = [g for r in first for x in r["rows"] if (g := grams_of(x["text"])) is not None]
+    if not every:
+        return None
+    marks = Landmarks(every)
+    shared = docs.sparkSession.sparkContext.broadcast(marks)
 
-    def bits(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def kernels(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker_memo("language")
         for batch in batches:
-            for at in range(0, batch.num_rows, 64):
-                part = batch.slice(at, 64)
-                rows, some = presence(part.column(2).to_pylist())
-                packed = [np.packbits(r.astype(bool)).tobytes() if s else None for r, s in zip(rows, some)]
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(packed, pa.binary())], ["draw", "lang", "bits"])
-
-    found = chosen.mapInArrow(bits, "draw long, lang string, bits binary").where("bits is not null").collect()
-    by_label: dict[str, list] = {}
-    for r in sorted(found, key=lambda r: (r["draw"], r["lang"], r["bits"])):
-        by_label.setdefault(r["lang"], []).append(bytes(r["bits"]))
-    if not by_label:
-        return None
-    rows, labels, marks = [], [], []
-    for label in sorted(by_label):
-        for k, packed in enumerate(by_label[label][:per_language]):
-            if k < landmarks:
-                marks.append(len(rows))
-            rows.append(packed)
-            labels.append(label)
-    return KernelRidge(rows, np.array(labels, object), np.array(marks))
+            found = [None if g is None else shared.value.kernel(g) for g in map(grams_of, batch.column(2).to_pylist())]
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, pa.list_(pa.float64()))], ["draw", "lang", "kernel"])
+
+    rows = sample.select("draw", "lang", "text").mapInArrow(kernels, "draw long, lang string, kernel array<double>").where("kernel is not null").orderBy("lang", "draw").toArrow()
+    kernel = rows.column("kernel").combine_chunks().flatten().to_numpy().reshape(rows.num_rows, -1)
+    return KernelRidge(marks, np.stack([marks.kernel(g) for g in every]), kernel, np.array(rows.column("lang").to_pylist(), object))
 
 
-def predict_language(docs: DataFrame, model: KernelRidge | None, batch_rows: int = 96) -> DataFrame:
+def predict_language(docs: DataFrame, model: KernelRidge | None, batch_rows: int = 256) -> DataFrame:
     """(doc_id, lang_pred, score): the class of the largest regression value v, with (v + 1) / 2 held in 0 to 1."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        worker_memo("language")
         for batch in batches:
             for at in range(0, batch.num_rows, batch_rows):
                 part = batch.slice(at, batch_rows)
@@ -152,20 +240,25 @@ def predict_language(docs: DataFrame, model: KernelRidge | None, batch_rows: int
 def language_of(model: KernelRidge | None, texts: list[str | None]) -> tuple[list[str], list[float]]:
     if model is None:
         return [UNDETERMINED] * len(texts), [0.0] * len(texts)
-    rows, some = presence(texts)
-    values = model.scores(rows)
+    values, some = model.scores(texts)
     best = values.argmax(1)
     return [model.classes[b] if s else UNDETERMINED for b, s in zip(best, some)], [float(min(1.0, max(0.0, (v[b] + 1) / 2))) if s else 0.0 for v, b, s in zip(values, best, some)]
 
 
-def language_leads(model: KernelRidge | None, texts: list[str | None]) -> list[float]:
-    """By how much each text's best regression value exceeds the next: endless with one class, -1 where it is `und`."""
+def known_shares(model: KernelRidge | None, texts: list[str | None]) -> list[float]:
+    """What the model can tell each text's language by: the share of its three-sign passages, repeats counted, that the
+    landmarks of any language hold, whatever the text's length; 0 where a text has no letters or there is no model."""
     if model is None:
-        return [-1.0] * len(texts)
-    rows, some = presence(texts)
-    values = np.sort(model.scores(rows), 1)
-    leads = values[:, -1] - values[:, -2] if values.shape[1] > 1 else np.full(len(texts), np.inf)
-    return [float(x) if s else -1.0 for x, s in zip(leads, some)]
+        return [0.0] * len(texts)
+    worker_memo("language")
+    out = []
+    for codes in map(signs_of, texts):
+        if codes is None:
+            out.append(0.0)
+            continue
+        three, many = np.unique((codes[:-2] << BITS | codes[1:-1]) << BITS | codes[2:], return_counts=True)
+        out.append(float(many[_found(model.vocabulary.known[2], three) >= 0].sum() / many.sum()))
+    return out
 
 
 def op8_string_kernel_language(spark: SparkSession, sf_dir: str) -> DataFrame:
