@@ -36,7 +36,7 @@ LEAST_DOCUMENTS = 3
 #: At most so many keys count as frequent enough to be sent to every task.
 HOT_KEYS = 4096
 #: A batch has so many rows at least; larger tables have MOST_BATCHES batches.
-BATCH_DOCUMENTS, MOST_BATCHES = 20_000, 16
+BATCH_DOCUMENTS, MOST_BATCHES = 5_000, 8
 
 
 def line_key(line: Column) -> Column:
