@@ -8,11 +8,15 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from functools import reduce
+from typing import TYPE_CHECKING
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+if TYPE_CHECKING:
+    import pandas as pd
+
 Distance = Callable[[list[str], list[str]], Column]
 
 
@@ -53,6 +57,17 @@ def numeric_distance() -> Distance:
     return of
 
 
+def custom_distance(measure: Callable[[pd.Series, pd.Series], pd.Series]) -> Distance:
+    """Any measure of one's own as a distance: the sum over the columns of measure(values, most frequent values of their
+    entities), given as strings in Arrow batches of any rows (see with_modes for the frame it reads)."""
+    compared = F.pandas_udf(lambda a, b: measure(a, b).astype("float64"), "double")
+
+    def of(attrs: list[str], id_cols: list[str]) -> Column:
+        return reduce(lambda a, b: a + b, [compared(category(a), F.col(f"__mode_{a}")) for a in attrs])
+
+    return of
+
+
 def edit_distance() -> Distance:
     """Sum over the columns of the edit distance from the entity's most frequent value (see with_modes)."""
 

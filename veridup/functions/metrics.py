@@ -7,14 +7,16 @@ import time
 from collections.abc import Callable
 from statistics import median
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..model import DirtyDatabase
 from ..operators.baselines import scan_seconds
 from ..operators.clustering import propagate_identifiers
-from ..operators.probability import prob_by_info_loss, rank_in_cluster
+from ..operators.probability import info_loss_sized, prob_by_info_loss, rank_in_cluster
 from ..sources import workloads
-from ..sources.datagen import coarsen_fixed_rows, dirty_lineitem
+from ..sources.datagen import ATTRIBUTES, coarsen_fixed_rows, dirty_tpch, largest_entity, stored
 
 
 def seconds(make: Callable[[], DataFrame], runs: int = 3, warm: bool = True) -> float:
@@ -29,27 +31,37 @@ def rounded_probability(name: str = "probability"):
     return F.round(F.col(name) + 1e-12, 8)
 
 
-def offline_times(spark: SparkSession, sf_dir: str, x: int = 3, runs: int = 3) -> DataFrame:
-    """(relation, step, seconds) for lines: propagating the ids of orders, probabilities by information loss, one scan."""
-    line = spark.read.parquet(f"{sf_dir}/lineitem.parquet")
-    xref = coarsen_fixed_rows(spark.read.parquet(f"{sf_dir}/orders.parquet"), "o_orderkey", x).select("o_orderkey", "eid")
-    attrs = [c for c in line.columns if c not in ("l_orderkey", "l_linenumber")]
-    made = dirty_lineitem(line, x)
-    steps = {"propagate": lambda: propagate_identifiers(line, "l_orderkey", xref, "o_orderkey", "eid", "replace"), "probability": lambda: prob_by_info_loss(made, ["l_eid"], attrs), "scan": lambda: line}
-    return spark.createDataFrame([("lineitem", k, x, seconds(f, runs)) for k, f in steps.items()], "relation string, step string, factor int, seconds double")
-
-
-def overhead(spark: SparkSession, sf_dir: str, names: list[str], x: int = 3, runs: int = 3, db=None, order: bool = True) -> DataFrame:
-    """(query, plan, seconds, ratio) of each workload's original, flat and factored plans; ratio to the original."""
+def offline_times(spark: SparkSession, sf_dir: str, factors: tuple[int, ...] = (1, 5, 25), runs: int = 1) -> DataFrame:
+    """(relation, step, factor, seconds) of preparation: propagating the ids of orders and customers by a join, probabilities
+    by information loss for every dirty relation, one scan of it. The rows themselves are made and stored beforehand."""
+    line, orders = (spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("lineitem", "orders"))
+    rows = []
+    for x in factors:
+        for name, child, fk, parent, key in (("lineitem", line, "l_orderkey", "orders", "o_orderkey"), ("orders", orders, "o_custkey", "customer", "c_custkey")):
+            xref = coarsen_fixed_rows(spark.read.parquet(f"{sf_dir}/{parent}.parquet"), key, x).select(key, "eid")
+            rows.append((name, "propagate", x, seconds(lambda child=child, fk=fk, xref=xref, key=key: propagate_identifiers(child, fk, xref, key, "eid", "replace"), runs)))
+        db = stored(dirty_tpch(spark, sf_dir, x, set(ATTRIBUTES)), "bare")
+        for name, attrs in ATTRIBUTES.items():
+            r = db[name]
+            bare = r.df.drop(r.prob_col)
+            rows.append((name, "probability", x, seconds(lambda r=r, bare=bare, attrs=attrs, name=name: info_loss_sized(bare, list(r.id_cols), list(attrs), largest=largest_entity(name, x)), runs)))
+            rows.append((name, "scan", x, seconds(lambda bare=bare: bare, runs)))
+    return spark.createDataFrame(rows, "relation string, step string, factor int, seconds double")
+
+
+def overhead(spark: SparkSession, sf_dir: str, names: list[str], x: int = 3, runs: int = 1, db: DirtyDatabase | None = None, order: bool = True, how: str = "infoloss") -> DataFrame:
+    """(query, plan, seconds, ratio) of each workload's original, flat, factored and chosen plans over a database annotated
+    and stored beforehand; ratio to the original."""
+    base = db or stored(dirty_tpch(spark, sf_dir, x, {r for n in names for _, r in workloads.QUERIES[n].relations}, how))
+    sizes = {n: 1.0 if n in ("nation", "region") else float(x) for n in base.relations}
     rows = []
     for name in names:
-        base = db or workloads.database(spark, sf_dir, name, x)
-        took = {form: seconds(lambda form=form: workloads.query(name, base, form, order), runs) for form in ("original", "id_completed", "factored")}
+        took = {form: seconds(lambda form=form: workloads.query(name, base, form, order, sizes), runs) for form in ("original", "id_completed", "factored", "chosen")}
         rows += [(name, form, t, t / took["original"]) for form, t in took.items()]
     return spark.createDataFrame(rows, "query string, plan string, seconds double, ratio double")
 
 
-def sweep_inconsistency(spark: SparkSession, sf_dir: str, name: str = "f3", factors: tuple[int, ...] = (1, 2, 3, 4, 5), order: bool = True, runs: int = 1) -> DataFrame:
+def sweep_inconsistency(spark: SparkSession, sf_dir: str, name: str = "f3", factors: tuple[int, ...] = (1, 2, 3, 4, 5, 25), order: bool = True, runs: int = 1) -> DataFrame:
     """(factor, plan, seconds) as entities grow and the number of rows stays."""
     rows = []
     for x in factors:
@@ -58,25 +70,42 @@ def sweep_inconsistency(spark: SparkSession, sf_dir: str, name: str = "f3", fact
 
 
 def sweep_size(spark: SparkSession, dirs: list[str], names: list[str], x: int = 3, runs: int = 1) -> DataFrame:
-    """(query, dir, lines, seconds, slope): slope is the least-squares power of the number of lines."""
+    """(query, dir, lines, seconds, slope) of the flat plan over stored tables: slope is the least-squares power of the number of lines."""
+    points: dict[str, list] = {n: [] for n in names}
+    for d in dirs:
+        lines = spark.read.parquet(f"{d}/lineitem.parquet").count()
+        db = stored(dirty_tpch(spark, d, x, {r for n in names for _, r in workloads.QUERIES[n].relations}, "infoloss"))
+        for name in names:
+            points[name].append((d, lines, seconds(lambda name=name, db=db: workloads.query(name, db, "id_completed"), runs)))
     out = []
-    for name in names:
-        points = []
-        for d in dirs:
-            lines = spark.read.parquet(f"{d}/lineitem.parquet").count()
-            db = workloads.database(spark, d, name, x)
-            points.append((d, lines, seconds(lambda: workloads.query(name, db, "id_completed"), runs)))
-        xs, ys = [math.log(p[1]) for p in points], [math.log(p[2]) for p in points]
+    for name, ps in points.items():
+        xs, ys = [math.log(p[1]) for p in ps], [math.log(p[2]) for p in ps]
         mx, my = sum(xs) / len(xs), sum(ys) / len(ys)
         spread = sum((a - mx) ** 2 for a in xs)
         slope = sum((a - mx) * (b - my) for a, b in zip(xs, ys)) / spread if spread else float("nan")
-        out += [(name, *p, slope) for p in points]
+        out += [(name, *p, slope) for p in ps]
     return spark.createDataFrame(out, "query string, dir string, lines long, seconds double, slope double")
 
 
-def rank_report(df: DataFrame, eid: str, attrs: list[str], top: int = 2, bottom: int = 2) -> DataFrame:
-    """The best and the worst rows of each entity under information loss, ties by their values."""
-    return rank_in_cluster(prob_by_info_loss(df, [eid], attrs), [eid], attrs, top, bottom)
+def sizes_beside(spark: SparkSession, sf_dir: str, scales: tuple[str, ...] = ("0.001", "0.01", "0.1", "1", "10")) -> list[str]:
+    """The folders of the same tables at smaller scales that stand beside one named sf<scale>, and it; else it alone."""
+    parent, _, last = sf_dir.rstrip("/").rpartition("/")
+    own = last.removeprefix("sf")
+    if own not in scales:
+        return [sf_dir]
+    out = []
+    for scale in scales[: scales.index(own)]:
+        try:
+            spark.read.parquet(f"{parent}/sf{scale}/lineitem.parquet")
+            out.append(f"{parent}/sf{scale}")
+        except AnalysisException:
+            continue
+    return [*out, sf_dir]
+
+
+def rank_report(df: DataFrame, eid: str, attrs: list[str], top: int = 2, bottom: int = 2, tie: tuple[str, ...] = ()) -> DataFrame:
+    """The best and the worst rows of each entity under information loss, ties by their values, then by the columns `tie`."""
+    return rank_in_cluster(prob_by_info_loss(df, [eid], attrs), [eid], [*attrs, *tie], top, bottom)
 
 
 def answer_error(a: DataFrame, b: DataFrame, keys: list[str], prob: str = "probability", tol: float = 1e-9) -> DataFrame:

@@ -24,6 +24,13 @@ def with_xref(df: DataFrame, xref: DataFrame, key: str, xref_key: str, xref_eid:
     return df.join(x, df[key] == F.col("__k"), "left").select(*[df[c] for c in df.columns], F.coalesce("__e", df[key]).alias(name))
 
 
+def with_singletons(df: DataFrame, id_col: str) -> DataFrame:
+    """Rows without an id get one of their own, negative and made from all their columns, so that they neither form one
+    entity nor one hot group. Rows equal in every column get the same, as alternatives of one another."""
+    own = -(F.xxhash64(*df.columns).bitwiseAND((1 << 62) - 1)) - 1
+    return df.withColumn(id_col, F.coalesce(F.col(id_col).cast("long"), own))
+
+
 def with_representative_key(df: DataFrame, key: str, cluster: str, pick: str = "min") -> DataFrame:
     """Overwrites the key by that of one member of the cluster."""
     chosen = {"min": F.min, "max": F.max}[pick](key).over(W.partitionBy(cluster))

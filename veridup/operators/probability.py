@@ -5,11 +5,11 @@ from __future__ import annotations
 from collections.abc import Callable
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from ..functions.distances import Distance, category, cosine_distance, edit_distance, info_loss_distance, with_centroid, with_modes
+from ..functions.distances import Distance, _spread, category, cosine_distance, custom_distance, edit_distance, info_loss_distance, with_centroid, with_modes
 from ..model import DirtyDatabase
 
 #: Sums of distances up to this count as zero.
@@ -59,16 +59,58 @@ def prob_by_edit_distance(df: DataFrame, id_cols: list[str], attrs: list[str], o
     return prob_by_distance(with_modes(df, attrs, id_cols), id_cols, attrs, edit_distance(), out).drop(*[f"__mode_{a}" for a in attrs])
 
 
+def prob_by_custom_distance(df: DataFrame, id_cols: list[str], attrs: list[str], measure, out: str = "prob") -> DataFrame:
+    """With a measure of one's own: (Series of values, Series of the entities' most frequent values) -> Series of distances."""
+    return prob_by_distance(with_modes(df, attrs, id_cols), id_cols, attrs, custom_distance(measure), out).drop(*[f"__mode_{a}" for a in attrs])
+
+
 def prob_by_vector(df: DataFrame, id_cols: list[str], vector: str, out: str = "prob") -> DataFrame:
     """Cosine distance to the centroid of the entity's vectors."""
     return prob_by_distance(with_centroid(df, vector, id_cols), id_cols, [vector], lambda attrs, ids: cosine_distance(attrs[0]), out).drop("__centroid")
 
 
+def _from_distance(d: Column, total: Column, k: Column) -> Column:
+    return F.when(k == 1, 1.0).when(total <= EPSILON, F.lit(1.0) / k).otherwise((1 - F.try_divide(d, total)) / F.greatest(k - 1, F.lit(1.0)))
+
+
+def info_loss_by_arrays(df: DataFrame, id_cols: list[str], attrs: list[str], out: str = "prob") -> DataFrame:
+    """The same probabilities for small entities: an entity's rows are gathered once and compared with each other, which
+    needs one shuffle and no sort, at a cost that grows with the square of an entity's size."""
+    kept = [c for c in df.columns if c != out and c not in id_cols]
+    row = F.struct(*[F.col(c).alias(f"c{i}") for i, c in enumerate(kept)], *[category(a).alias(f"a{i}") for i, a in enumerate(attrs)])
+    rows, k = F.col("__rows"), F.size("__rows").cast("double")
+
+    def agreeing(r: Column, name: str) -> Column:
+        return F.size(F.filter(rows, lambda other: other[name] == r[name])).cast("double")
+
+    def loss(r: Column) -> Column:
+        return reduce(lambda x, y: x + y, [_spread(k) - _spread(agreeing(r, f"a{i}")) for i in range(len(attrs))]) / float(len(attrs))
+
+    entities = df.groupBy(*id_cols).agg(F.collect_list(row).alias("__rows")).withColumn("__d", F.transform("__rows", loss)).withColumn("__s", F.aggregate("__d", F.lit(0.0), lambda a, x: a + x))
+    flat = entities.select(*id_cols, "__s", k.alias("__k"), F.explode(F.arrays_zip(F.col("__rows").alias("r"), F.col("__d").alias("d"))).alias("__x"))
+    named = {c: F.col("__x.r")[f"c{i}"] for i, c in enumerate(kept)}
+    return flat.select(*[named.get(c, F.col(c)).alias(c) for c in df.columns if c != out], _from_distance(F.col("__x.d"), F.col("__s"), F.col("__k")).alias(out))
+
+
+#: Largest entities that are compared row by row, and that are one group of a window.
+SMALL_ENTITY, WINDOW_ENTITY = 8, 100_000
+
+
+def info_loss_sized(df: DataFrame, id_cols: list[str], attrs: list[str], out: str = "prob", largest: int | None = None) -> DataFrame:
+    """Probabilities by information loss, with the plan that suits the largest entity: arrays, windows, or counted values.
+
+    `largest` comes from cluster_stats; where it is not given it is counted first, a narrow aggregation.
+    """
+    if largest is None:
+        largest = df.groupBy(*id_cols).agg(F.count("*").alias("k")).agg(F.max("k")).first()[0] or 0
+    if largest <= SMALL_ENTITY:
+        return info_loss_by_arrays(df, id_cols, attrs, out)
+    return prob_by_info_loss(df, id_cols, attrs, out) if largest <= WINDOW_ENTITY else info_loss_by_counts(df, id_cols, attrs, out)
+
+
 def info_loss_by_counts(df: DataFrame, id_cols: list[str], attrs: list[str], out: str = "prob") -> DataFrame:
     """The same probabilities as prob_by_info_loss for entities too large to be one window: value counts come from
     partial aggregation and are joined back, so no task holds an entity."""
-    from ..functions.distances import _spread
-
     named = df.select("*", *[category(a).alias(f"__c{i}") for i, a in enumerate(attrs)])
     sizes = df.groupBy(*id_cols).agg(F.count("*").cast("double").alias("__k"))
     joined = named.join(sizes, id_cols)
@@ -77,8 +119,7 @@ def info_loss_by_counts(df: DataFrame, id_cols: list[str], attrs: list[str], out
     d = reduce(lambda a, b: a + b, [_spread(F.col("__k")) - _spread(F.col(f"__f{i}")) for i in range(len(attrs))]) / float(len(attrs))
     joined = joined.withColumn("__d", d)
     totals = joined.groupBy(*id_cols).agg(F.sum("__d").alias("__s"))
-    p = F.when(F.col("__k") == 1, 1.0).when(F.col("__s") <= EPSILON, 1 / F.col("__k")).otherwise((1 - F.try_divide("__d", "__s")) / F.greatest(F.col("__k") - 1, F.lit(1.0)))
-    return joined.join(totals, id_cols).withColumn(out, p).select(*[c for c in df.columns if c != out], out)
+    return joined.join(totals, id_cols).withColumn(out, _from_distance(F.col("__d"), F.col("__s"), F.col("__k"))).select(*[c for c in df.columns if c != out], out)
 
 
 def mode_tuple(df: DataFrame, id_cols: list[str], attrs: list[str]) -> DataFrame:
@@ -107,4 +148,4 @@ def annotate(db: DirtyDatabase, policy: dict[str, Callable[[DataFrame, list[str]
     return db
 
 
-__all__ = ["annotate", "info_loss_by_counts", "mode_tuple", "prob_by_distance", "prob_by_edit_distance", "prob_by_info_loss", "prob_by_source", "prob_by_vector", "prob_given", "prob_uniform", "rank_in_cluster"]
+__all__ = ["annotate", "info_loss_by_arrays", "info_loss_by_counts", "info_loss_sized", "mode_tuple", "prob_by_custom_distance", "prob_by_distance", "prob_by_edit_distance", "prob_by_info_loss", "prob_by_source", "prob_by_vector", "prob_given", "prob_uniform", "rank_in_cluster"]

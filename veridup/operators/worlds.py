@@ -61,6 +61,24 @@ def enumerate_worlds(db: DirtyDatabase, relations: list[str] | None = None, max_
     return out, stride
 
 
+def world_picks():
+    """A table function (sizes array<int>) -> (world, entity, pick): which row each entity takes in every world. For
+    `spark.udtf.register`, or to be called with a literal; at most MAX_WORLDS worlds."""
+
+    class Picks:
+        def eval(self, sizes: list):
+            count = math.prod(sizes)
+            if count > MAX_WORLDS:
+                raise ValueError(f"more than {MAX_WORLDS} worlds")
+            for world in range(count):
+                rest = world
+                for entity, size in enumerate(sizes):
+                    yield world, entity, rest % size
+                    rest //= size
+
+    return F.udtf(Picks, returnType="world bigint, entity int, pick int")
+
+
 def world_probabilities(worlds: dict[str, DataFrame], db: DirtyDatabase) -> DataFrame:
     """(world, world_prob): the product of the probabilities of the rows in each world."""
     every = reduce(DataFrame.unionAll, [df.select("world", F.col(db[name].prob_col).cast("double").alias("p")) for name, df in worlds.items()])

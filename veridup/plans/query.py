@@ -101,7 +101,9 @@ def joined(q: SpjQuery, db: DirtyDatabase, shared: tuple[str, ...] = ()) -> Data
         for c in shared:
             right = right.withColumnRenamed(c, f"{alias}__{c}_")
         tests = [F.col(f"{x[0]}__{x[1]}") == F.col(f"{y[0]}__{y[1]}") for x, y in on] + [F.col(c) == F.col(f"{alias}__{c}_") for c in shared]
-        df = df.join(right, reduce(lambda a, b: a & b, tests)) if tests else df.crossJoin(right)
+        if not tests:
+            raise ValueError(f"no join predicate ties {alias} to the relations before it: their product is not computed")
+        df = df.join(right, reduce(lambda a, b: a & b, tests))
         df = df.drop(*[f"{alias}__{c}_" for c in shared])
         todo = [j for j in todo if j not in on]
         done.append(alias)

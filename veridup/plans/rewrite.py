@@ -7,6 +7,7 @@ for each entity and needed columns before it meets its parent, so that the sizes
 
 from __future__ import annotations
 
+import math
 from dataclasses import replace
 from functools import reduce
 
@@ -14,6 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import DirtyDatabase
+from ..operators.clustering import cluster_stats
 from .joingraph import JoinGraph, check_rewritable
 from .query import SpjQuery, flat_relation, joined, ordered, product_of, selected
 
@@ -102,6 +104,24 @@ def rewrite_factored(q: SpjQuery, db: DirtyDatabase, trusted_fks: bool = False,
     return ordered(q, out) if order else out
 
 
+#: From so many joined rows for each root row on, as the mean entity sizes have it, sums before joins pay for their shuffles.
+FACTORED_FROM = 27.0
+
+
+def multiplicity(q: SpjQuery, sizes: dict[str, float]) -> float:
+    """How many joined rows a root row meets when no filter drops any: the product of the other relations' mean entity sizes."""
+    return math.prod(max(1.0, sizes.get(r, 1.0)) for _, r in q.relations[1:])
+
+
+def rewrite_chosen(q: SpjQuery, db: DirtyDatabase, sizes: dict[str, float] | None = None, order: bool = True) -> DataFrame:
+    """The factored plan where entity sizes multiply enough, else the flat one; both give the same answers. sizes: the mean
+    entity size by relation, from cluster_stats; counted where not given."""
+    q = q.normalized()
+    if sizes is None:
+        sizes = {r: cluster_stats(db[r]).first()["mean_size"] or 1.0 for r in dict.fromkeys(r for _, r in q.relations)}
+    return rewrite_factored(q, db, order=order) if multiplicity(q, sizes) >= FACTORED_FROM else rewrite_group_sum(q, db, order=order)
+
+
 def complete_root_id(q: SpjQuery, db: DirtyDatabase) -> SpjQuery:
     """The query with the root's id added to its select list, if it lacks it."""
     q = q.normalized()

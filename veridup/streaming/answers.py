@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.distances import category
 from ..operators.probability import prob_by_info_loss
 
 ID = ("user_id", "event_type")
@@ -44,6 +45,17 @@ def without_repeats(events: DataFrame, key: str = "event_id", watermark: str = "
     return _watermarked(events, watermark).dropDuplicatesWithinWatermark([key])
 
 
+def streamed_summaries(events: DataFrame, attrs: list[str], window: str = "1 day", watermark: str | None = "1 hour") -> DataFrame:
+    """(window_start, user_id, event_type, attr, value, cnt): the counts that make up each entity's summary, kept in the
+    stream's state and added to as rows arrive, since summaries of disjoint rows merge by adding counts. Write it in
+    update or append mode; sizes are the counts of any one attribute."""
+    events = _watermarked(events, watermark)
+    cells = F.array(*[F.struct(F.lit(a).alias("attr"), category(a).alias("value")) for a in attrs])
+    rows = events.select("ts", *ID, F.explode(cells).alias("c"))
+    counts = rows.groupBy(F.window("ts", window).alias("w"), *ID, "c.attr", "c.value").agg(F.count("*").alias("cnt"))
+    return counts.select(F.col("w.start").cast("timestamp_ntz").alias("window_start"), *ID, "attr", "value", "cnt")
+
+
 def annotate_batches(events: DataFrame, attrs: list[str], sink: Callable[[DataFrame, int], None], checkpoint: str):
     """Starts a query that gives each micro-batch probabilities by information loss, per user, kind and day, and hands it on."""
 
