@@ -9,10 +9,10 @@ from pyspark.sql import functions as F
 
 from veridup import registry
 from veridup.functions import metrics
-from veridup.operators import baselines, clustering, probability
+from veridup.operators import baselines, clustering, probability, summary, worlds
 from veridup.plans import rewrite
 from veridup.plans.query import SpjQuery
-from veridup.sources import datagen, io, scratch
+from veridup.sources import datagen, io, scratch, workloads
 from veridup.streaming import answers as streaming
 
 SF = "/root/testdata/sf0.001"
@@ -111,10 +111,74 @@ def test_measures(spark):
     e = metrics.answer_error(a, b, ["k"]).first()
     assert (round(e["max_abs"], 9), e["missing"], e["extra"]) == (1.0, 1, 1)
     assert tuple(metrics.answer_quality(a, b, ["k"]).first()) == (0.5, 0.5)
-    steps = {r["step"]: r["seconds"] for r in metrics.offline_times(spark, SF, runs=1).collect()}
-    assert steps.keys() == {"propagate", "probability", "scan"} and min(steps.values()) > 0
-    sizes = metrics.sweep_size(spark, [SF, SF], ["f5"]).collect()
-    assert len(sizes) == 2 and all(r["lines"] == 6000 for r in sizes)
+    steps = [(r["relation"], r["step"]) for r in metrics.offline_times(spark, SF, (1,)).collect()]
+    assert sorted(steps) == sorted([(n, k) for n in datagen.ATTRIBUTES for k in ("probability", "scan")] + [("lineitem", "propagate"), ("orders", "propagate")])
+    assert metrics.sizes_beside(spark, "/root/testdata/sf0.01") == [SF, "/root/testdata/sf0.01"] and metrics.sizes_beside(spark, "/a/b") == ["/a/b"]
+    sizes = metrics.sweep_size(spark, metrics.sizes_beside(spark, "/root/testdata/sf0.01"), ["f5"]).collect()
+    assert [r["lines"] for r in sizes] == [6000, 60000] and len({r["slope"] for r in sizes}) == 1
+    plans = metrics.overhead(spark, SF, ["f5", "f10"]).collect()
+    assert len(plans) == 8 and all(r["ratio"] == 1 for r in plans if r["plan"] == "original")
+    assert len(metrics.sweep_inconsistency(spark, SF, "f5", (1, 2)).collect()) == 8
+
+
+@pytest.mark.parametrize("x", [3, 25])
+def test_information_loss_plans_agree(spark, x):
+    d = datagen.dirty_lineitem(spark.read.parquet(f"{SF}/lineitem.parquet"), x).withColumn("l_quantity", F.when(F.col("l_partkey") % 5 > 0, F.col("l_quantity")))
+    attrs = ["l_quantity", "l_returnflag", "l_shipdate"]
+    key = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]
+    rows = [sorted(map(tuple, f(d, ["l_eid"], attrs).select(*key, F.round("prob", 9)).collect())) for f in (probability.prob_by_info_loss, probability.info_loss_by_arrays, probability.info_loss_by_counts, probability.info_loss_sized)]
+    assert rows[0] == rows[1] == rows[2] == rows[3]
+
+
+def test_custom_distance(spark):
+    """A measure of one's own, in pandas; here the number of letters that differ in place, as the edit distance has it too."""
+    df = spark.createDataFrame([(1, "abc"), (1, "abc"), (1, "axc"), (2, "q"), (3, "ab"), (3, "cd")], "eid int, t string")
+
+    def differing(values, modes):
+        return (values.str.len() != modes.str.len()).astype(float) + [sum(x != y for x, y in zip(a, b)) for a, b in zip(values, modes)]
+
+    own, edit = (sorted(map(tuple, f.collect())) for f in (probability.prob_by_custom_distance(df, ["eid"], ["t"], differing), probability.prob_by_edit_distance(df, ["eid"], ["t"])))
+    assert own == edit and (1, "axc", 0.0) in own
+
+
+def test_rows_without_an_id(spark):
+    df = spark.createDataFrame([(1, "a"), (1, "b"), (None, "c"), (None, "d"), (None, "e")], "eid long, t string")
+    out = probability.prob_uniform(clustering.with_singletons(df, "eid"), ["eid"]).collect()
+    assert sorted((r["t"], r["prob"]) for r in out) == [("a", 0.5), ("b", 0.5), ("c", 1.0), ("d", 1.0), ("e", 1.0)]
+    assert len({r["eid"] for r in out}) == 4 and all(r["eid"] < 0 for r in out if r["t"] > "b")
+
+
+def test_world_picks(spark):
+    rows = {tuple(r) for r in worlds.world_picks()(F.array(F.lit(2), F.lit(1), F.lit(3))).collect()}
+    assert len(rows) == 18 and {(w, e): p for w, e, p in rows}[5, 2] == 2
+    assert len({tuple(sorted((e, p) for w, e, p in rows if w == k)) for k in range(6)}) == 6
+
+
+def test_chosen_plan(spark):
+    """Many sizes that multiply: sums before joins; else the flat plan. Products without a predicate are refused."""
+    db = datagen.dirty_tpch(spark, SF, 3)
+    sizes = dict.fromkeys(datagen.ATTRIBUTES, 3.0)
+    picked = {n: rewrite.multiplicity(workloads.QUERIES[n], sizes) >= rewrite.FACTORED_FROM for n in workloads.QUERIES}
+    assert [n for n, p in picked.items() if p] == ["f6"]
+    for name, form in (("f6", "factored"), ("f13", "id_completed")):
+        plans = [workloads.query(name, db, f, False, sizes)._jdf.queryExecution().optimizedPlan().toString() for f in ("chosen", form)]
+        assert plans[0].count("Aggregate") == plans[1].count("Aggregate") and plans[0].count("Join") == plans[1].count("Join")
+    assert rewrite.rewrite_chosen(registry.PAIRS, db).count() == rewrite.rewrite_group_sum(registry.PAIRS, db).count()
+    with pytest.raises(ValueError):
+        rewrite.rewrite_group_sum(SpjQuery((("o_eid", "o.o_eid"),), (("o", "orders"), ("c", "customer"))), db, strict=False)
+
+
+def test_streamed_summaries(spark, tmp_path):
+    """Counts kept by a stream over three batches equal the summary of all rows."""
+    source = tmp_path / "in"
+    spark.read.parquet(f"{SF}/events.parquet").repartition(3).write.parquet(str(source))
+    everything = spark.read.parquet(str(source))
+    events = spark.readStream.schema(everything.schema).option("maxFilesPerTrigger", 1).parquet(str(source))
+    query = streaming.streamed_summaries(events, ["value", "props"], watermark=None).writeStream.format("memory").queryName("summaries").outputMode("complete").trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "c")).start()
+    query.awaitTermination(120)
+    whole = summary.summarize_clusters(everything.withColumn("window_start", F.date_trunc("day", "ts")), ["window_start", "user_id", "event_type"], ["value", "props"])
+    columns = ["window_start", "user_id", "event_type", "attr", "value", "cnt"]
+    assert sorted(map(str, spark.table("summaries").select(columns).collect())) == sorted(map(str, whole.select(columns).collect()))
 
 
 @pytest.fixture(scope="module")
@@ -131,7 +195,7 @@ def plain(v):
     return v.replace(tzinfo=None).isoformat() if isinstance(v, datetime.datetime) else str(v)
 
 
-@pytest.mark.parametrize("name", sorted(n for n in registry.ORACLES if not n.startswith("f") or n in ("f2_prob", "f3_factored", "f3_prob", "f6_factored", "f9_printed", "f12_plain", "f13_factored")))
+@pytest.mark.parametrize("name", sorted(n for n in registry.ORACLES if not n.startswith("f") or n in ("f2_prob", "f3_factored", "f3_prob", "f6_factored", "f6_infoloss", "f6_plain", "f6_printed", "f9_printed", "f12_plain", "f13_factored", "f13_infoloss")))
 def test_query_against_sql(spark, duck, name):
     df = registry.QUERIES[name](spark, SF)
     columns = sorted(df.columns)
@@ -142,9 +206,8 @@ def test_query_against_sql(spark, duck, name):
     assert sorted("|".join(plain(r[c]) for c in columns) for r in df.collect()) == expected
 
 
-@pytest.mark.parametrize("name", sorted(n for n in registry.QUERIES if n not in registry.ORACLES and not n.startswith("m")))
-def test_query_runs(spark, name):
-    assert registry.QUERIES[name](spark, SF).count() > 0
+def test_only_timings_lack_sql():
+    assert {n for n in registry.QUERIES if n not in registry.ORACLES} == {"m2_offline_times", "m3_overhead", "m4_entity_size_f3", "m4_entity_size_f3_no_order", "m5_scale_up"}
 
 
 def test_no_query_runs_on_a_slice():
