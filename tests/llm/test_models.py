@@ -240,30 +240,82 @@ def test_licenses_against_lines(spark):
     assert sorted((r["doc_id"], r["license"]) for r in licenses.op3_license_compression(spark, SF).collect()) == expected
 
 
-def test_media_digests(docs, clashing, empty, awkward):
+def plain_mulaw(code):
+    code = ~code & 0xFF
+    size = (((code & 15) << 3) + 132 << (code >> 4 & 7)) - 132
+    return -size if code & 128 else size
+
+
+def plain_alaw(code):
+    code ^= 0x55
+    size, exponent = (code & 15) << 4, code >> 4 & 7
+    size = size + 8 if exponent == 0 else size + 264 << exponent - 1
+    return size if code & 128 else -size
+
+
+def plain_adpcm(data, block):
+    out = []
+    for at in range(0, len(data), block):
+        value, place = int.from_bytes(data[at : at + 2], "little", signed=True), min(88, data[at + 2])
+        out.append(value)
+        for byte in data[at + 4 : at + block]:
+            for code in (byte & 15, byte >> 4):
+                step = int(telephony.STEPS[place])
+                change = (step >> 3) + (step if code & 4 else 0) + (step >> 1 if code & 2 else 0) + (step >> 2 if code & 1 else 0)
+                value = max(-32768, min(32767, value - change if code & 8 else value + change))
+                place = max(0, min(88, place + int(telephony.MOVES[code & 7])))
+                out.append(value)
+    return out
+
+
+def crc_of(samples):
+    return zlib.crc32(b"".join(x.to_bytes(2, "little", signed=True) for x in samples))
+
+
+def plain_digests(text):
+    """All values of a text's medium, sample by sample."""
+    b = (text or "").encode()
+    p = b + b" " * (-len(b) % 192 or (0 if b else 192))
+    head = b"RIFF" + (4 + 8 + 18 + 8 + 4 + 8 + len(p) + len(p) % 2).to_bytes(4, "little") + b"WAVEfmt " + (18).to_bytes(4, "little")
+    head += b"".join(x.to_bytes(n, "little") for x, n in ((7, 2), (1, 2), (8000, 4), (8000, 4), (1, 2), (8, 2), (0, 2)))
+    medium = head + b"fact" + (4).to_bytes(4, "little") + len(p).to_bytes(4, "little") + b"data" + len(p).to_bytes(4, "little") + p
+    x = [plain_mulaw(c) for c in p]
+    twice = []
+    for k, v in enumerate(x):
+        around = [x[min(max(j, 0), len(x) - 1)] for j in range(k - 3, k + 5)]
+        twice += [v, max(-32768, min(32767, sum(int(w) * s for w, s in zip(telephony.HALFWAY, around)) + 2048 >> 12))]
+    changes = sum((a < 0) != (c < 0) for a, c in zip(x, x[1:]))
+    feature = f"n={len(x)} energy={sum(v * v for v in x)} sum={sum(x)} changes={changes} peak={max(map(abs, x))} pcm_crc32={crc_of(twice)}"
+    return len(b), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-16:]), len(medium), hashlib.sha256(medium).hexdigest(), feature, crc_of([plain_alaw(c) for c in p]), crc_of(plain_adpcm(p, 192))
+
+
+def test_media_digests(spark, docs, clashing, empty, awkward, sf_of):
+    """Every value against one computed sample by sample; the awkward texts but the longest, whose bytes alone are compared."""
+    short = [(i, t) for i, t in awkward if len(t or "") < 5000]
     for frame in (docs, clashing):
-        rows = telephony.media_digests(frame).collect()
-        expected = []
-        for i, t in awkward:
-            b = (t or "").encode()
-            p = b + b" " * (-len(b) % 192 or (0 if b else 192))
-            expected.append((str(i), len(b), len(p), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-16:])))
-        assert sorted((str(r["doc_id"]), *r[1:5]) for r in rows) == sorted(expected)
-        by_text = {}
-        for r in rows:
-            assert by_text.setdefault(r["payload_sha256"], (r["media_sha256"], r["feature"])) == (r["media_sha256"], r["feature"])
-    assert telephony.media_digests(empty).count() == 0
-
-
-def test_store_and_decode(docs, awkward):
-    media = telephony.store_texts(docs)
-    stored = {(r["doc_id"], bytes(r["medium"])) for r in media.collect()}
+        rows = [tuple(r) for r in telephony.media_digests(telephony.store_texts(frame)).collect()]
+        assert len(rows) == len(awkward)
+        found = sorted((r for r in rows if r[1] < 5000), key=str)
+        assert found == sorted(((i, *plain_digests(t)) for i, t in short), key=str)
+        (long,) = [r for r in rows if r[1] >= 5000]
+        b = next(t for _, t in awkward if len(t or "") >= 5000).encode()
+        assert long[1:5] == (len(b), len(p := b + b" " * (-len(b) % 192)), hashlib.sha256(p).hexdigest(), zlib.crc32(p[-16:]))
+    assert telephony.media_digests(telephony.store_texts(empty)).count() == 0
+    folder = sf_of(documents=docs)
+    assert sorted(map(str, telephony.op7_telephony_audio(spark, folder).collect())) == sorted(map(str, telephony.media_digests(telephony.store_texts(docs)).collect()))
+
+
+@pytest.mark.parametrize("coding", ["mulaw", "alaw", "adpcm"])
+def test_store_and_decode(docs, awkward, coding):
+    media = telephony.store_texts(docs, coding)
     out = telephony.decode_media(media).collect()
     assert sorted(bytes(r["payload"]) for r in out) == sorted(telephony.payload_of((t or "").encode()) for _, t in awkward)
-    for r in out[:3]:
+    expand = {"mulaw": lambda p: [plain_mulaw(c) for c in p], "alaw": lambda p: [plain_alaw(c) for c in p], "adpcm": lambda p: plain_adpcm(p, 192)}[coding]
+    for r in sorted(out, key=lambda r: len(r["payload"]))[:3]:
         with wave.open(io.BytesIO(bytes(r["pcm"]))) as w:
-            assert (w.getframerate(), w.getnframes(), w.getsampwidth()) == (16000, 2 * len(r["payload"]), 2)
-    assert len(stored) <= len(awkward)
+            samples = expand(bytes(r["payload"]))
+            assert (w.getframerate(), w.getnframes(), w.getsampwidth()) == (16000, 2 * len(samples), 2)
+            assert np.frombuffer(w.readframes(10**6), "<i2")[::2].tolist() == samples
     assert telephony.decode_media(docs.sparkSession.createDataFrame([(1, None)], "doc_id long, medium binary")).first()["pcm"] is None
 
 
@@ -281,18 +333,7 @@ def test_adpcm():
     """Decoding across blocks equals decoding sample by sample."""
     pick, block = random.Random(1), 64
     data = b"".join(bytes([pick.randrange(256), pick.randrange(256), pick.randrange(89), 0]) + bytes(pick.randrange(256) for _ in range(block - 4)) for _ in range(7))
-    expected = []
-    for at in range(0, len(data), block):
-        value, place = int.from_bytes(data[at : at + 2], "little", signed=True), data[at + 2]
-        expected.append(value)
-        for byte in data[at + 4 : at + block]:
-            for code in (byte & 15, byte >> 4):
-                step = int(telephony.STEPS[place])
-                change = (step >> 3) + (step if code & 4 else 0) + (step >> 1 if code & 2 else 0) + (step >> 2 if code & 1 else 0)
-                value = max(-32768, min(32767, value - change if code & 8 else value + change))
-                place = max(0, min(88, place + int(telephony.MOVES[code & 7])))
-                expected.append(value)
-    assert telephony.adpcm_decode(data, block).tolist() == expected
+    assert telephony.adpcm_decode(data, block).tolist() == plain_adpcm(data, block)
     tone = (np.sin(np.arange(121 * 5) / 9) * 9000).astype(np.int16)
     assert np.abs(telephony.adpcm_decode(telephony.adpcm_encode(tone, block), block).astype(int) - tone).mean() < 200
     kind, rate, size, back = telephony.parse_wave(telephony.wave(data, telephony.IMA_ADPCM, 8000, block))
