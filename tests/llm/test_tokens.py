@@ -4,9 +4,12 @@ import hashlib
 import zlib
 from collections import defaultdict
 
+import random
+
 import numpy as np
 from veridup import _tokenizer_assets as P
 import pytest
+import xxhash
 
 from veridup.llm import packing, pretokens, token_files, word_bpe
 from veridup.llm.common import scratch_path
@@ -21,7 +24,13 @@ def library_ids(name, texts):
 
 
 def ordered(rows):
-    return sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1] or ""))
+    """By id, then by the hash that Spark gives the text, then by text; nulls first."""
+
+    def hashed(text):
+        h = 42 if text is None else xxhash.xxh64_intdigest(text.encode(), 42)
+        return h - (1 << 64) if h >> 63 else h
+
+    return sorted(rows, key=lambda r: (-(2**63) if r[0] is None else r[0], hashed(r[1]), r[1] or ""))
 
 
 @pytest.mark.parametrize(("name", "lead"), [("byte_bpe_50k.json", True), ("word_bpe_49k.json", False)])
@@ -120,6 +129,27 @@ def test_token_files(spark, docs, awkward):
     assert token_files.row_of(folder, name, last)[1].true_count == total - 64 * last
 
 
+@pytest.mark.parametrize("total", [1, 31, 32, 33, 160, 163, 200])
+def test_any_row(tmp_path, total):
+    """By its number, wherever it lies, as a view of the mapped file; beyond the last there is none."""
+    folder, pick = f"file://{tmp_path}", random.Random(total)
+    writer, ids = token_files.StreamWriter(folder, 8, 40_000, rows=4), np.arange(1, total + 1)
+    at = 0
+    while at < total:
+        n = pick.randint(0, 70)
+        writer.add(at, ids[at : at + n])
+        at += n
+    name, written = writer.close()
+    assert written == total
+    for row in range(-(-total // 8)):
+        found, mask = token_files.row_of(folder, name, row)
+        own = ids[8 * row : 8 * row + 8]
+        assert not found.flags.owndata and found[: len(own)].tolist() == own.tolist() and mask.to_pylist() == [True] * len(own) + [False] * (8 - len(own))
+    for row in (-(-total // 8), -(-total // 8) + 100):
+        with pytest.raises(IndexError):
+            token_files.row_of(folder, name, row)
+
+
 def test_empty_tables(spark, empty):
     assert packing.pack(empty).count() == 0
     assert word_bpe.encode_corpus(empty, P.path("byte_bpe_50k.tiktoken"), P.PATTERN).count() == 0

@@ -2,14 +2,16 @@
 
 A file holds the ids of a run of documents in ascending doc_id order, one after the other, cut into rows of `width`
 ids: a fixed-size list of unsigned 16- or 32-bit ids and a fixed-size list of mask bits (false: padding, which only
-the file's last row has). Both children are plain buffers, so a memory-mapped file gives any row, or any document
-through its position, without copying. A second stream file beside it lists doc_id, start and length of its documents.
+the file's last row has). Both children are plain buffers, and every batch but the last two holds equally many rows and so
+takes equally many bytes: the place of any row in the file follows from its number, and a memory-mapped file gives it
+without reading or copying others. A second stream file beside it lists doc_id, start and length of its documents.
 
 Writing: documents are range-partitioned by doc_id and sorted; a task streams its partition into one file, under a
 name of its own attempt, and reports it only when it is closed, so a lost or repeated task leaves no half-read file.
 
-Nulls: a null text is an empty one; null doc_ids come first. Repeated doc_ids follow each other, ordered by text. An
-empty table gives no file and no row. Other columns of the input are not read.
+Nulls: a null text is an empty one; null doc_ids come first. Repeated doc_ids follow each other, ordered by a hash of the
+text, then by the text, wherever ranges part them. Texts of any length are written whole; a task holds a batch of rows and
+one document. An empty table gives no file and no row. Other columns of the input are not read.
 """
 
 from __future__ import annotations
@@ -62,7 +64,8 @@ class StreamWriter:
         self.n_pending += len(ids)
         self.total += len(ids)
         if self.n_pending >= self.width * self.rows:
-            self._flush(self.n_pending // self.width * self.width)
+            step = self.width * self.rows
+            self._flush(self.n_pending // step * step)
 
     def _flush_docs(self) -> None:
         self.index.write_batch(pa.record_batch([pa.array(c, pa.int64()) for c in self.docs], schema=INDEX))
@@ -119,15 +122,30 @@ def documents_of(folder: str, name: str) -> Iterator[tuple[int | None, int, np.n
 
 
 def row_of(folder: str, name: str, row: int) -> tuple[np.ndarray, pa.Array]:
-    """Ids and mask of one row, by its number: views of the mapped file; the batches before it are skipped unread."""
+    """Ids and mask of one row, by its number: views of the mapped file. The bytes of the first batch tell where the row's own
+    batch begins; no other is read."""
     fs, base = pafs.FileSystem.from_uri(folder)
-    for batch in pa.ipc.open_stream(_opened(fs, f"{base}/{name}.ids.arrows")):
-        if row < batch.num_rows:
-            ids, mask = batch.column(0), batch.column(1)
-            width = ids.type.list_size
-            return ids.flatten().slice(row * width, width).to_numpy(zero_copy_only=True), mask.flatten().slice(row * width, width)
-        row -= batch.num_rows
-    raise IndexError(row)
+    source = _opened(fs, f"{base}/{name}.ids.arrows")
+    schema = pa.ipc.read_schema(pa.ipc.read_message(source))
+    start, at = source.tell(), row
+    try:
+        batch = pa.ipc.read_record_batch(pa.ipc.read_message(source), schema)
+        size, rows = source.tell() - start, batch.num_rows
+        if row >= rows:
+            if start + row // rows * size >= source.size():
+                raise IndexError(row)
+            source.seek(start + row // rows * size)
+            batch, at = pa.ipc.read_record_batch(pa.ipc.read_message(source), schema), row % rows
+            if at >= batch.num_rows:  # what is left of a file makes two small batches
+                at -= batch.num_rows
+                batch = pa.ipc.read_record_batch(pa.ipc.read_message(source), schema)
+    except (EOFError, pa.ArrowInvalid):
+        raise IndexError(row) from None
+    if not 0 <= at < batch.num_rows:
+        raise IndexError(row)
+    ids, mask = batch.column(0), batch.column(1)
+    width = ids.type.list_size
+    return ids.flatten().slice(at * width, width).to_numpy(zero_copy_only=True), mask.flatten().slice(at * width, width)
 
 
 def write_token_files(docs: DataFrame, folder: str, tokenizer_path: str, blank_leads: bool, vocabulary: int, partitions: int | None = None, width: int = WIDTH, end_id: int = END_ID) -> DataFrame:
@@ -148,7 +166,7 @@ def write_token_files(docs: DataFrame, folder: str, tokenizer_path: str, blank_l
             name, total = out.close()
             yield pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int32()), "name": [name], "n_tokens": pa.array([total], pa.int64())})
 
-    dealt = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).repartitionByRange(n, "doc_id", F.xxhash64("text")).sortWithinPartitions("doc_id", "text").withColumn("part", F.spark_partition_id())
+    dealt = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).repartitionByRange(n, "doc_id", F.xxhash64("text")).sortWithinPartitions("doc_id", F.xxhash64("text"), "text").withColumn("part", F.spark_partition_id())
     return written(dealt.mapInArrow(write, "part int, name string, n_tokens long"), "manifest")
 
 
