@@ -3,6 +3,7 @@
 import hashlib
 import io
 import random
+import time
 import wave
 import zlib
 
@@ -233,6 +234,41 @@ def test_short_notice_below_similar_wording():
         assert [(x[0], x[3]) for x in scanner.scan(block)] == [(name, 0)]
 
 
+def test_long_blocks_in_windows():
+    """Thousands of notices in one block: all found, where they are, in time that grows with their number."""
+    pick, names = random.Random(4), sorted(licenses.TEMPLATES)
+    took = []
+    for many in (200, 2000):
+        chosen = [pick.choice(names) for _ in range(many)]
+        texts = [licenses.TEMPLATES[n] + " " + " ".join(f"filler{pick.randrange(10**6)}" for _ in range(pick.randint(3, 9))) for n in chosen]
+        ends = np.cumsum([len(licenses.words_of(t)) for t in texts])
+        began = time.perf_counter()
+        found = licenses.LicenseScanner(licenses.TEMPLATES).scan("\n".join(texts))
+        took.append(time.perf_counter() - began)
+        want = sorted(zip([0, *ends[:-1].tolist()], chosen))
+        exact = sorted((x[-1], x[0]) for x in found if x[3] == 0)
+        assert len(exact) == many and [a for a, _ in exact] == [a for a, _ in want]
+        assert sum(a != b for (_, a), (_, b) in zip(exact, want)) == 0
+    assert took[1] < 20 * took[0] + 2
+
+
+@pytest.mark.parametrize("seed", [1, 2])
+def test_changed_wording_against_counting(spark, seed):
+    """Words dropped from, added to or changed in notices are counted as they were made."""
+    pick = random.Random(seed)
+    for name in ("MIT-text", "BSD-2-text", "ISC-text"):
+        if name not in licenses.TEMPLATES:
+            continue
+        words = licenses.words_of(licenses.TEMPLATES[name])
+        gone, new, other = (sorted(pick.sample(range(5, len(words) - 5), 3)) for _ in range(3))
+        dropped = [w for k, w in enumerate(words) if k not in gone]
+        added = [x for k, w in enumerate(words) for x in ([f"extra{k}", w] if k in new else [w])]
+        changed = [f"other{k}" if k in other else w for k, w in enumerate(words)]
+        for made, missing, more in ((dropped, [words[k] for k in gone], []), (added, [], [f"extra{k}" for k in new]), (changed, [words[k] for k in other], [f"other{k}" for k in other])):
+            (x,) = [x for x in licenses.LicenseScanner(licenses.TEMPLATES).scan("before this " + " ".join(made) + " and after") if x[0] == name]
+            assert x[3] == 3 and sorted(x[4].split()) == sorted(missing) and sorted(x[5].split()) == sorted(more)
+
+
 def test_licenses_against_lines(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text").collect()
     notices = {v: k for k, v in licenses.TEMPLATES.items()}

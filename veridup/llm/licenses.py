@@ -7,11 +7,14 @@ wording: template and block are aligned word by word, and the words missing, add
 is found where these are at most a fifth of its words; where found templates overlap, the one with fewer differences
 stays, then the one that covers more words.
 
-Each distinct block is judged once by a worker, which remembers a bounded number of them, so that a notice repeated in
-a third of all documents costs a look-up; nothing is shuffled.
-
-Nulls: null and empty texts have no blocks; null doc_ids are carried. Repeated rows are scanned each. An empty table
-gives an empty result. Other columns are not read.
+Long blocks are judged in windows that overlap by more than the longest notice, so the work grows with a text's length
+and each notice lies whole in some window. Of findings that overlap the one with fewer differences stays. Each distinct
+window is judged once by a worker, which remembers a bounded number of them, so that a notice repeated in a third of all
+documents costs a look-up; nothing is shuffled.
+
+Nulls: null and empty texts have no blocks; null doc_ids are carried. Texts of any length are scanned whole. Repeated rows
+are scanned each. Templates that match equally well are ranked by the words they cover, then by name. An empty table gives an
+empty result. Other columns are not read.
 """
 
 from __future__ import annotations
@@ -137,6 +140,20 @@ class LicenseScanner:
     def scan(self, block: str) -> list[tuple[str, int, int, int, str, str, int]]:
         """(license, bytes saved, matched words, differences, missing, added, first word) of each template found in a block."""
         words = words_of(block)
+        overlap = 2 * max(map(len, self.words.values())) + 2
+        if len(words) <= 4 * overlap:
+            return [x[2:] for x in self.judged(words)]
+        found = []
+        for at in range(0, len(words) - overlap, 3 * overlap):
+            found += [(rank, end + at, *rest, begin + at) for rank, end, *rest, begin in self.judged(words[at : at + 4 * overlap])]
+        kept: list[tuple] = []
+        for x in sorted(set(found), key=lambda x: (*x[0], x[-1])):
+            if all(x[1] <= y[-1] or y[1] <= x[-1] for y in kept):
+                kept.append(x)
+        return [x[2:] for x in sorted(kept, key=lambda x: x[-1])]
+
+    def judged(self, words: list[str]) -> list[tuple]:
+        """(rank, end, *finding) of the templates found among some words, by their first word."""
         key = " ".join(words)
         if key in self.known:
             return self.known[key]
@@ -145,8 +162,8 @@ class LicenseScanner:
             best = None
             for saved, name in self.reductions(" ".join(rest)) if rest else ():
                 template = self.words[name]
-                if saved <= 0:
-                    continue
+                if saved <= 0 and not found:
+                    continue  # beside a found notice, whose wording the words repeat by themselves, all are confirmed
                 matched, begin, end, missing, added = self.align(template, rest)
                 differences = max(len(missing), len(added)) if missing and added else len(missing) + len(added)
                 if matched and differences <= TOLERANCE * len(template):
@@ -156,7 +173,7 @@ class LicenseScanner:
             if not best:
                 break
             rank, saved, matched, differences, missing, added, begin, end = best
-            found.append((rank[2], saved, matched, differences, " ".join(missing), " ".join(added), begin))
+            found.append((rank, end, rank[2], saved, matched, differences, " ".join(missing), " ".join(added), begin))
             rest[begin:end] = ["\0"] * (end - begin)  # a found notice is spent; what stands around may hold another
         found.sort(key=lambda x: x[-1])
         if len(self.known) >= REMEMBERED:
