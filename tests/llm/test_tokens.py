@@ -94,6 +94,32 @@ def test_word_bpe(docs, clashing, awkward):
     assert sorted(bytes(r["decoded"]) for r in decoded) == sorted((t or "").encode() for _, t in awkward)
 
 
+def test_join_with_token_bytes():
+    path = P.path("byte_bpe_50k.tiktoken")
+    table, known = word_bpe.token_bytes(path), {r: t for t, r in word_bpe.load_ranks(path).items()}
+    pick = random.Random(8)
+    ids = [pick.choice(sorted(known)) for _ in range(5000)]
+    assert word_bpe.joined_bytes(table, np.array(ids, "<u4").tobytes()) == b"".join(known[k] for k in ids)
+    assert word_bpe.joined_bytes(table, b"") == b""
+    for wrong in (len(table), 2**32 - 1, *[k for k in range(len(table)) if k not in known][:1]):
+        with pytest.raises(KeyError):
+            word_bpe.joined_bytes(table, np.array([5, wrong], "<u4").tobytes())
+
+
+def test_parts_follow_the_input(spark, docs):
+    own = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    assert word_bpe.parts_for(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")) == own
+
+    class Plan:
+        def __getattr__(self, name):
+            return (lambda: str(10**12)) if name == "toString" else (lambda: self)
+
+    class Big:
+        sparkSession, _jdf = spark, Plan()
+
+    assert word_bpe.parts_for(Big()) == -(-(10**12) // word_bpe.PART_BYTES)
+
+
 def test_integers_round_trip():
     x = np.array([0, 1, 127, 128, 16383, 16384, 2**21, 2**28 - 1, 2**32 - 1, 5] * 300)
     assert (word_bpe.unpack_ints(word_bpe.pack_ints(x), step=64) == x).all()

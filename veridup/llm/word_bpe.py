@@ -4,12 +4,12 @@ Documents are split into pre-tokens with their positions, kept per block of docu
 once and each document as the places of its words in that list. Each block's list is dealt into parts by the words'
 hash and shuffled by part, so that a distinct word of the whole corpus is encoded exactly once, however many blocks
 hold it; the ids go back to the blocks, which reassemble their documents by position. A frequent word travels once for
-each block, not for each occurrence. A task holds the distinct words of its part: their number is that of the corpus
-divided by the number of shuffle partitions, which grows with the input. Decoding looks up every id in the table of token bytes, whose size is that of the
-vocabulary, and concatenates.
+each block, not for each occurrence. A task holds the distinct words of its part; the number of parts grows with the bytes of
+the input, so a part does not. Decoding joins ids with the token-byte table, (rank, bytes): its size is that of the vocabulary,
+so it goes to every task, and a batch of ids is joined by position in one Arrow operation, which also lays the bytes end to end.
 
-Nulls: a null text is an empty one, with no ids; null doc_ids are carried. Repeated rows are encoded each. An empty
-table gives an empty result. Other columns of the input are not read.
+Nulls: a null text is an empty one, with no ids; null doc_ids are carried. A text of any length lies whole in one block, which
+closes after it. Repeated rows are encoded each. An empty table gives an empty result. Other columns of the input are not read.
 """
 
 from __future__ import annotations
@@ -26,10 +26,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import read, written
+from .common import read, worker_memo, written
 
 #: A block closes when its texts reach so many characters.
 BLOCK_CHARS = 30_000_000
+#: Input bytes for each part of the distinct words.
+PART_BYTES = 64 << 20
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -37,15 +39,13 @@ def load_ranks(path: str) -> dict[bytes, int]:
         return {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, f)}
 
 
-_ENCODINGS: dict[tuple[str, str], object] = {}
-
-
 def encoding(path: str, pattern: str):
     import tiktoken
 
-    if (path, pattern) not in _ENCODINGS:
-        _ENCODINGS[path, pattern] = tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=load_ranks(path), special_tokens={})
-    return _ENCODINGS[path, pattern]
+    memo = worker_memo("bpe")
+    if (path, pattern) not in memo:
+        memo[path, pattern] = tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=load_ranks(path), special_tokens={})
+    return memo[path, pattern]
 
 
 def pack_ints(x: np.ndarray) -> bytes:
@@ -197,8 +197,15 @@ def reassemble(blocks: DataFrame, encoded: DataFrame, finish, schema: str, kinds
     return left.groupBy("block").cogroup(encoded.groupBy("block")).applyInArrow(join, schema)
 
 
+def parts_for(docs: DataFrame) -> int:
+    """As many as the session's shuffle partitions, and one for each PART_BYTES that the plan's statistics tell of."""
+    size = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    own = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return max(own, min(100_000, -(-size // PART_BYTES)) if size < 1 << 60 else own)
+
+
 def _blocks(docs: DataFrame, ranks: str, pattern: str) -> tuple[DataFrame, DataFrame]:
-    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    parts = parts_for(docs)
     blocks = written(split_blocks(docs, pattern, parts), "word-blocks")
     return blocks, encode_distinct(blocks, ranks, pattern, parts)
 
@@ -208,35 +215,46 @@ def encode_corpus(docs: DataFrame, ranks: str, pattern: str) -> DataFrame:
     return reassemble(*_blocks(docs, ranks, pattern), lambda: lambda doc_id, ids: (doc_id, ids), "doc_id long, ids binary", [pa.int64(), pa.binary()])
 
 
-class Decoder:
-    """The table of token bytes, and its look-up."""
-
-    def __init__(self, ranks: str):
-        self.table = {rank: token for token, rank in load_ranks(ranks).items()}
-
-    def decode(self, ids: bytes) -> bytes:
-        """The bytes that ids stand for; an id without a token raises KeyError."""
-        return b"".join(map(self.table.__getitem__, np.frombuffer(ids, "<u4").tolist()))
+def token_bytes(ranks: str) -> pa.Array:
+    """The token-byte table: at each rank its bytes, null where the vocabulary has no token."""
+    known = load_ranks(ranks)
+    out: list[bytes | None] = [None] * (max(known.values(), default=-1) + 1)
+    for token, rank in known.items():
+        out[rank] = token
+    return pa.array(out, pa.large_binary())
 
 
-_DECODERS: dict[str, Decoder] = {}
+def joined_bytes(table: pa.Array, ids: bytes) -> bytes:
+    """The bytes that little-endian unsigned 32-bit ids stand for, end to end; an id without a token raises KeyError."""
+    wanted = np.frombuffer(ids, "<u4")
+    if not len(wanted):
+        return b""
+    if int(wanted.max()) >= len(table):
+        raise KeyError(int(wanted.max()))
+    found = table.take(pa.array(wanted))
+    if found.null_count:
+        raise KeyError(int(wanted[found.is_null().to_numpy(zero_copy_only=False)][0]))
+    _, ends, data = found.buffers()
+    return data.slice(0, int(np.frombuffer(ends, "<i8")[len(found)])).to_pybytes()
 
 
-def decoder(ranks: str) -> Decoder:
-    if ranks not in _DECODERS:
-        _DECODERS[ranks] = Decoder(ranks)
-    return _DECODERS[ranks]
+def token_table(ranks: str) -> pa.Array:
+    """One table per worker process."""
+    memo = worker_memo("bpe")
+    if ranks not in memo:
+        memo[ranks] = token_bytes(ranks)
+    return memo[ranks]
 
 
 def decode_corpus(tokens: DataFrame, ranks: str) -> DataFrame:
     """(doc_id, ids, decoded) from (doc_id, ids)."""
 
     def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        look_up = decoder(ranks).decode
+        table = token_table(ranks)
         for batch in batches:
             for at in range(0, batch.num_rows, 128):
                 part = batch.slice(at, 128)
-                out = [look_up(ids) if ids is not None else None for ids in part.column(1).to_pylist()]
+                out = [joined_bytes(table, ids) if ids is not None else None for ids in part.column(1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(out, pa.binary())], ["doc_id", "ids", "decoded"])
 
     return tokens.select("doc_id", "ids").mapInArrow(decode, "doc_id long, ids binary, decoded binary")
@@ -246,8 +264,8 @@ def round_trip_digests(docs: DataFrame, ranks: str, pattern: str) -> DataFrame:
     """(doc_id, n_tokens, ids_sha256, decoded_sha256): documents are decoded and digested where they are put together."""
 
     def finish():
-        look_up = decoder(ranks).decode
-        return lambda doc_id, ids: (doc_id, len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(look_up(ids)).hexdigest())
+        table = token_table(ranks)
+        return lambda doc_id, ids: (doc_id, len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(joined_bytes(table, ids)).hexdigest())
 
     return reassemble(*_blocks(docs, ranks, pattern), finish, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string", [pa.int64(), pa.int64(), pa.string(), pa.string()])
 
