@@ -112,7 +112,7 @@ def test_parts_follow_the_input(spark, docs):
 
     class Plan:
         def __getattr__(self, name):
-            return (lambda: str(10**12)) if name == "toString" else (lambda: self)
+            return (lambda: 10**12) if name == "sizeInBytes" else (lambda: self)
 
     class Big:
         sparkSession, _jdf = spark, Plan()

@@ -199,7 +199,7 @@ def reassemble(blocks: DataFrame, encoded: DataFrame, finish, schema: str, kinds
 
 def parts_for(docs: DataFrame) -> int:
     """As many as the session's shuffle partitions, and one for each PART_BYTES that the plan's statistics tell of."""
-    size = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     own = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     return max(own, min(100_000, -(-size // PART_BYTES)) if size < 1 << 60 else own)
 
