@@ -45,6 +45,7 @@ def main() -> None:
     )
     spark.sparkContext.setLogLevel("ERROR")
     queries: dict[str, float] = {}
+    sizes = dict.fromkeys(ATTRIBUTES, 3.0)
     began = time.perf_counter()
     with tempfile.TemporaryDirectory() as folder:
         db = dirty_tpch(spark, sf_dir, 3, how="infoloss")
@@ -53,8 +54,11 @@ def main() -> None:
         queries["annotate_all"] = time.perf_counter() - took
         stored = bucketed_db(spark, db)
         for name in workloads.QUERIES:
-            for form, label in (("original", "original"), ("id_completed", "prob"), ("factored", "factored")):
-                make = lambda: workloads.query(name, stored, form)
+            for form, label in (("original", "original"), ("id_completed", "prob"), ("factored", "factored"), ("chosen", "chosen")):
+                if form == "chosen" and multiplicity(workloads.QUERIES[name], sizes) < FACTORED_FROM:
+                    queries[f"{name}_chosen"] = queries[f"{name}_prob"]  # the same plan
+                    continue
+                make = lambda: workloads.query(name, stored, form, sizes=sizes)
                 scan_seconds(make())
                 queries[f"{name}_{label}"] = median(scan_seconds(make()) for _ in range(runs))
         for x in (1, 5, 25):
@@ -67,11 +71,9 @@ def main() -> None:
         for r in sweep_size(spark, sizes_beside(spark, sf_dir), list(workloads.QUERIES)).collect():
             queries[f"scale_{r['query']}_{r['dir'].rpartition('/')[2]}"] = r["seconds"]
             slopes[f"slope_{r['query']}"] = round(r["slope"], 3)
-    sizes = dict.fromkeys(ATTRIBUTES, 3.0)
-    chosen = {n: "factored" if multiplicity(q, sizes) >= FACTORED_FROM else "prob" for n, q in workloads.QUERIES.items()}
     ratios = {f"ratio_{n}": round(queries[f"{n}_prob"] / queries[f"{n}_original"], 3) for n in workloads.QUERIES}
     ratios |= {f"ratio_{n}_factored": round(queries[f"{n}_factored"] / queries[f"{n}_original"], 3) for n in workloads.QUERIES}
-    ratios |= {f"ratio_{n}_chosen": round(queries[f"{n}_{form}"] / queries[f"{n}_original"], 3) for n, form in chosen.items()} | slopes
+    ratios |= {f"ratio_{n}_chosen": round(queries[f"{n}_chosen"] / queries[f"{n}_original"], 3) for n in workloads.QUERIES} | slopes
     total = sum(v for k, v in queries.items() if k.endswith("_prob"))
     print(json.dumps({"metric": "rewritten_workloads_total", "value": round(total, 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in queries.items()}, "ratios": ratios, "sf": sf_dir, "cpus": int(cpus), "wall": round(time.perf_counter() - began, 1)}))
     spark.stop()

@@ -157,12 +157,13 @@ def test_world_picks(spark):
 def test_chosen_plan(spark):
     """Many sizes that multiply: sums before joins; else the flat plan. Products without a predicate are refused."""
     db = datagen.dirty_tpch(spark, SF, 3)
-    sizes = dict.fromkeys(datagen.ATTRIBUTES, 3.0)
+    sizes = dict.fromkeys(datagen.ATTRIBUTES, 5.0)
     picked = {n: rewrite.multiplicity(workloads.QUERIES[n], sizes) >= rewrite.FACTORED_FROM for n in workloads.QUERIES}
     assert [n for n, p in picked.items() if p] == ["f6"]
-    for name, form in (("f6", "factored"), ("f13", "id_completed")):
-        plans = [workloads.query(name, db, f, False, sizes)._jdf.queryExecution().optimizedPlan().toString() for f in ("chosen", form)]
-        assert plans[0].count("Aggregate") == plans[1].count("Aggregate") and plans[0].count("Join") == plans[1].count("Join")
+    count = {(n, f): workloads.query(n, db, f, False, sizes)._jdf.queryExecution().optimizedPlan().toString().count("Aggregate [") for n in ("f6", "f13") for f in ("chosen", "factored", "id_completed")}
+    # The widest workload sums its parts, which only filter, and its answers; the flat plan the answers alone.
+    assert count["f6", "id_completed"] == 1 and count["f6", "chosen"] == 2 < count["f6", "factored"]
+    assert count["f13", "chosen"] == count["f13", "id_completed"]
     assert rewrite.rewrite_chosen(registry.PAIRS, db).count() == rewrite.rewrite_group_sum(registry.PAIRS, db).count()
     with pytest.raises(ValueError):
         rewrite.rewrite_group_sum(SpjQuery((("o_eid", "o.o_eid"),), (("o", "orders"), ("c", "customer"))), db, strict=False)

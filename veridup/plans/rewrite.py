@@ -54,8 +54,9 @@ def rewrite_sql(q: SpjQuery, db: DirtyDatabase, strict: bool = True) -> str:
     return text + (f"\nLIMIT {q.limit}" if q.limit is not None else "")
 
 
-def rewrite_factored(q: SpjQuery, db: DirtyDatabase, trusted_fks: bool = False, order: bool = True) -> DataFrame:
-    """The factored plan of a rewritable query. With trusted_fks (every foreign key resolves, see validate) relations that
+def rewrite_factored(q: SpjQuery, db: DirtyDatabase, trusted_fks: bool = False, order: bool = True, with_columns: bool = True) -> DataFrame:
+    """The factored plan of a rewritable query. Without `with_columns` only those branches of the join tree are summed early
+    that give no column, and so shrink to one row for each entity; the others are joined row by row. With trusted_fks (every foreign key resolves, see validate) relations that
     neither filter nor give columns, and have no such relation below, are not read at all: an entity's rows sum to 1."""
     q = q.normalized()
     verdict = check_rewritable(q, db)
@@ -89,10 +90,13 @@ def rewrite_factored(q: SpjQuery, db: DirtyDatabase, trusted_fks: bool = False,
             sub, cols = rows(child)
             id_names = [f"{b}__{c}" for c in key]
             stored = len(child) == 1 and not graph.children(child) and db[dict(q.relations)[b]].bucketed
-            if cols and not stored:
+            if cols and with_columns and not stored:
                 # Dealt by id alone, the sums and the join that follows share one shuffle; a table bucketed by id needs none.
                 sub = sub.repartition(*id_names)
-            message = sub.groupBy(*dict.fromkeys([*id_names, *cols])).agg(F.sum("__w").alias(f"__w_{b}"))
+            if cols and not with_columns:
+                message = sub.select(*dict.fromkeys([*id_names, *cols]), F.col("__w").alias(f"__w_{b}"))
+            else:
+                message = sub.groupBy(*dict.fromkeys([*id_names, *cols])).agg(F.sum("__w").alias(f"__w_{b}"))
             # Other equalities of the two relations' columns only filter; their columns travel with the message.
             df = df.join(message.withColumnsRenamed({n: f"__id_{n}" for n in id_names}), reduce(lambda p, r: p & r, [F.col(f"{a}__{f}") == F.col(f"__id_{n}") for f, n in zip(fk, id_names)]))
             df = df.withColumn("__w", F.col("__w") * F.col(f"__w_{b}")).withColumns({n: F.col(f"__id_{n}") for n in id_names if n in cols})
@@ -104,8 +108,9 @@ def rewrite_factored(q: SpjQuery, db: DirtyDatabase, trusted_fks: bool = False,
     return ordered(q, out) if order else out
 
 
-#: From so many joined rows for each root row on, as the mean entity sizes have it, sums before joins pay for their shuffles.
-FACTORED_FROM = 27.0
+#: From so many joined rows for each root row on, as the mean entity sizes have it, sums before joins pay for themselves: measured
+#: on the widest workload, they were slower at 81, alike at 256 and faster at 625.
+FACTORED_FROM = 500.0
 
 
 def multiplicity(q: SpjQuery, sizes: dict[str, float]) -> float:
@@ -114,12 +119,13 @@ def multiplicity(q: SpjQuery, sizes: dict[str, float]) -> float:
 
 
 def rewrite_chosen(q: SpjQuery, db: DirtyDatabase, sizes: dict[str, float] | None = None, order: bool = True) -> DataFrame:
-    """The factored plan where entity sizes multiply enough, else the flat one; both give the same answers. sizes: the mean
-    entity size by relation, from cluster_stats; counted where not given."""
+    """The flat plan, or where entity sizes multiply enough the plan that first sums branches without columns, where a sum is
+    sure to shrink what is joined; all give the same answers. sizes: the mean entity size by relation, from cluster_stats;
+    counted where not given."""
     q = q.normalized()
     if sizes is None:
         sizes = {r: cluster_stats(db[r]).first()["mean_size"] or 1.0 for r in dict.fromkeys(r for _, r in q.relations)}
-    return rewrite_factored(q, db, order=order) if multiplicity(q, sizes) >= FACTORED_FROM else rewrite_group_sum(q, db, order=order)
+    return rewrite_factored(q, db, order=order, with_columns=False) if multiplicity(q, sizes) >= FACTORED_FROM else rewrite_group_sum(q, db, order=order)
 
 
 def complete_root_id(q: SpjQuery, db: DirtyDatabase) -> SpjQuery:
