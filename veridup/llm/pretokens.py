@@ -32,13 +32,13 @@ class ChunkEncoder:
     each distinct chunk is encoded once per worker by the `tokenizers` library; a text with runs of white space, tabs
     or rarer blanks is encoded whole. A chunk of letters and closing signs is put together from the ids of its letters
     and those of its signs, so that a word is encoded once whatever follows it.
-    The memos hold at most `room` entries of at most 40 characters, some 60 MB, and start anew when full, so memory stays bounded.
+    The memos hold at most `room` entries of at most 40 characters, some 100 MB, and start anew when full, so memory stays bounded.
 
     `blank_leads` says whether a blank belongs to the chunk that follows it (byte-level vocabularies) or is dropped;
     in the latter case the tokenizer must fold case, and ASCII words are looked up in lower case.
     """
 
-    def __init__(self, path: str, blank_leads: bool, room: int = 400_000):
+    def __init__(self, path: str, blank_leads: bool, room: int = 700_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
