@@ -10,15 +10,17 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.components import connected_components
-from ..sources.scratch import BATCH_ROWS, remove, scratch_path, scratch_root, written
+from ..sources.scratch import BATCH_BYTES, BATCH_ROWS, BYTES_SETTING, remove, scratch_path, scratch_root, written
 
 #: Null document ids count as one id below all others.
 LOWEST = -(2**63)
 
 
 def ship(spark: SparkSession) -> None:
-    """Gives executors this package, once for each application; they need not have it installed."""
+    """Gives executors this package, once for each application; they need not have it installed. Rows may hold whole texts, so
+    from here on the session hands Python batches of a few megabytes."""
     sc = spark.sparkContext
+    spark.conf.set(BYTES_SETTING, str(BATCH_BYTES))
     if getattr(sc, "_veridup_shipped", False):
         return
     package = Path(__file__).resolve().parent.parent
