@@ -265,6 +265,25 @@ def test_vectors(spark, per_pivot, block):
     assert sorted(map(tuple, found.collect())) == brute_vectors(rows)
 
 
+@pytest.mark.parametrize("spread", [0.001, 0.02, 0.06])
+def test_dense_clump(spark, spread):
+    """Thousands of near-equal vectors: right links, and what is compared grows with the fringe, not with the square of the clump."""
+    draw = np.random.default_rng(6)
+    middle, second = draw.normal(size=(2, 8))
+    rows = [(k, (middle / np.linalg.norm(middle) + draw.normal(size=8) * spread / 3).tolist(), 0) for k in range(700)]
+    rows += [(700 + k, (second / np.linalg.norm(second) + draw.normal(size=8) * spread).tolist(), 0) for k in range(200)]
+    rows += [(900 + k, draw.normal(size=8).tolist(), 0) for k in range(60)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label int")
+    found = vector_join.near_vectors(df, per_pivot=120, block=32).select("vid", "n_links", "component", "kept")
+    assert sorted(map(tuple, found.collect())) == brute_vectors(rows)
+    if spread < 0.01:
+        _, classes = vector_join.vector_classes(df)
+        cells = common.written(vector_join.into_cells(classes, vector_join.draw_pivots(classes, per_pivot=120), 0.2), "t")
+        members, cores = vector_join.grouped(cells, 0.2, 32)
+        n = {r["group"]: r["count"] for r in members.groupBy("group").count().collect()}
+        assert n[vector_join.OTHER] < 0.2 * (n[vector_join.CORE] + n[vector_join.SURE]) and cores.count() > 1
+
+
 def test_every_link_meets_in_a_home_cell(spark):
     draw = np.random.default_rng(4)
     rows = [(k, draw.normal(size=6).tolist(), 0) for k in range(400)]

@@ -7,22 +7,28 @@ distance to the border of cell q is at most r; a vector meeting both is copied t
 vector are found among the members of its home cell, and cells are joined independently. Cells with more members than
 a block holds are joined block by block, so no task holds more than two blocks, whatever the number of vectors.
 
+In such a cell the home vectors within half the radius of the pivot are its core: they all link with each other, and with
+every member so near the pivot that the triangle inequality makes it sure. These links are counted from sums, uncompared;
+blocks are joined only for pairs about which the pivot says nothing. A dense clump thus costs what its fringe costs.
+
 Equal vectors of a label are one class and are compared once. A pair of blocks yields, for each home vector, the number
 of vectors linked, and a star for each local component instead of its pairs: nothing grows with the square of a group.
 
 Vectors that are null, zero, or hold null or non-finite components, and rows with a null label, link with nothing.
-Vectors of different lengths do not link. Null vec_ids count as one number below all others; rows that repeat a vec_id
-count each. An empty table gives an empty result. Other columns are not read.
+Vectors of different lengths do not link; of any length they are read whole. Null vec_ids count as one number below all
+others; rows that repeat a vec_id count each. Of equally near pivots the first is a vector's own. An empty table gives an
+empty result. Other columns are not read.
 """
 
 from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import connected_components, id_or_lowest, null_if_lowest, read, written
@@ -72,36 +78,47 @@ def draw_pivots(classes: DataFrame, per_pivot: int = PER_PIVOT, most: int = MOST
     return {k: _unit(pa.array(v, pa.list_(pa.float64()))) for k, v in out.items() if len(v) > 1}
 
 
+#: Vectors whose distances to all pivots are held at once.
+ROWS_AT_ONCE = 512
+
+
 def into_cells(classes: DataFrame, pivots: dict[tuple, np.ndarray], radius: float) -> DataFrame:
-    """(label, dim, cell, home, class, size, embedding): each vector in its home cell and, as a guest, in every cell whose home vectors may be within the radius."""
+    """(label, dim, cell, home, dist, class, size, embedding): each vector in its home cell and, as a guest, in every cell whose
+    home vectors may be within the radius; dist is its distance to the cell's pivot, null without pivots."""
     spark = classes.sparkSession
     shared = spark.sparkContext.broadcast(pivots)
     kind = classes.schema["label"].dataType.simpleString()
 
+    def placed(x: np.ndarray, p: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        d2 = np.maximum(0, 2 - 2 * x @ p.T)
+        every = np.arange(len(x))
+        own = d2.argmin(1)
+        near2 = d2[every, own][:, None]
+        d = np.sqrt(d2)
+        between = np.sqrt(np.maximum(0, 2 - 2 * p[own] @ p.T))
+        inside = (d <= np.sqrt(near2) + 2 * radius + SLACK) & (d2 - near2 <= 2 * radius * between + SLACK)
+        inside[every, own] = True
+        row, cell = np.nonzero(inside)
+        return row, cell, cell == own[row], d[row, cell]
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             labels, dims = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             for key in dict.fromkeys(zip(labels, dims)):
                 mine = np.array([k for k, x in enumerate(zip(labels, dims)) if x == key])
-                part = batch.take(pa.array(mine))
                 p = shared.value.get(key)
-                if p is None:
-                    row, cell, home = np.arange(len(mine)), np.zeros(len(mine), np.int32), np.ones(len(mine), bool)
-                else:
-                    d2 = np.maximum(0, 2 - 2 * _unit(part.column(4)) @ p.T)
-                    own = d2.argmin(1)
-                    d, near2 = np.sqrt(d2), d2[np.arange(len(mine)), own][:, None]
-                    between = np.sqrt(np.maximum(0, 2 - 2 * p @ p.T))[own]
-                    inside = (d <= np.sqrt(near2) + 2 * radius + SLACK) & (d2 - near2 <= 2 * radius * between + SLACK)
-                    inside[np.arange(len(mine)), own] = True
-                    row, cell = np.nonzero(inside)
-                    home = cell == own[row]
-                for at in range(0, len(row), 4096):
-                    some = part.take(pa.array(row[at : at + 4096]))
-                    columns = [some.column(0), some.column(1), pa.array(cell[at : at + 4096].astype(np.int32)), pa.array(home[at : at + 4096]), *(some.column(k) for k in (2, 3, 4))]
-                    yield pa.RecordBatch.from_arrays(columns, ["label", "dim", "cell", "home", "class", "size", "embedding"])
-
-    return classes.select("label", "dim", "class", "size", "embedding").mapInArrow(run, f"label {kind}, dim int, cell int, home boolean, class long, size long, embedding array<double>")
+                for begin in range(0, len(mine), ROWS_AT_ONCE):
+                    part = batch.take(pa.array(mine[begin : begin + ROWS_AT_ONCE]))
+                    n = part.num_rows
+                    row, cell, home, dist = (np.arange(n), np.zeros(n, np.int64), np.ones(n, bool), None) if p is None else placed(_unit(part.column(4)), p)
+                    for at in range(0, len(row), 4096):
+                        to = slice(at, at + 4096)
+                        some = part.take(pa.array(row[to]))
+                        far = pa.nulls(some.num_rows, pa.float64()) if dist is None else pa.array(dist[to])
+                        columns = [some.column(0), some.column(1), pa.array(cell[to].astype(np.int32)), pa.array(home[to]), far, *(some.column(k) for k in (2, 3, 4))]
+                        yield pa.RecordBatch.from_arrays(columns, ["label", "dim", "cell", "home", "dist", "class", "size", "embedding"])
+
+    return classes.select("label", "dim", "class", "size", "embedding").mapInArrow(run, f"label {kind}, dim int, cell int, home boolean, dist double, class long, size long, embedding array<double>")
 
 
 def local_components(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -117,22 +134,71 @@ def local_components(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         low = new
 
 
+#: Of a cell's members: the core, those surely linked with all of it, and the others. Which groups of home vectors meet which of members.
+CORE, SURE, OTHER = 0, 1, 2
+MEETINGS = ((CORE, OTHER), (SURE, SURE), (SURE, OTHER), (OTHER, CORE), (OTHER, SURE), (OTHER, OTHER))
+
+
+def grouped(cells: DataFrame, radius: float, block: int = BLOCK) -> tuple[DataFrame, DataFrame]:
+    """(members, cores): the members of cells with their group and, for cells of more than a block, the number of blocks of
+    each group of home vectors and of members; and one row (label, dim, cell, core, least, sure) for each core: the vectors
+    in it, its smallest class, and the vectors surely linked with all of it."""
+    key = ["label", "dim", "cell"]
+    in_core = F.col("home") & (F.col("dist") <= radius / 2 - SLACK)
+    big = cells.groupBy(*key).agg(F.count("*").alias("members"), F.max(F.when(in_core, F.col("dist"))).alias("reach")).where(F.col("members") > block)
+    placed = cells.join(big.select(*key, "reach", F.lit(True).alias("big")), key, "left")
+    group = F.when(F.col("reach").isNull(), OTHER).when(in_core, CORE).when(F.col("dist") + F.col("reach") <= radius - SLACK, SURE).otherwise(OTHER)
+    placed = placed.withColumn("group", group)
+    counts = [F.ceil(F.coalesce(F.sum(F.when((F.col("group") == g) & (F.col("home") | F.lit(side == "m")), 1)), F.lit(0)) / block).cast("int").alias(f"{side}{g}") for side in "hm" for g in (CORE, SURE, OTHER)]
+    sums = [F.sum(F.when(F.col("group") == g, F.col("size"))).alias(n) for g, n in ((CORE, "core"), (SURE, "sure"))]
+    of_cell = placed.where("big").groupBy(*key).agg(*counts, *sums, F.min(F.when(F.col("group") == CORE, F.col("class"))).alias("least"))
+    members = placed.drop("reach", "big").join(of_cell.drop("core", "sure", "least"), key, "left")
+    return members, of_cell.where("core is not null").select(*key, "core", "least", F.coalesce("sure", F.lit(0)).alias("sure"))
+
+
+def sure_links(members: DataFrame, cores: DataFrame) -> DataFrame:
+    """(kind, a, b) as in join_cells, for the links that the pivots make sure."""
+    near = members.where(F.col("group") != OTHER).select("label", "dim", "cell", "home", "group", "class", "size").join(cores, ["label", "dim", "cell"])
+    core = F.col("group") == CORE
+    counts = near.where("home").select(F.lit(0).alias("kind"), F.col("class").alias("a"), F.when(core, F.col("core") - F.col("size") + F.col("sure")).otherwise(F.col("core")).alias("b")).where("b > 0")
+    stars = near.select(F.lit(1).alias("kind"), F.col("class").alias("a"), F.col("least").alias("b")).where("a <> b")
+    return counts.unionAll(stars)
+
+
 def join_cells(cells: DataFrame, least: float, block: int = BLOCK) -> DataFrame:
     """(kind, a, b): kind 0 counts b vectors linked with class a, kind 1 says that classes a and b are in one component."""
-    sizes = cells.groupBy("label", "dim", "cell").agg(F.count("*").alias("members"), F.sum(F.col("home").cast("int")).alias("homes"))
-    big = sizes.where(F.col("members") > block).select("label", "dim", "cell", F.ceil(F.col("homes") / block).cast("int").alias("nb"), F.ceil(F.col("members") / block).cast("int").alias("mb"))
+    members, cores = grouped(cells, math.sqrt(max(0.0, 2 - 2 * least)), block)
+    members = written(members, "vector-members")
     spread = F.xxhash64("class")
-    cut = cells.join(big, ["label", "dim", "cell"], "left").withColumns({"nb": F.greatest(F.coalesce("nb", F.lit(1)), F.lit(1)), "mb": F.coalesce("mb", F.lit(1))})
-    # Each home block meets each member block of its cell.
-    as_home = cut.where("home").withColumn("i", F.pmod(spread, "nb").cast("int")).withColumn("j", F.explode(F.sequence(F.lit(0), F.col("mb") - 1))).withColumn("role", F.lit(True))
-    as_member = cut.withColumn("j", F.pmod(spread, "mb").cast("int")).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("nb") - 1))).withColumn("role", F.lit(False))
-    columns = ["label", "dim", "cell", "i", "j", "role", "class", "size", "embedding"]
+
+    def blocks(side: str, g: int) -> Column:
+        """How many blocks a group of a cell has; cells of one block have one of others."""
+        return F.coalesce(F.col(f"{side}{g}"), F.lit(1 if g == OTHER else 0))
+
+    def meets(own: int, other: str, g: int) -> Column:
+        """The blocks that a vector meets: (its own block's number, group and number of the other side)."""
+        return F.when(blocks(other, g) > 0, F.transform(F.sequence(F.lit(0), blocks(other, g) - 1), lambda k: F.struct(F.lit(g).alias("with"), k.alias("block"))))
+
+    def dealt(side: str, rows: DataFrame) -> DataFrame:
+        other, parts = "m" if side == "h" else "h", []
+        for g in (CORE, SURE, OTHER):
+            partners = [b if side == "h" else a for a, b in MEETINGS if (a if side == "h" else b) == g]
+            there = F.flatten(F.array_compact(F.array(*[meets(g, other, p) for p in partners])))
+            own = rows.where(F.col("group") == g).withColumn("own", F.pmod(spread, F.greatest(blocks(side, g), F.lit(1))).cast("int")).withColumn("there", F.explode(there))
+            parts.append(own)
+        mine, theirs = ("hg", "i"), ("mg", "j")
+        if side == "m":
+            mine, theirs = theirs, mine
+        return reduce(DataFrame.unionAll, [p.select("label", "dim", "cell", F.col("group").alias(mine[0]), F.col("own").alias(mine[1]), F.col("there.with").alias(theirs[0]), F.col("there.block").alias(theirs[1]), F.lit(side == "h").alias("role"), "class", "size", "embedding") for p in parts])
+
+    as_home, as_member = dealt("h", members.where("home")), dealt("m", members)
+    columns = ["label", "dim", "cell", "hg", "mg", "i", "j", "role", "class", "size", "embedding"]
 
     def run(group: pa.Table) -> pa.Table:
         group = group.combine_chunks()
         role = group.column("role").to_numpy(zero_copy_only=False)
         ids, size = group.column("class").to_numpy(), group.column("size").to_numpy()
-        if not role.any():
+        if not role.any() or role.all():
             return pa.table({"kind": pa.array([], pa.int32()), "a": pa.array([], pa.int64()), "b": pa.array([], pa.int64())})
         x = _unit(group.column("embedding").combine_chunks())
         home, member = np.flatnonzero(role), np.flatnonzero(~role)
@@ -149,7 +215,8 @@ def join_cells(cells: DataFrame, least: float, block: int = BLOCK) -> DataFrame:
             "b": pa.array(np.concatenate([counts[some].astype(np.int64), every[low[linked]]])),
         })
 
-    return as_home.select(columns).unionAll(as_member.select(columns)).groupBy("label", "dim", "cell", "i", "j").applyInArrow(run, "kind int, a long, b long")
+    compared = as_home.select(columns).unionAll(as_member.select(columns)).groupBy("label", "dim", "cell", "hg", "mg", "i", "j").applyInArrow(run, "kind int, a long, b long")
+    return compared.unionAll(sure_links(members, cores))
 
 
 def near_vectors(vectors: DataFrame, least: float = LEAST_COSINE, per_pivot: int = PER_PIVOT, block: int = BLOCK) -> DataFrame:
