@@ -82,6 +82,18 @@ def test_save_and_load(spark, tmp_path):
         spark.sql(f"DROP TABLE annotated_{name}")
 
 
+@pytest.mark.parametrize("fmt", ["parquet", "orc", "csv", "json"])
+def test_table_formats(spark, tmp_path, fmt):
+    df = spark.read.parquet(f"{SF}/customer.parquet")
+    df.write.format(fmt).save(f"{tmp_path}/customer.{fmt}")
+    options = {"schema": df.schema} if fmt in ("csv", "json") else {}
+    again = io.read_table(spark, str(tmp_path), "customer", fmt, **options)
+    assert again.schema.simpleString() == df.schema.simpleString() and sorted(map(tuple, again.collect())) == sorted(map(tuple, df.collect()))
+    if options:
+        with pytest.raises(ValueError):
+            io.read_table(spark, str(tmp_path), "customer", fmt)
+
+
 def test_stream_equals_batch(spark, tmp_path):
     source = tmp_path / "in"
     spark.read.parquet(f"{SF}/events.parquet").orderBy("ts").repartitionByRange(3, "ts").write.parquet(str(source))
