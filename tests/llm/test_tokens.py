@@ -1,14 +1,14 @@
 """Packing, byte-level BPE and Arrow token files against the libraries on whole texts."""
 
 import hashlib
+import random
 import zlib
 from collections import defaultdict
 
-import random
-
 import numpy as np
 from veridup import _tokenizer_assets as P
 import pytest
+import tiktoken
 import xxhash
 
 from veridup.llm import packing, pretokens, token_files, word_bpe
@@ -183,10 +183,40 @@ def test_empty_tables(spark, empty):
     assert token_files.read_token_files(token_files.write_token_files(empty, folder, P.path("word_bpe_49k.json"), False, 49_408, 2), folder).count() == 0
 
 
-def test_registered_queries(spark, docs, sf_of):
+def test_registered_queries(spark, docs, awkward, sf_of):
+    """Every value of the three queries against the libraries on whole texts."""
     from veridup.llm import queries
 
     d = sf_of(documents=docs)
-    assert queries.QUERIES["op1_pack_power_of_two"](spark, d).count() > docs.count()
-    assert queries.QUERIES["op6_distinct_word_bpe"](spark, d).count() == docs.count()
-    assert queries.QUERIES["op9_arrow_token_files"](spark, d).count() == docs.count()
+    texts = [t or "" for _, t in awkward]
+
+    sets = {}
+    for (doc_id, _), ids in zip(awkward, library_ids("byte_bpe_50k.json", texts)):
+        ids = np.append(ids, 1).astype("<u4")
+        sets.setdefault(str(doc_id), []).append(ids)
+    rows = queries.QUERIES["op1_pack_power_of_two"](spark, d).collect()
+    pieces = sorted((str(r["doc_id"]), r["start"], r["length"], r["ids_crc32"], r["doc_tokens"]) for r in rows)
+    want = []
+    for doc_id, every in sets.items():
+        for ids in every:
+            at, n = 0, len(ids)
+            for length in [2048] * (n // 2048) + [1 << b for b in reversed(range(11)) if n % 2048 >> b & 1]:
+                want.append((doc_id, at, length, zlib.crc32(ids[at : at + length].tobytes()), n))
+                at += length
+    assert pieces == sorted(want) and len({r["sequence_id"] for r in rows}) == len(rows) and {r["offset"] for r in rows} == {0}
+
+    ranks = P.path("byte_bpe_50k.tiktoken")
+    library = tiktoken.Encoding("t", pat_str=P.PATTERN, mergeable_ranks=word_bpe.load_ranks(ranks), special_tokens={})
+    want = []
+    for (doc_id, _), text in zip(awkward, texts):
+        ids = library.encode_ordinary(text)
+        want.append((str(doc_id), len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), hashlib.sha256(library.decode_bytes(ids)).hexdigest()))
+    assert sorted((str(r["doc_id"]), r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) for r in queries.QUERIES["op6_distinct_word_bpe"](spark, d).collect()) == sorted(want)
+
+    want, at = [], 0
+    sequence = ordered(awkward)
+    for (doc_id, _), ids in zip(sequence, library_ids("word_bpe_49k.json", [t or "" for _, t in sequence])):
+        ids = np.append(ids, 1).astype("<u4")
+        want.append((str(doc_id), at, len(ids), zlib.crc32(ids.tobytes())))
+        at += len(ids)
+    assert sorted((str(r["doc_id"]), r["start"], r["n_tokens"], r["ids_crc32"]) for r in queries.QUERIES["op9_arrow_token_files"](spark, d).collect()) == sorted(want)

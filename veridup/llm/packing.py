@@ -4,8 +4,9 @@ Each document's ids, closed by an end id, are cut at the binary digits of their
 first, then one piece for each set bit of the rest, in falling order. Every piece is a training sequence by itself, so
 no sequence crosses documents and nothing is padded; sequences of equal length form a bucket.
 
-Nulls: a null text is an empty one (its single piece is the end id); a null doc_id is carried. Repeated rows are packed
-again, each by itself. An empty table gives an empty result. Other columns of the input are not read.
+Nulls: a null text is an empty one (its single piece is the end id); a null doc_id is carried. Texts of any length are packed
+whole, a row at a time (its ids are one binary value, so below 2**31 bytes). Repeated rows are packed again, each by itself.
+An empty table gives an empty result. Other columns of the input are not read.
 """
 
 from __future__ import annotations
