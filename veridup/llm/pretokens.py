@@ -10,9 +10,8 @@ from .common import worker_memo
 ID_TYPE = "I" if array("I").itemsize == 4 else "L"
 
 
-def regular(text: str) -> bool:
-    """Whether white space is single blanks and line feeds only, the one case in which cutting before each of them is safe."""
-    return not (text[-1:] == " " or "  " in text or "\n\n" in text or " \n" in text or "\n " in text) and text.replace("\n", "").isprintable()
+class _Irregular(Exception):
+    """White space other than single blanks and line feeds, where cutting before each of them would not be safe."""
 
 
 #: ASCII signs that end a chunk and never join the letters before them in one pre-token.
@@ -32,13 +31,14 @@ class ChunkEncoder:
     each distinct chunk is encoded once per worker by the `tokenizers` library; a text with runs of white space, tabs
     or rarer blanks is encoded whole. A chunk of letters and closing signs is put together from the ids of its letters
     and those of its signs, so that a word is encoded once whatever follows it.
-    The memos hold at most `room` entries of at most 40 characters, some 100 MB, and start anew when full, so memory stays bounded.
+    The memos hold at most `room` entries of at most 40 characters, some 100 MB: when the younger half is full it becomes the
+    older one, whose entries return when they are met again, so memory stays bounded and frequent chunks stay known.
 
     `blank_leads` says whether a blank belongs to the chunk that follows it (byte-level vocabularies) or is dropped;
     in the latter case the tokenizer must fold case, and ASCII words are looked up in lower case.
     """
 
-    def __init__(self, path: str, blank_leads: bool, room: int = 700_000):
+    def __init__(self, path: str, blank_leads: bool, room: int = 600_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
@@ -46,11 +46,11 @@ class ChunkEncoder:
         self.tokenizer.encode_special_tokens = True
         self.blank_leads, self.room = blank_leads, room
         self.mark, self.merge = "\u0120" if blank_leads else "", self.tokenizer.model.tokenize
-        self._forget()
+        self.memo: dict[str, bytes] = {}
+        self._age()
 
-    def _forget(self) -> None:
-        self.memo: dict[str, bytes] = {"": b""}
-        self.words: dict[str, bytes] = {}
+    def _age(self) -> None:
+        self.old, self.memo = self.memo, {}
         self.signs: dict[str, bytes] = {"": b""}
 
     def _encode(self, texts: list[str]) -> list[bytes]:
@@ -58,6 +58,8 @@ class ChunkEncoder:
 
     def _spelt(self, word: str) -> str | None:
         """A word of letters in the signs of the vocabulary, after the tokenizer's own folding; None where that is not sure."""
+        if not word.isalpha() or len(word) > 40:
+            return None
         if not self.blank_leads:
             if not word.isascii() and max(word) > LAST_PLAIN_LETTER:
                 return None
@@ -65,24 +67,31 @@ class ChunkEncoder:
         return word if word.isascii() else word.encode().decode("latin-1").translate(BYTE_SIGNS)
 
     def _learn(self, part: str) -> bytes:
-        """Ids of a chunk that the memo lacks. It enters the memo unless it is long or its word was met for the first time.
+        """Ids of a chunk that the memo lacks. It enters the memo unless it is long, or a word with signs whose word is new.
 
         A word of letters goes straight to the merges, its bytes written as the signs that byte-level vocabularies use.
         """
-        word = part.rstrip(SIGNS)
-        ids = self.words.get(word)
+        if not part.isprintable() and not (part[:1] == "\n" and part[1:].isprintable() and len(part) > 1):
+            raise _Irregular
+        ids = self.old.get(part)
         if ids is None:
-            short = len(part) <= 40
-            spelt = self._spelt(word) if short and word.isalpha() else None
+            word = part.rstrip(SIGNS)
+            spelt = self._spelt(word)
             if spelt is None:
                 ids = self._encode([" " + part if self.blank_leads and part[0] != "\n" else part])[0]
-                if short:
-                    self.memo[part] = ids
-                return ids
-            self.words[word] = ids = array(ID_TYPE, [t.id for t in self.merge(self.mark + spelt)]).tobytes()
-            return ids + self._tail(part[len(word) :]) if len(word) != len(part) else ids
-        if len(word) != len(part):
-            ids += self._tail(part[len(word) :])
+                if len(part) > 40:
+                    return ids
+            else:
+                ids, new = self.memo.get(word), False
+                if ids is None:
+                    ids = self.old.get(word)
+                    if ids is None:
+                        ids, new = array(ID_TYPE, [t.id for t in self.merge(self.mark + spelt)]).tobytes(), True
+                    self.memo[word] = ids
+                if len(word) != len(part):
+                    ids += self._tail(part[len(word) :])
+                    if new or len(part) > 40:
+                        return ids
         self.memo[part] = ids
         return ids
 
@@ -94,29 +103,44 @@ class ChunkEncoder:
 
     def _head(self, part: str) -> bytes:
         """The ids of a text's first chunk where a blank counts: it has none."""
+        if not part.isprintable():
+            raise _Irregular
         if part.isascii() and part.isalpha():
             return array(ID_TYPE, [t.id for t in self.merge(part)]).tobytes()
         return self._encode([part])[0] if part else b""
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        if len(self.memo) + len(self.words) + len(self.signs) > self.room:
-            self._forget()
-        known, learn, lead, out = self.memo.get, self._learn, self.blank_leads, []
+        if len(self.memo) + len(self.signs) > self.room // 2:
+            self._age()
+        out = []
         for text in texts:
-            if not regular(text):
+            try:
+                out.append(b"".join(self._pieces(text)))
+            except _Irregular:
                 out.append(self._encode([text])[0])
-                continue
-            # A line feed stays with what follows it.
-            parts = text.replace("\n", " \n").split(" ")
-            ids = list(map(known, parts))
-            if lead:
-                ids[0] = self._head(parts[0])
-            if None in ids:
-                for k in [k for k, x in enumerate(ids) if x is None]:
-                    ids[k] = learn(parts[k])
-            out.append(b"".join(ids))
         return out
 
+    def _pieces(self, text: str) -> list[bytes]:
+        """The ids of a text's chunks. What is irregular is never in the memo: an empty chunk, from blanks side by side or at
+        the end, a line feed alone but at the end, and signs that are not printable."""
+        # A line feed stays with what follows it.
+        parts = (text.replace("\n", " \n") if "\n" in text else text).split(" ")
+        ids = list(map(self.memo.get, parts))
+        first, last = parts[0], len(parts) - 1
+        if self.blank_leads or not first:
+            ids[0] = self._head(first) if first else b""
+        if None in ids:
+            for k, x in enumerate(ids):
+                if x is None:
+                    part = parts[k]
+                    if part == "\n" and k == last:
+                        ids[k] = self._tail(part)
+                    elif part and part != "\n":
+                        ids[k] = self._learn(part)
+                    else:
+                        raise _Irregular
+        return ids
+
 
 def encoder(path: str, blank_leads: bool) -> ChunkEncoder:
     """One encoder per worker process, for the vocabulary last asked for; freed when another step asks for its memo."""
