@@ -105,7 +105,11 @@ class LineRuns:
     def frequent(self, least: int) -> DataFrame | None:
         """(h1, h2, n_docs, last_doc) of the keys found in `least` documents or more; None without a run."""
         again = [run for level in self.repeats for run in level]
-        more = self.spark.table(self._store(self.merged(again))[0]) if again else None
+        if len(again) > 1:
+            one = self._store(self.merged(again))
+            self._drop(again)
+            self.repeats, again = [[one]], [one]
+        more = self.spark.table(again[0][0]) if again else None
 
         def complete(run: DataFrame) -> DataFrame:
             if more is None:
