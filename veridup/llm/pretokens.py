@@ -31,14 +31,14 @@ class ChunkEncoder:
     each distinct chunk is encoded once per worker by the `tokenizers` library; a text with runs of white space, tabs
     or rarer blanks is encoded whole. A chunk of letters and closing signs is put together from the ids of its letters
     and those of its signs, so that a word is encoded once whatever follows it.
-    The memos hold at most `room` entries of at most 40 characters, some 100 MB: when the younger half is full it becomes the
+    The memos hold at most `room` entries of at most 40 characters, some 150 MB: when the younger half is full it becomes the
     older one, whose entries return when they are met again, so memory stays bounded and frequent chunks stay known.
 
     `blank_leads` says whether a blank belongs to the chunk that follows it (byte-level vocabularies) or is dropped;
     in the latter case the tokenizer must fold case, and ASCII words are looked up in lower case.
     """
 
-    def __init__(self, path: str, blank_leads: bool, room: int = 600_000):
+    def __init__(self, path: str, blank_leads: bool, room: int = 1_000_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
@@ -74,25 +74,30 @@ class ChunkEncoder:
         if not part.isprintable() and not (part[:1] == "\n" and part[1:].isprintable() and len(part) > 1):
             raise _Irregular
         ids = self.old.get(part)
+        if ids is not None:
+            self.memo[part] = ids
+            return ids
+        word = part.rstrip(SIGNS)
+        bare = len(word) == len(part)
+        spelt = word if self.blank_leads and len(word) <= 40 and word.isascii() and word.isalpha() else self._spelt(word)
+        if spelt is None:
+            ids = self._encode([" " + part if self.blank_leads and part[0] != "\n" else part])[0]
+            if len(part) <= 40:
+                self.memo[part] = ids
+            return ids
+        if bare:
+            self.memo[part] = ids = array(ID_TYPE, [t.id for t in self.merge(self.mark + spelt)]).tobytes()
+            return ids
+        ids = self.memo.get(word)
         if ids is None:
-            word = part.rstrip(SIGNS)
-            spelt = self._spelt(word)
-            if spelt is None:
-                ids = self._encode([" " + part if self.blank_leads and part[0] != "\n" else part])[0]
-                if len(part) > 40:
-                    return ids
-            else:
-                ids, new = self.memo.get(word), False
-                if ids is None:
-                    ids = self.old.get(word)
-                    if ids is None:
-                        ids, new = array(ID_TYPE, [t.id for t in self.merge(self.mark + spelt)]).tobytes(), True
-                    self.memo[word] = ids
-                if len(word) != len(part):
-                    ids += self._tail(part[len(word) :])
-                    if new or len(part) > 40:
-                        return ids
-        self.memo[part] = ids
+            ids = self.old.get(word)
+            if ids is None:
+                self.memo[word] = ids = array(ID_TYPE, [t.id for t in self.merge(self.mark + spelt)]).tobytes()
+                return ids + self._tail(part[len(word) :])
+            self.memo[word] = ids
+        ids += self._tail(part[len(word) :])
+        if len(part) <= 40:
+            self.memo[part] = ids
         return ids
 
     def _tail(self, tail: str) -> bytes:
