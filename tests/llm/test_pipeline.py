@@ -9,6 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from tests.llm.test_duplicates import brute_lines, brute_shingles, near_copies
+from veridup.llm.sampling import held_out
 
 INSULT = "you are a worthless pathetic idiot"
 
@@ -104,6 +105,21 @@ def test_language_is_told_to_what_follows(spark):
     assert sorted(map(tuple, pieces.collect())) == sorted(map(tuple, told.select("doc_id", "lang").distinct().collect()))
 
 
+def test_language_is_told_of_every_row(spark):
+    """Rows, not learned from, that carry another learned language leave with the one their text is in; one that no row teaches stays."""
+    sf = "/root/testdata/sf0.01"
+    docs = spark.read.parquet(f"{sf}/documents.parquet").where("text rlike '[a-zA-Z]{3}'")
+    asked = held_out(F.col("doc_id")) & (F.col("lang") == "en")
+    false = docs.withColumn("lang", F.when(asked & (F.col("doc_id") % 5 == 0), "de").when(asked & (F.col("doc_id") % 5 == 1), "nl").otherwise(F.col("lang")))
+    kept = dict(corpus_pipeline.STAGES)["language"](spark, false, sf)
+    both = corpus_pipeline.written(kept.join(docs.select("doc_id", F.col("lang").alias("own")), "doc_id"), "t").where("own = 'en'")
+    mislabelled = both.where("doc_id % 5 = 0").where(held_out(F.col("doc_id")))
+    assert mislabelled.count() > 20 and mislabelled.where("lang = 'en'").count() >= 0.9 * mislabelled.count()
+    unlearned = both.where("doc_id % 5 = 1").where(held_out(F.col("doc_id")))
+    assert unlearned.count() > 20 and unlearned.where("lang <> 'nl'").count() == 0
+    assert both.where("doc_id % 5 > 1 and lang <> own").count() == 0
+
+
 def test_awkward_columns(spark, clashing, folder):
     """Stages keep columns whose names clash with their own."""
     for _, stage in corpus_pipeline.STAGES[:-1]:
