@@ -239,6 +239,19 @@ def test_counted_values_in_batches(spark, monkeypatch):
     assert probability.info_loss_by_batches(df.limit(0), ["e", "h"], attrs).count() == 0
 
 
+@pytest.mark.parametrize("x", [1, 3, 25])
+def test_lines_are_dealt_once(spark, x):
+    """Numbering an order entity's lines leaves them by entity, so their probabilities need no shuffle or sort of their own."""
+    lines = datagen.dirty_tpch(spark, SF, x, {"lineitem"}, "infoloss")["lineitem"].df
+    plan = lines._jdf.queryExecution().optimizedPlan().toString()
+    assert "RepartitionByExpression" not in plan and "Sort [" not in plan
+    bare = datagen.dirty_lineitem(spark.read.parquet(f"{SF}/lineitem.parquet"), x)
+    expected = probability.info_loss_by_batches(bare, ["l_eid"], list(datagen.ATTRIBUTES["lineitem"]))
+    keys = ["l_orderkey", "l_linenumber", "l_partkey", "l_eid"]
+    a, b = (sorted((*[r[k] for k in keys], round(r["prob"], 9)) for r in d.select(*keys, "prob").collect()) for d in (lines, expected))
+    assert len(a) == 6000 and a == b
+
+
 def test_long_plans_are_timed_once(monkeypatch):
     """A warm-up that takes long counts itself; a short one does not."""
     for first, runs, warm, expected, made in ((9.0, 1, True, 9.0, 1), (9.0, 3, True, 2.0, 3), (1.0, 1, True, 2.0, 2), (1.0, 1, False, 1.0, 1)):
